@@ -4,12 +4,14 @@ Method
     1. One pass over the texts builds each document's set: its size, a 64-bit identity, and a parity bitmap of about as
        many bits as the set has members. Equal sets become one class, so a group of copies counts as one set from here.
        The same pass counts all shingles in a fixed number of hash cells (2^20, whatever the input).
-    2. A second pass orders each set by (cell frequency class, hash), rarest first, and emits the prefix that any partner
-       must meet. Prefixes travel as packed blocks, dealt by shingle hash; each list is sorted by set size, so an entry
-       whose size or prefix position rules out a partner ends the walk of that block of the list. Lists of up to
-       ``short`` entries give pairs; a longer list only chains its neighbours (a hint, tested later).
-    3. Pairs whose parity bitmaps already differ in too many bits are dropped: every differing bit is a differing member,
-       so this never loses a link. What remains, and the hints, form candidate clusters.
+    2. A second pass orders each set by (cell frequency class, hash), rarest first, and emits the prefix in which any
+       partner must share a twentieth of the set. Prefixes travel as packed blocks, dealt by shingle hash; each list is
+       sorted by set size, so an entry whose size rules out a partner ends the walk of that block of the list. Lists of
+       up to ``short`` entries count common members by pair; longer lists are handed on, each distinct one once.
+    3. Pairs with too few common members are dropped, then those whose parity bitmaps already differ in too many bits:
+       every differing bit is a differing member, so neither loses a link. The entries of a longer list are compared by
+       bitmaps within it, at most ``block`` by ``block`` at a time, which gives a spanning forest of the pairs that are
+       left. Both together form candidate clusters.
     4. The sets of a cluster meet, at most ``block`` by ``block`` at a time. The overlaps of a set with all others are
        derived from those of the first set of its block: only members in which the two differ are looked up. Every
        pair is decided by integers.
@@ -27,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recurra.llm.common import components, cut, shingles, shuffle_partitions, slices, span_hashes, star_roots, text_buffer, word_spans
+from recurra.llm.common import components, cut, mix, shingles, shuffle_partitions, slices, span_hashes, star_roots, text_buffer, word_spans
 
 _CELL_BITS = 20
 _PARTS = 64
@@ -91,12 +93,17 @@ def _classes(counts: np.ndarray) -> np.ndarray:
     return np.minimum(np.floor(np.log2(1 + counts / (4 * mean))), 30).astype(np.uint8)
 
 
+def _common(n):
+    """Members that the prefixes of two linked sets share at least, by the smaller of the two."""
+    return 1 + n // 20
+
+
 _BLOB = "bucket int, tokens binary, owners binary"
 _OWNER = np.dtype([("cid", "<i8"), ("n", "<i4"), ("k", "<i4")])
 _TOKEN = np.dtype([("h", "<u8"), ("pos", "<i4")])
 
 
-def _prefixes(size: int, classes, buckets: int, num: int, den: int, flush: int = 1 << 20):
+def _prefixes(size: int, classes, buckets: int, num: int, den: int, flush: int = 1 << 19):
     """Pass 2: the prefix of each distinct set of a task, packed by bucket."""
 
     def pack(parts: list[tuple[int, int, np.ndarray]]) -> pa.RecordBatch:
@@ -131,7 +138,7 @@ def _prefixes(size: int, classes, buckets: int, num: int, den: int, flush: int =
                 if len(seen) >= 1 << 18:  # repeats are dropped again where the lists meet
                     seen.clear()
                 seen.add(cid)
-                length = n - -(-num * n // den) + 1
+                length = n - -(-num * n // den) + _common(n)
                 cls = by_cell[(own >> np.uint64(64 - _CELL_BITS)).astype(np.int64)]
                 first = own[np.argsort(cls, kind="stable")[:length]] if cls.any() else own[:length]
                 parts.append((cid, n, first))
@@ -145,11 +152,22 @@ def _prefixes(size: int, classes, buckets: int, num: int, den: int, flush: int =
     return run
 
 
-_PAIR = "a long, b long, hint boolean"
+_PAIR = "a long, b long, na long, nb long, common long"
+
+
+def _grouped(left: np.ndarray, right: np.ndarray, n_left: np.ndarray, n_right: np.ndarray) -> list[np.ndarray]:
+    """Distinct pairs, the smaller identity first, with their sizes and how often they occur."""
+    turned = left > right
+    a, b = np.where(turned, right, left), np.where(turned, left, right)
+    na, nb = np.where(turned, n_right, n_left), np.where(turned, n_left, n_right)
+    order = np.lexsort((b, a))
+    a, b, na, nb = a[order], b[order], na[order], nb[order]
+    heads = np.flatnonzero(np.concatenate(([True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])))) if len(a) else np.zeros(0, int)
+    return [a[heads], b[heads], na[heads], nb[heads], np.diff(np.concatenate((heads, [len(a)])))]
 
 
-def _walk(tokens: np.ndarray, owners: np.ndarray, num: int, den: int, short: int) -> tuple[np.ndarray, np.ndarray]:
-    """Candidate pairs and hints of one bucket, as arrays of two columns with the smaller identity first."""
+def _walk(tokens: np.ndarray, owners: np.ndarray, num: int, den: int, short: int) -> list[list[np.ndarray]]:
+    """Pairs with their common members, and entries (list, set) of longer lists (these with common = -1), of one bucket."""
     cid, n = np.repeat(owners["cid"], owners["k"]), np.repeat(owners["n"], owners["k"]).astype(np.int64)
     h, pos = tokens["h"], tokens["pos"].astype(np.int64)
     order = np.argsort(h, kind="stable")
@@ -161,12 +179,11 @@ def _walk(tokens: np.ndarray, owners: np.ndarray, num: int, den: int, short: int
     new = np.concatenate(([True], (h[1:] != h[:-1]) | (cid[1:] != cid[:-1]))) if len(h) else np.zeros(0, bool)
     h, cid, n, pos = h[new], cid[new], n[new], pos[new]
     if len(h) < 2:
-        return np.zeros((0, 2), np.int64), np.zeros((0, 2), np.int64)
+        return []
     turn = np.flatnonzero(np.concatenate(([True], h[1:] != h[:-1])))
     length = np.diff(np.concatenate((turn, [len(h)])))
     run, size = np.repeat(np.arange(len(turn)), length), np.repeat(length, length)
-    pairs, live = [], np.flatnonzero((size > 1) & (size <= short))
-    step = 1
+    left, right, live, step = [], [], np.flatnonzero((size > 1) & (size <= short)), 1
     while len(live):
         live = live[live + step < len(h)]
         other = live + step
@@ -174,20 +191,22 @@ def _walk(tokens: np.ndarray, owners: np.ndarray, num: int, den: int, short: int
         near = (run[live] == run[other]) & (den * n[live] >= num * n[other])
         live, other = live[near], other[near]
         need = -(-num * (n[live] + n[other]) // (num + den))
-        fits = 1 + np.minimum(n[live] - pos[live], n[other] - pos[other]) - 1 >= need
-        pairs.append(np.stack((cid[live][fits], cid[other][fits]), 1))
+        fits = (np.minimum(n[live] - pos[live], n[other] - pos[other]) >= need) | (_common(n[live]) > 1)
+        left.append(live[fits])
+        right.append(other[fits])
         step += 1
-    long = np.flatnonzero((size[:-1] > short) & (run[:-1] == run[1:]) & (den * n[:-1] >= num * n[1:]))
-    hints = np.stack((cid[long], cid[long + 1]), 1)
-    return (np.unique(np.sort(np.concatenate(pairs or [np.zeros((0, 2), np.int64)]), axis=1), axis=0), np.unique(np.sort(hints, axis=1), axis=0))
+    a, b = (np.concatenate([*x, np.zeros(0, np.int64)]).astype(np.int64) for x in (left, right))
+    named = np.add.reduceat(mix(cid.astype(np.uint64)), turn).astype(np.int64)  # by its members: equal lists are one
+    long = np.flatnonzero(size > short)
+    listed = [named[run[long]], cid[long], n[long], n[long], np.full(len(long), -1, np.int64)]
+    return [_grouped(cid[a], cid[b], n[a], n[b]), listed]
 
 
 def _meet(num: int, den: int, short: int):
     def give(bucket: list[tuple[bytes, bytes]]) -> Iterator[pa.RecordBatch]:
-        pairs, hints = _walk(np.frombuffer(b"".join(t for t, _ in bucket), _TOKEN), np.frombuffer(b"".join(o for _, o in bucket), _OWNER), num, den, short)
-        for found, hint in ((pairs, False), (hints, True)):
-            if len(found):
-                yield pa.RecordBatch.from_arrays([pa.array(found[:, 0]), pa.array(found[:, 1]), pa.array(np.full(len(found), hint))], ["a", "b", "hint"])
+        for found in _walk(np.frombuffer(b"".join(t for t, _ in bucket), _TOKEN), np.frombuffer(b"".join(o for _, o in bucket), _OWNER), num, den, short):
+            if len(found[0]):
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in found], ["a", "b", "na", "nb", "common"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, held = None, []
@@ -204,6 +223,11 @@ def _meet(num: int, den: int, short: int):
     return run
 
 
+def _apart_at_most(x, y, num: int, den: int):
+    """Members in which two linked sets of these sizes may differ: they share ceil(num (x + y) / (num + den))."""
+    return x + y - 2 * -(-num * (x + y) // (num + den))
+
+
 def _near_parity(num: int, den: int):
     """Keep pairs whose folded parity bitmaps do not differ in more bits than their sets may in members."""
 
@@ -214,20 +238,80 @@ def _near_parity(num: int, den: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            a, b, na, nb, pa_, pb_ = (batch.column(k).to_pylist() for k in range(6))
+            na, nb, bits_a, bits_b = (batch.column(k).to_pylist() for k in range(2, 6))
             keep = []
-            for x, y, p, q in zip(na, nb, pa_, pb_, strict=True):
+            for x, y, p, q in zip(na, nb, bits_a, bits_b, strict=True):
                 p, q = np.frombuffer(p, np.uint8), np.frombuffer(q, np.uint8)
                 size = min(len(p), len(q))
-                apart = int(np.bitwise_count(fold(p, size) ^ fold(q, size)).sum())
-                # Sets that link share at least ceil(num (x + y) / (num + den)) members.
-                keep.append(apart <= x + y - 2 * -(-num * (x + y) // (num + den)))
+                keep.append(int(np.bitwise_count(fold(p, size) ^ fold(q, size)).sum()) <= _apart_at_most(x, y, num, den))
             take = pa.array(np.flatnonzero(keep))
             yield pa.RecordBatch.from_arrays([batch.column(0).take(take), batch.column(1).take(take)], ["a", "b"])
 
     return run
 
 
+def near_roots(n: np.ndarray, bitmaps: list[bytes], num: int, den: int, group: np.ndarray | None = None) -> np.ndarray:
+    """Smallest index reachable over pairs whose bitmaps may belong to linked sets; with ``group`` only pairs across groups."""
+    sizes = np.array([len(b) for b in bitmaps])
+    left, right = [], []
+    for size in np.unique(sizes):
+        own = np.flatnonzero(sizes == size)
+        own = own[np.argsort(n[own], kind="stable")]
+        bits = np.frombuffer(b"".join(bitmaps[i] for i in own), np.uint64).reshape(len(own), -1)
+        double = np.flatnonzero(sizes == 2 * size)  # sizes of linked sets differ by a third: further bitmaps cannot match
+        double = double[np.argsort(n[double], kind="stable")]
+        halves = np.frombuffer(b"".join(bitmaps[i] for i in double), np.uint64).reshape(len(double), 2 * bits.shape[1])
+        folded = halves[:, : bits.shape[1]] ^ halves[:, bits.shape[1] :]
+        for t, i in enumerate(own):
+            for others, rows, first in ((own, bits, t + 1), (double, folded, 0)):
+                last = int(np.searchsorted(n[others] * num, den * n[i], "right"))
+                if last > first:
+                    j = others[first:last]
+                    near = np.bitwise_count(rows[first:last] ^ bits[t]).sum(axis=1, dtype=np.int64) <= _apart_at_most(n[i], n[j], num, den)
+                    if group is not None:
+                        near &= group[j] != group[i]
+                    left.append(np.full(int(near.sum()), i))
+                    right.append(j[near])
+    none = [np.zeros(0, np.int64)]
+    return star_roots(len(n), np.concatenate(left + none), np.concatenate(right + none))
+
+
+def _by_task(give):
+    """Collect the rows of each (group, i, j) of a sorted partition and hand them to ``give``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, held = None, []
+        for batch in batches:
+            for group, i, j, *row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if (group, i, j) != at and held:
+                    yield give(held, at[1] != at[2])
+                    held = []
+                at = (group, i, j)
+                held.append(row)
+        if held:
+            yield give(held, at[1] != at[2])
+
+    return run
+
+
+def _dealt(rows: DataFrame, by: str, columns: list[str]) -> DataFrame:
+    """Rows with ``blocks`` of their group: block k meets every block j in task (min, max), so each pair meets once."""
+    n = shuffle_partitions(rows.sparkSession)
+    own = rows.withColumn("block", F.pmod(F.xxhash64("cid"), F.col("blocks")).cast("int")).withColumn("j", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    tasks = own.select(by, F.least("block", "j").alias("i"), F.greatest("block", "j").alias("j"), "cid", "block", *columns)
+    return tasks.repartition(n, by, "i", "j").sortWithinPartitions(by, "i", "j")
+
+
+def _lists(num: int, den: int):
+    def give(rows: list[list], across: bool) -> pa.RecordBatch:
+        cid, block = np.array([r[0] for r in rows]), np.array([r[1] for r in rows])
+        root = near_roots(np.array([r[2] for r in rows], np.int64), [r[3] for r in rows], num, den, block if across else None)
+        own = np.flatnonzero(root != np.arange(len(root)))
+        return pa.RecordBatch.from_arrays([pa.array(cid[own]), pa.array(cid[root[own]])], ["a", "b"])
+
+    return _by_task(give)
+
+
 def _members(size: int):
     """Pass 3: the sets of the chosen documents."""
 
@@ -287,26 +371,17 @@ def link_counts(sets: list[np.ndarray], weights: np.ndarray, num: int, den: int,
 
 
 def _decide(num: int, den: int):
-    def give(rows: list[tuple[int, int, int, bytes]], i: int, j: int) -> pa.RecordBatch:
+    def give(rows: list[list], across: bool) -> pa.RecordBatch:
         rows = sorted({r[0]: r for r in rows}.values(), key=lambda r: (r[1], r[0]))  # block, then identity
-        split = sum(r[1] == i for r in rows) if i != j else 0
+        split = sum(r[1] == rows[0][1] for r in rows) if across else 0
         cid, weights = np.array([r[0] for r in rows]), np.array([r[2] for r in rows])
-        links, root = link_counts([np.frombuffer(r[3], np.uint64) for r in rows], weights, num, den, split)
+        if across and split == len(rows):
+            links, root = np.zeros(len(rows), np.int64), np.arange(len(rows))
+        else:
+            links, root = link_counts([np.frombuffer(r[3], np.uint64) for r in rows], weights, num, den, split)
         return pa.RecordBatch.from_arrays([pa.array(cid), pa.array(cid[root]), pa.array(links)], ["cid", "to", "links"])
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, held = None, []
-        for batch in batches:
-            for cluster, i, j, cid, block, weight, members in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if (cluster, i, j) != at and held:
-                    yield give(held, at[1], at[2])
-                    held = []
-                at = (cluster, i, j)
-                held.append((cid, block, weight, members))
-        if held:
-            yield give(held, at[1], at[2])
-
-    return run
+    return _by_task(give)
 
 
 def jaccard_join(docs: DataFrame, *, size: int = 5, percent: int = 75, short: int = 16, block: int = 4096) -> DataFrame:
@@ -328,25 +403,28 @@ def jaccard_join(docs: DataFrame, *, size: int = 5, percent: int = 75, short: in
         counts[row.cid] = np.frombuffer(row.bitmap, np.int64)
     classes = spark.sparkContext.broadcast(_classes(counts.ravel()))
     tokens = int(counts.sum()) * (den - num) // den
-    buckets = max(shuffle_partitions(spark), tokens // 2_000_000 + 1)
+    buckets = max(shuffle_partitions(spark), tokens // 500_000 + 1)
 
     rows = described.where("kind = 0")
-    own = rows.where("n > 0").groupBy("cid").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("weight"), F.first("n").alias("n"), F.first("bitmap").alias("bitmap"))
+    own = rows.where("n > 0").groupBy("cid").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("weight"), F.first("bitmap").alias("bitmap"))
     blobs = docs.mapInArrow(_prefixes(size, classes, buckets, num, den), _BLOB)
-    pairs = cut(blobs.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(_meet(num, den, short), _PAIR).distinct())
-    side = own.select("cid", "n", "bitmap")
-    tested = pairs.where("NOT hint").join(side.select(F.col("cid").alias("a"), F.col("n").alias("na"), F.col("bitmap").alias("pa")), "a").join(side.select(F.col("cid").alias("b"), F.col("n").alias("nb"), F.col("bitmap").alias("pb")), "b")
-    near = tested.select("a", "b", "na", "nb", "pa", "pb").mapInArrow(_near_parity(num, den), "a long, b long")
-    clusters = components(near.union(pairs.where("hint").select("a", "b")))
+    met = blobs.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(_meet(num, den, short), _PAIR)
+    # A pair that meets in a longer list is compared there; any other has all its common members counted.
+    sums = met.groupBy("a", "b").agg(F.min("na").alias("na"), F.min("nb").alias("nb"), F.sum("common").alias("common"))
+    pairs = cut(sums.where((F.col("common") < 0) | (F.col("common") >= 1 + F.floor(F.least("na", "nb") / 20))))
+    side = own.select("cid", "bitmap")
+    tested = pairs.where("common > 0").join(side.select(F.col("cid").alias("a"), F.col("bitmap").alias("bits_a")), "a").join(side.select(F.col("cid").alias("b"), F.col("bitmap").alias("bits_b")), "b")
+    near = tested.select("a", "b", "na", "nb", "bits_a", "bits_b").mapInArrow(_near_parity(num, den), "a long, b long")
+    entries = pairs.where("common < 0").select(F.col("a").alias("list"), F.col("b").alias("cid"), F.col("na").alias("n"))
+    long = entries.groupBy("list").agg(F.ceil(F.count(F.lit(1)) / F.lit(block)).cast("int").alias("blocks"))
+    hints = _dealt(entries.join(long, "list").join(side, "cid"), "list", ["n", "bitmap"]).mapInArrow(_lists(num, den), "a long, b long")
+    clusters = components(near.union(hints))
 
     sizes = clusters.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / F.lit(block)).cast("int").alias("blocks"))
     placed = clusters.join(sizes, "root").select(F.col("node").alias("cid"), F.col("root").alias("cluster"), "blocks")
     chosen = cut(placed.join(own.select("cid", "rep", "weight"), "cid"))
     sets = docs.join(chosen.withColumnRenamed("rep", "doc_id"), "doc_id").select("cid", "cluster", "blocks", "weight", "text").mapInArrow(_members(size), "cid long, cluster long, blocks int, weight long, members binary")
-    sets = sets.withColumn("block", F.pmod(F.xxhash64("cid"), F.col("blocks")).cast("int"))
-    # Block k meets every block j in task (min, max): each pair of sets is decided once.
-    dealt = sets.withColumn("j", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("cluster", F.least("block", "j").alias("i"), F.greatest("block", "j").alias("j"), "cid", "block", "weight", "members")
-    decided = cut(dealt.repartition(shuffle_partitions(spark), "cluster", "i", "j").sortWithinPartitions("cluster", "i", "j").mapInArrow(_decide(num, den), "cid long, to long, links long"))
+    decided = cut(_dealt(sets, "cluster", ["weight", "members"]).mapInArrow(_decide(num, den), "cid long, to long, links long"))
     linked = decided.groupBy("cid").agg(F.sum("links").alias("links"))
     roots = components(decided.select(F.col("cid").alias("a"), F.col("to").alias("b"))).select(F.col("node").alias("cid"), "root")
 
