@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from recurra.llm import chat_format, cover_tree, url_reputation
+from recurra.llm import byte_bpe, chat_format, cover_tree, pii_trees, quality_trees, secret_scan, url_reputation
 from recurra.llm.common import table
 from recurra.llm.jaccard_join import jaccard_join
 
@@ -27,12 +27,29 @@ def op4_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join(table(spark, sf_dir, "documents"))
 
 
+def op5_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return byte_bpe.digests(byte_bpe.decode(byte_bpe.encode(table(spark, sf_dir, "documents"))))
+
+
 def op7_cover_tree_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cover_tree.top_k(table(spark, sf_dir, "embeddings"))
 
 
+def op8_quality_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality_trees.score(docs, quality_trees.train(docs, table(spark, sf_dir, "labels")))
+
+
+def op9_secret_ownership(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.digests(secret_scan.scan(table(spark, sf_dir, "documents")))
+
+
+def op10_pii_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii_trees.digests(pii_trees.scan(table(spark, sf_dir, "documents")))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_chat_format, op2_url_reputation, op4_jaccard_join, op7_cover_tree_search)}
+    return {f.__name__: f for f in (op1_chat_format, op2_url_reputation, op4_jaccard_join, op5_byte_bpe, op7_cover_tree_search, op8_quality_trees, op9_secret_ownership, op10_pii_trees)}
 
 
 def oracle_sql() -> dict[str, str]:
