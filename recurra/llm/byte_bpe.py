@@ -27,28 +27,25 @@ from pyspark.sql import functions as F
 from recurra.llm.common import slices
 
 LONG = 256
-_KEPT = 150_000
-_BATCH = 8 << 20
+_KEPT = 120_000
+_BATCH = 2 << 20
 
 _ENCODE = """
-WITH RECURSIVE steps(word, pos, token, live) AS (
-  SELECT word, pos, token, true FROM bytes
+WITH RECURSIVE steps(word, tokens, live) AS (
+  SELECT word, tokens, true FROM pieces
   UNION ALL
   SELECT * FROM (
-    WITH pairs AS (
-      SELECT word, pos, token, lead(token) OVER (PARTITION BY word ORDER BY pos) AS next FROM steps WHERE live
-    ), ranked AS (
-      SELECT p.word, p.pos, p.token, min((m.made::BIGINT << 32) + p.pos) OVER (PARTITION BY p.word) AS best
-      FROM pairs p LEFT JOIN merges m ON m.one = p.token AND m.two = p.next
-    ), marked AS (
-      SELECT word, pos, token, best, (best & 4294967295) = pos AS here,
-        lag((best & 4294967295) = pos) OVER (PARTITION BY word ORDER BY pos) AS gone FROM ranked
+    WITH rows AS (
+      SELECT word, unnest(tokens) AS token, unnest(tokens[2:]) AS next, generate_subscripts(tokens, 1) AS pos FROM steps WHERE live
+    ), best AS (
+      SELECT word, min((made::BIGINT << 32) + pos) AS best FROM rows JOIN merges ON one = token AND two = next GROUP BY word
     )
-    SELECT word, pos, CASE WHEN here THEN (best >> 32)::INTEGER ELSE token END, best IS NOT NULL
-    FROM marked WHERE best IS NULL OR gone IS DISTINCT FROM true
+    SELECT s.word, CASE WHEN best IS NULL THEN tokens
+        ELSE tokens[:(best & 4294967295) - 1] || [(best >> 32)::INTEGER] || tokens[(best & 4294967295) + 2:] END, best IS NOT NULL
+    FROM steps s LEFT JOIN best USING (word) WHERE s.live
   )
 )
-SELECT word, list(token ORDER BY pos) AS tokens FROM steps WHERE NOT live GROUP BY word ORDER BY word
+SELECT tokens FROM steps WHERE NOT live ORDER BY word
 """
 _DECODE = "SELECT doc, string_agg(hex, '' ORDER BY pos) AS hex FROM ids JOIN vocabulary USING (token) GROUP BY doc"
 
@@ -66,7 +63,7 @@ class Codec:
         self.new: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
         self.bytes = np.array([ranks[bytes([b])] for b in range(256)], np.int32)
-        self.db = duckdb.connect(config={"threads": 1, "memory_limit": "160MB", "preserve_insertion_order": False})
+        self.db = duckdb.connect(config={"threads": 1, "memory_limit": "128MB", "preserve_insertion_order": False})
         cuts = [(ranks.get(t[:k]), ranks.get(t[k:]), made) for t, made in ranks.items() for k in range(1, len(t))]
         one, two, made = zip(*(c for c in cuts if c[0] is not None and c[1] is not None), strict=True)
         self._table("merges", {"one": pa.array(one, pa.int32()), "two": pa.array(two, pa.int32()), "made": pa.array(made, pa.int32())})
@@ -97,7 +94,7 @@ class Codec:
                     heapq.heappush(heap, (r, k))
         return [self.ranks[t] for t in text if t]
 
-    def _learn(self, pieces: list[str]) -> dict[str, bytes]:
+    def _learn(self, pieces: set[str]) -> dict[str, bytes]:
         """Token ids, as packed little-endian 32-bit integers, of pieces not met lately."""
         out: dict[str, bytes] = {}
         ask: list[tuple[str, bytes]] = []
@@ -110,31 +107,23 @@ class Codec:
             else:
                 ask.append((p, raw))
         ask.sort(key=lambda x: len(x[1]))
-        for at in range(0, len(ask), 20_000):
-            part = ask[at : at + 20_000]
-            n = np.array([len(raw) for _, raw in part])
-            flat = np.frombuffer(b"".join(raw for _, raw in part), np.uint8)
-            self.db.register("bytes", pa.table({"word": np.repeat(np.arange(len(part), dtype=np.int32), n), "pos": (np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)).astype(np.int32), "token": self.bytes[flat]}))
-            found = self.db.execute(_ENCODE).to_arrow_table().column("tokens").combine_chunks()
-            self.db.unregister("bytes")
-            ids, ends = found.flatten().to_numpy(zero_copy_only=False).astype("<u4").tobytes(), np.cumsum(found.value_lengths().to_numpy()) * 4
-            for (p, _), a, b in zip(part, [0, *ends[:-1]], ends, strict=True):
-                out[p] = ids[a:b]
+        for at in range(0, len(ask), 40_000):
+            part = ask[at : at + 40_000]
+            ends = np.cumsum([0, *(len(raw) for _, raw in part)]).astype(np.int32)
+            flat = np.frombuffer(b"".join([raw for _, raw in part]), np.uint8)
+            self.db.register("pieces", pa.table({"word": np.arange(len(part), dtype=np.int32), "tokens": pa.ListArray.from_arrays(pa.array(ends), pa.array(self.bytes[flat]))}))
+            found = self.db.sql(_ENCODE).to_arrow_table().column("tokens").combine_chunks()
+            self.db.unregister("pieces")
+            ids, ends = found.flatten().to_numpy(zero_copy_only=False).astype("<u4").tobytes(), [0, *(np.cumsum(found.value_lengths().to_numpy()) * 4).tolist()]
+            for k, (p, _) in enumerate(part):
+                out[p] = ids[ends[k] : ends[k + 1]]
         return out
 
     def _runs(self, text: str) -> list[str]:
         """Cut before each space that a non-space follows. The pattern never joins across these places."""
-        runs = text.split(" ")
-        if re.search(r" \s", text) is None and not text.endswith(" "):
-            return [runs[0], *(" " + r for r in runs[1:])] if runs[0] else [" " + r for r in runs[1:]]
-        out: list[str] = []
-        for k, r in enumerate(runs):
-            part = " " + r if k else r
-            if out and (not r or r[0].isspace()):
-                out[-1] += part
-            elif part:
-                out.append(part)
-        return out
+        if "\0" not in text and re.search(r" (?!\S)", text) is None:
+            return text.replace(" ", "\0 ").split("\0")
+        return re.split(r"(?=(?<!^) \S)", text)
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Packed ids of each text."""
@@ -142,22 +131,23 @@ class Codec:
             self.old, self.new = self.new, {}
         cut = [self._runs(t) for t in texts]
         new, old = self.new, self.old
-        missing = {}
-        for r in {r for runs in cut for r in runs}:
-            if r not in new:
-                if (known := old.get(r)) is not None:
-                    new[r] = known
-                else:
-                    missing[r] = self.pattern.findall(r)
-        wanted = {p for pieces in missing.values() for p in pieces}
-        learnt = self._learn([p for p in wanted if p not in new and p not in old])
-        for p in wanted:
-            if p not in learnt:
-                learnt[p] = new[p] if p in new else old[p]
+        wanted = set().union(*cut).difference(new)
+        for r in wanted.intersection(old):
+            new[r] = old[r]
+        wanted.difference_update(new)
+        found = self.pattern.findall
+        missing = {r: found(r) for r in wanted}
+        # Pieces that are runs themselves are learnt under the same name; the others are needed for this batch only or kept, too.
+        unknown = set().union(*missing.values()).difference(new)
+        for p in unknown.intersection(old):
+            new[p] = old[p]
+        unknown.difference_update(new)
+        new.update(self._learn(unknown))
         for r, pieces in missing.items():
-            new[r] = learnt[pieces[0]] if len(pieces) == 1 else b"".join([learnt[p] for p in pieces])
-        new.update(learnt)
-        return [b"".join([new[r] for r in runs]) for runs in cut]
+            if len(pieces) != 1:
+                new[r] = b"".join([new[p] for p in pieces])
+        known = new.__getitem__
+        return [b"".join(map(known, runs)) for runs in cut]
 
     def decode(self, ids: list[bytes]) -> list[bytes]:
         """Bytes of each row of packed ids. An id outside the vocabulary is an error."""
@@ -168,7 +158,7 @@ class Codec:
             if flat.min() < 0 or flat.max() >= len(self.ranks):
                 raise ValueError("a token id is not in the vocabulary")
             self.db.register("ids", pa.table({"doc": np.repeat(np.arange(len(ids), dtype=np.int32), n), "pos": np.arange(len(flat), dtype=np.int32), "token": flat}))
-            found = self.db.execute(_DECODE).to_arrow_table()
+            found = self.db.sql(_DECODE).to_arrow_table()
             self.db.unregister("ids")
             for doc, text in zip(found.column("doc").to_pylist(), found.column("hex").to_pylist(), strict=True):
                 out[doc] = bytes.fromhex(text)
@@ -211,6 +201,18 @@ def encode(docs: DataFrame, path: str | None = None, pattern: str | None = None)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, ids binary")
 
 
+def _decoded(codec: Codec, ids: list[bytes]) -> list[bytes]:
+    out, at = [], 0
+    while at < len(ids):
+        end, size = at, 0
+        while end < len(ids) and (end == at or size + len(ids[end]) <= 1 << 21):
+            size += len(ids[end])
+            end += 1
+        out += codec.decode(ids[at:end])
+        at = end
+    return out
+
+
 def decode(encoded: DataFrame, path: str | None = None, pattern: str | None = None) -> DataFrame:
     """The rows of ``encode`` with ``decoded``, the bytes that the ids stand for. Null ids: empty."""
     where, how = default_vocabulary()
@@ -219,18 +221,25 @@ def decode(encoded: DataFrame, path: str | None = None, pattern: str | None = No
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = _codec(where, how)
         for batch in batches:
-            ids, at = [x or b"" for x in batch.column(2).to_pylist()], 0
-            while at < len(ids):
-                end, size = at, 0
-                while end < len(ids) and (end == at or size + len(ids[end]) <= 1 << 21):
-                    size += len(ids[end])
-                    end += 1
-                part = batch.slice(at, end - at)
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), part.column(2), pa.array(codec.decode(ids[at:end]), pa.binary())], ["doc_id", "n_tokens", "ids", "decoded"])
-                at = end
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(_decoded(codec, [x or b"" for x in batch.column(2).to_pylist()]), pa.binary())], ["doc_id", "n_tokens", "ids", "decoded"])
 
     return encoded.select("doc_id", "n_tokens", "ids").mapInArrow(run, "doc_id long, n_tokens long, ids binary, decoded binary")
 
 
+def round_trip(docs: DataFrame, path: str | None = None, pattern: str | None = None) -> DataFrame:
+    """``decode(encode(docs))`` with both steps in one worker, which then holds one set of tables for both."""
+    where, how = default_vocabulary()
+    where, how = path or where, pattern or how
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        codec = _codec(where, how)
+        for batch in slices(batches, limit=_BATCH):
+            ids = codec.encode([t or "" for t in batch.column(1).to_pylist()])
+            back = _decoded(codec, ids)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary()), pa.array(back, pa.binary())], ["doc_id", "n_tokens", "ids", "decoded"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, ids binary, decoded binary")
+
+
 def digests(decoded: DataFrame) -> DataFrame:
     return decoded.select("doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))

@@ -40,7 +40,8 @@ def test_words_and_long_pieces():
 def test_frame(spark):
     rows = [(1, "Hello  world\n"), (2, None), (3, ""), (3, ""), (None, "x"), (5, "é" * 100_000)]
     df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("ids", F.lit(1)).withColumn("n_tokens", F.lit("x"))
-    got = byte_bpe.digests(byte_bpe.decode(byte_bpe.encode(df))).collect()
+    got = byte_bpe.digests(byte_bpe.round_trip(df)).collect()
+    assert sorted(map(str, byte_bpe.digests(byte_bpe.decode(byte_bpe.encode(df))).collect())) == sorted(map(str, got))
     want = []
     for doc, text in rows:
         ids = REFERENCE.encode_ordinary(text or "")
