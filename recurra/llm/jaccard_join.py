@@ -434,3 +434,17 @@ def jaccard_join(docs: DataFrame, *, size: int = 5, percent: int = 75, short: in
     full = rows.where("n > 0").select("doc_id", "n", "cid").join(named, "cid").select("doc_id", F.col("n").alias("n_shingles"), "component_id", "n_links")
     empty = rows.where("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"), F.lit(0).cast("long").alias("n_links"))
     return full.union(empty)
+
+
+def first_of_group(docs: DataFrame, **how) -> DataFrame:
+    """The rows of ``docs``, all columns, less all but the first of each component; rows are told apart by their place.
+
+    ``docs`` must be read from files (or a checkpoint), so that the places of its rows are the same in every pass.
+    """
+    name = "row"
+    while name in docs.columns:
+        name += "_"
+    numbered = docs.withColumn(name, F.monotonically_increasing_id())
+    groups = jaccard_join(numbered.select(F.col(name).alias("doc_id"), "text"), **how)
+    stay = groups.where("doc_id = component_id").select(F.col("doc_id").alias(name))
+    return numbered.join(stay, name, "left_semi").drop(name)

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from recurra.llm import byte_bpe, chat_format, cover_tree, pii_trees, quality_trees, secret_scan, url_reputation
+from recurra.llm import byte_bpe, chat_format, cover_tree, decontaminate, line_templates, pii_trees, quality_trees, secret_scan, url_reputation
 from recurra.llm.common import table
 from recurra.llm.jaccard_join import jaccard_join
 
@@ -23,12 +23,22 @@ def op2_url_reputation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_reputation.filter_urls(table(spark, sf_dir, "pages"), url_reputation.junk_outcome(F.col("html")))
 
 
+def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = decontaminate.leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+    return found.select("doc_id", "item_id", F.round("score", 6).alias("score"), F.round("question_overlap", 6).alias("question_overlap"), F.round("answer_overlap", 6).alias("answer_overlap"))
+
+
 def op4_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join(table(spark, sf_dir, "documents"))
 
 
 def op5_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return byte_bpe.digests(byte_bpe.decode(byte_bpe.encode(table(spark, sf_dir, "documents"))))
+    return byte_bpe.digests(byte_bpe.round_trip(table(spark, sf_dir, "documents")))
+
+
+def op6_line_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    kept = line_templates.drop_lines(table(spark, sf_dir, "documents"))
+    return kept.select("doc_id", "n_lines", "n_dropped", F.char_length("text").cast("long").alias("kept_chars"), F.sha2("text", 256).alias("kept_sha256"))
 
 
 def op7_cover_tree_search(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -48,8 +58,14 @@ def op10_pii_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii_trees.digests(pii_trees.scan(table(spark, sf_dir, "documents")))
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_chat_format, op2_url_reputation, op4_jaccard_join, op5_byte_bpe, op7_cover_tree_search, op8_quality_trees, op9_secret_ownership, op10_pii_trees)}
+    return {f.__name__: f for f in (op1_chat_format, op2_url_reputation, op3_decontaminate, op4_jaccard_join, op5_byte_bpe, op6_line_templates, op7_cover_tree_search, op8_quality_trees, op9_secret_ownership, op10_pii_trees, pipeline)}
 
 
 def oracle_sql() -> dict[str, str]:
