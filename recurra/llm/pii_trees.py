@@ -49,9 +49,8 @@ def luhn(digits: Column) -> Column:
 
 def address_parts(value: Column) -> Column:
     """Every part is at most 255, however many zeros lead."""
-    bare = lambda p: F.trim(F.lit("0"), p)
     lead = lambda p: F.regexp_replace(p, "^0+", "")
-    return F.forall(F.split(value, r"\."), lambda p: (F.char_length(lead(p)) <= 3) & (F.coalesce(F.substring(lead(p), 1, 3).cast("int"), F.lit(0)) <= 255) & (bare(p).isNotNull()))
+    return F.forall(F.split(value, r"\."), lambda p: (F.char_length(lead(p)) <= 3) & (F.coalesce(F.substring(lead(p), 1, 3).cast("int"), F.lit(0)) <= 255))
 
 
 def base_spans(text: Column) -> Column:
