@@ -89,7 +89,7 @@ def closure(edges: DataFrame, method: str = "semi_naive", *, seed: DataFrame | N
     EdgeSchema.validate(edges)
     run = _Run(method, policy, dedup != "none", with_hops)
     one = F.lit(1).cast("int").alias("hops")
-    a = run.keep(edges.select("src", "dst", *([one] if with_hops else [])))
+    a = run.keep(run.set_of(edges.select("src", "dst", *([one] if with_hops else []))))
     if seed is None:
         start, own = a, True
     else:
