@@ -188,11 +188,11 @@ def top_k(embeddings: DataFrame, *, k: int = 5, every: int = 50, scale: float =
 
 SQL = """
 WITH v AS (
-  SELECT vec_id, list_transform(embedding, x -> cast(floor(256 * x::DOUBLE) AS BIGINT)) AS e FROM embeddings
+  SELECT vec_id, list_transform(embedding, lambda x: cast(floor(256 * x::DOUBLE) AS BIGINT)) AS e FROM embeddings
   WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(embedding) > 0
-    AND len(list_filter(embedding, x -> x IS NULL OR isnan(x) OR isinf(x))) = 0
+    AND len(list_filter(embedding, lambda x: x IS NULL OR isnan(x) OR isinf(x))) = 0
 ), s AS (
-  SELECT q.vec_id AS query_id, p.vec_id, cast(list_sum(list_transform(list_zip(q.e, p.e), z -> z[1] * z[2])) AS BIGINT) AS score
+  SELECT q.vec_id AS query_id, p.vec_id, cast(list_sum(list_transform(list_zip(q.e, p.e), lambda z: z[1] * z[2])) AS BIGINT) AS score
   FROM (SELECT * FROM v WHERE vec_id % 50 = 0) q JOIN v p ON p.vec_id <> q.vec_id AND len(p.e) = len(q.e)
 ), r AS (SELECT *, cast(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank FROM s)
 SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 5

@@ -448,3 +448,17 @@ def first_of_group(docs: DataFrame, **how) -> DataFrame:
     groups = jaccard_join(numbered.select(F.col(name).alias("doc_id"), "text"), **how)
     stay = groups.where("doc_id = component_id").select(F.col("doc_id").alias(name))
     return numbered.join(stay, name, "left_semi").drop(name)
+
+
+SQL = r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS words FROM documents
+), s AS (
+  SELECT doc_id, unnest(list_distinct(CASE WHEN len(words) = 0 THEN [] WHEN len(words) < 5 THEN [array_to_string(words, ' ')]
+    ELSE list_transform(range(1, len(words) - 3), lambda i: array_to_string(words[i:i + 4], ' ')) END)) AS x FROM w
+), n AS (SELECT w.doc_id, count(s.x) AS n FROM w LEFT JOIN s USING (doc_id) GROUP BY w.doc_id),
+met AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c FROM s a JOIN s b ON a.x = b.x AND a.doc_id <> b.doc_id GROUP BY a.doc_id, b.doc_id),
+link AS (SELECT a, b FROM met JOIN n p ON p.doc_id = a JOIN n q ON q.doc_id = b WHERE 100 * c >= 75 * (p.n + q.n - c)),
+reach(doc, root) AS (SELECT doc_id, doc_id FROM n UNION SELECT l.b, r.root FROM reach r JOIN link l ON r.doc = l.a)
+SELECT n.doc_id, n.n AS n_shingles, (SELECT min(root) FROM reach WHERE doc = n.doc_id) AS component_id, (SELECT count(*) FROM link WHERE a = n.doc_id) AS n_links FROM n
+"""

@@ -69,4 +69,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_chat_format": chat_format.SQL, "op2_url_reputation": url_reputation.SQL, "op7_cover_tree_search": cover_tree.SQL}
+    """SQL cannot express trees, tokenizer, template families and verified search well: tests hold those against plain versions."""
+    from recurra.llm import jaccard_join as joins
+
+    return {"op1_chat_format": chat_format.SQL, "op2_url_reputation": url_reputation.SQL, "op4_jaccard_join": joins.SQL, "op7_cover_tree_search": cover_tree.SQL, "op9_secret_ownership": secret_scan.SQL}

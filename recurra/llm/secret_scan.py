@@ -74,3 +74,37 @@ def scan(docs: DataFrame, *, owner: str = "source", repository: str = "doc_id",
 def digests(scanned: DataFrame) -> DataFrame:
     counts = [number(F.col("base"), k).alias(f"n_{KINDS[k]}") for k in range(3)]
     return scanned.select("doc_id", *counts, F.sha2(listed(F.col("base"), KINDS), 256).alias("base_sha256"), listed(F.col("spans"), KINDS).alias("spans"), "n_live", "n_example")
+
+
+_ASSIGN_SQL = """([Pp][Aa][Ss][Ss][Ww][Oo][Rr][Dd]|[Pp][Aa][Ss][Ss][Ww][Dd]|[Ss][Ee][Cc][Rr][Ee][Tt]|[Tt][Oo][Kk][Ee][Nn]|[Aa][Pp][Ii]_?[Kk][Ee][Yy])["'']?\\x20*[:=]\\x20*["'']?([A-Za-z0-9+/_.=-]+)"""
+
+
+def _raw(kind: int, pattern: str, group: int) -> str:
+    return f"SELECT doc_id, owner, {kind} AS kind, regexp_split_to_array(text, '{pattern}') AS g, regexp_extract_all(text, '{pattern}') AS m, regexp_extract_all(text, '{pattern}', {group}) AS v FROM t"
+
+
+#: DuckDB: the same by plain joins.
+SQL = f"""
+WITH t AS (SELECT doc_id, coalesce(source, '') AS owner, coalesce(text, '') AS text FROM documents),
+raw AS ({_raw(0, _ASSIGN_SQL, 2)} UNION ALL {_raw(1, "AKIA[A-Z0-9]+", 0)} UNION ALL {_raw(2, "[0-9a-f]+", 0)} UNION ALL {_raw(3, "[A-Za-z0-9+/_=-]+", 0)}),
+lengths AS (SELECT doc_id, owner, kind, m, v, list_transform(g, lambda x: length(x)) AS lg, list_transform(m, lambda x: length(x)) AS lm FROM raw),
+wanted AS (
+  SELECT * FROM (SELECT doc_id, owner, kind, m[i] AS m, v[i] AS v, i, lg, lm FROM (SELECT *, unnest(range(1, len(m) + 1)) AS i FROM lengths))
+  WHERE CASE kind WHEN 0 THEN length(v) >= 6 WHEN 1 THEN length(v) >= 20 WHEN 2 THEN length(v) >= 24
+    ELSE length(v) BETWEEN 20 AND 200 AND length(regexp_replace(v, '[^0-9]', '', 'g')) >= 3 AND length(regexp_replace(v, '[^0-9]', '', 'g')) < length(v) - 2
+      AND len(list_distinct(string_split(v, ''))) >= 8 END
+), cand AS (
+  SELECT doc_id, owner, kind, v, s, s + length(m) AS e FROM (SELECT *, list_sum(lg[1:i]) + coalesce(list_sum(lm[1:i - 1]), 0) AS s FROM wanted)
+), freq AS (SELECT v, count(DISTINCT owner) AS n FROM cand GROUP BY v),
+j AS (SELECT cand.*, n <= 1 AS live FROM cand JOIN freq USING (v)),
+kept AS (
+  SELECT * FROM j WHERE kind < 3 UNION ALL
+  SELECT * FROM j k WHERE kind = 3 AND live AND NOT EXISTS (SELECT 1 FROM j b WHERE b.kind < 3 AND b.doc_id = k.doc_id AND b.s < k.e AND k.s < b.e)
+), named AS (SELECT *, ['assign', 'access', 'hex', 'key'][kind + 1] || ':' || s || ':' || e AS span FROM kept),
+spans AS (SELECT doc_id, count(*) FILTER (kind = 0) AS n_assign, count(*) FILTER (kind = 1) AS n_access, count(*) FILTER (kind = 2) AS n_hex,
+  string_agg(span, ',' ORDER BY s, kind) FILTER (kind < 3) AS base, string_agg(span, ',' ORDER BY s, kind) AS spans FROM named GROUP BY doc_id),
+verdicts AS (SELECT doc_id, count(DISTINCT v) FILTER (live) AS n_live, count(DISTINCT v) FILTER (NOT live) AS n_example FROM j GROUP BY doc_id)
+SELECT t.doc_id, coalesce(n_assign, 0) AS n_assign, coalesce(n_access, 0) AS n_access, coalesce(n_hex, 0) AS n_hex, sha256(coalesce(base, '')) AS base_sha256,
+  coalesce(spans, '') AS spans, coalesce(n_live, 0) AS n_live, coalesce(n_example, 0) AS n_example
+FROM t LEFT JOIN spans USING (doc_id) LEFT JOIN verdicts USING (doc_id)
+"""
