@@ -27,8 +27,8 @@ from pyspark.sql import functions as F
 from recurra.llm.common import slices
 
 LONG = 256
-_KEPT = 120_000
-_BATCH = 2 << 20
+_KEPT = 250_000
+_BATCH = 4 << 20
 
 _ENCODE = """
 WITH RECURSIVE steps(word, tokens, live) AS (
