@@ -16,6 +16,7 @@ from recurra.operators.swap import swap_closure
 from recurra.plans import cost
 from recurra.plans.factor import METHODS, best_radix, multiplications
 from recurra.plans.rules import solve
+from recurra.shipping import ship
 from recurra.sources import relations as rel
 from recurra.sources.layout import LayoutPolicy
 from recurra.sources.relations import table
@@ -383,12 +384,14 @@ def json_filtered_chain(s, d):
 def tree_udtf(s, d):
     from pyspark.sql.functions import lit
 
+    ship(s)
     return TreeEdges(lit(3), lit(4))
 
 
 def radix_schedule_udtf(s, d):
     from pyspark.sql.functions import lit
 
+    ship(s)
     return RadixSchedule(lit(100), lit(3))
 
 
