@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from recurra.llm import byte_bpe, decontaminate, line_templates, quality_trees
 from recurra.llm.common import ensure_checkpoint_dir, table
 from recurra.llm.jaccard_join import first_of_group
+from recurra.shipping import ship
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
@@ -26,6 +27,7 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Recurring lines go; a document of which nothing but them was left goes, too. ``n_chars`` follows the text."""
+    ship(spark)
     kept = line_templates.drop_lines(docs, keep=("lang", "source", "n_chars"))
     some = kept.where((F.col("n_dropped") == 0) | F.rlike("text", F.lit(r"[^\x20\x09-\x0D]")))
     n_chars = F.when(F.col("n_dropped") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars"))
@@ -34,6 +36,7 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of linked documents stays."""
+    ship(spark)
     return first_of_group(docs.select(*COLUMNS))
 
 
@@ -44,7 +47,9 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token ids of every document, packed as little-endian 32-bit integers, and whether they decode to its text."""
-    coded = byte_bpe.round_trip(docs)
+    ship(spark)
+    # Workers serve other stages, too: they give the tokenizer's memory back after each task.
+    coded = byte_bpe.round_trip(docs, kept=40_000, batch=1 << 20, hold=False)
     return coded.select("doc_id", "n_tokens", "ids", F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
 

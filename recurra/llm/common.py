@@ -10,11 +10,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from recurra.shipping import ship
+
 #: Bytes of text that one step of a vectorised kernel looks at; bounds the memory of a Python worker.
 SLICE_BYTES = 1 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    ship(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -115,12 +118,17 @@ def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, fold: bo
     return mix((sums[ends] - sums[starts]) * _power("down", _INVERSE, len(data) + 1)[starts])
 
 
-def word_spans(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Starts and ends of words ``[^\\x20\\x09-\\x0D]+`` and the number of words of each row."""
+#: All ASCII but letters and digits.
+MARKS = np.ones(256, bool)
+MARKS[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = False
+
+
+def word_spans(data: np.ndarray, bounds: np.ndarray, between: np.ndarray = _SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Starts and ends of words ``[^\\x20\\x09-\\x0D]+`` (or of runs without bytes of ``between``) and the number of words of each row."""
     n = len(data)
     if not n:
         return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(len(bounds) - 1, np.int64)
-    inside = ~_SPACE[data]
+    inside = ~between[data]
     first = np.zeros(n + 1, bool)
     first[bounds] = True
     before = np.concatenate(([False], inside[:-1]))
@@ -193,7 +201,8 @@ def components(edges: DataFrame) -> DataFrame:
     while True:
         # Large star: each node's larger neighbours (and, by the small star, itself) hang on its smallest neighbour.
         both = now.select("a", "b").union(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("low"))
+        # Written out, so that the join shuffles both sides and a node with very many neighbours can be split.
+        low = cut(both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("low")))
         hung = both.join(low, "a").where("b <> low").select(F.col("b").alias("a"), F.col("low").alias("b"))
         mine = low.where("a <> low").select("a", F.col("low").alias("b"))
         after = cut(hung.union(mine).where("a > b").distinct())

@@ -4,9 +4,10 @@ Every line walks down a tree of fixed depth: number of tokens, then its leading
 variable). At the leaf its template is the rest of its tokens, variables generalised; and since fields need not hold digits, also
 three templates each of which takes one third of the rest for a variable field. Leaves met in too few documents are
 cut off before anything else is looked at. A template goes when it recurs in enough documents that are not
-copies of each other: each occurrence carries two min-hashes of the rest of its document, and no value of either may be
-shared by more than half of the documents. So boilerplate is dropped everywhere, and copies of a document are left
-to the near-duplicate stage.
+copies of each other: each occurrence carries six min-hashes of the rest of its document, and the most frequent value of each,
+on average over the six, may be shared by no more than 65 % of the documents. Near copies agree in most of them; documents that
+share some lines agree in few, even where one of those lines holds a common minimum. So boilerplate is dropped everywhere,
+and copies of a document are left to the near-duplicate stage.
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ from pyspark.sql import functions as F
 from recurra.llm.common import cut, mix, shingles, slices, span_hashes, text_buffer, word_spans
 
 _VARIABLE = np.uint64(0x2545F4914F6CDD1D)
-_SEEDS = (np.uint64(0x8CB92BA72F3D8DD7), np.uint64(0xABC98388FB8FAC03))
+_SEEDS = mix(np.arange(1, 7, dtype=np.uint64))
 _LINES = "doc long, line int, leaf long, first boolean, keys array<long>, sigs array<long>"
 
 
@@ -40,11 +41,11 @@ def _lines(lead: int, least: int):
 
 def parse(data: np.ndarray, bounds: np.ndarray, *, lead: int = 3, least: int = 4) -> tuple[np.ndarray, ...]:
     """Of every line of ``least`` words or more: text, line number, leaf, whether the leaf is new in its text, four template keys
-    (the last three are 0 for lines too short to generalise), and two min-hashes of the text's other lines."""
+    (the last three are 0 for lines too short to generalise), and min-hashes of the text's other lines."""
     starts, ends, counts = word_spans(data, bounds)
     none = np.zeros(0, np.int64)
     if not len(starts):
-        return none, none, none.astype(np.uint64), none.astype(bool), np.zeros((0, 4), np.uint64), np.zeros((0, 2), np.uint64)
+        return none, none, none.astype(np.uint64), none.astype(bool), np.zeros((0, 4), np.uint64), np.zeros((0, len(_SEEDS)), np.uint64)
     exact = span_hashes(data, starts, ends)
     digits = np.concatenate(([0], np.cumsum((data >= 48) & (data <= 57))))
     masked = np.where(digits[ends] > digits[starts], _VARIABLE, exact)
@@ -72,7 +73,7 @@ def parse(data: np.ndarray, bounds: np.ndarray, *, lead: int = 3, least: int = 4
     offset = np.cumsum(counts) - counts
     where = np.repeat(offset, long) + np.arange(len(made)) - np.repeat(np.cumsum(long) - long, long)
     line_doc = doc[head]
-    sigs = np.zeros((len(head), 2), np.uint64)
+    sigs = np.zeros((len(head), len(_SEEDS)), np.uint64)
     turn = np.flatnonzero(np.concatenate(([True], line_doc[1:] != line_doc[:-1])))
     lines = np.diff(np.concatenate((turn, [len(head)])))
     owner = np.repeat(np.arange(len(turn)), lines)
@@ -92,21 +93,19 @@ def parse(data: np.ndarray, bounds: np.ndarray, *, lead: int = 3, least: int = 4
     return line_doc[keep], number[head][keep], leaf[keep], new[keep], keys[keep], sigs[keep]
 
 
-def recurring_lines(docs: DataFrame, *, lead: int = 3, least: int = 4, documents: int = 5) -> DataFrame:
+def recurring_lines(docs: DataFrame, *, lead: int = 3, least: int = 4, documents: int = 5, alike: float = 0.65) -> DataFrame:
     """Lines that belong to recurring templates: ``doc`` (hash of id and text), ``line`` (from 0), ``template``."""
     rows = docs.select(_doc().alias("doc"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     lines = cut(rows.mapInArrow(_lines(lead, least), _LINES))
     leaves = cut(lines.where("first").groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= documents).select("leaf"))
-    met = lines.join(leaves, "leaf", "left_semi").select("doc", "line", "sigs", F.col("keys")[0].alias("plain"), F.explode("keys").alias("template")).where("template <> 0")
+    met = lines.join(leaves, "leaf", "left_semi").select("doc", "line", "sigs", F.explode("keys").alias("template")).where("template <> 0")
     met = cut(met)
-    once = met.groupBy("template", "doc").agg(F.min("sigs").alias("sigs"), F.min("plain").alias("plain"))
+    once = met.groupBy("template", "doc").agg(F.min("sigs").alias("sigs"))
 
-    def families(k: int) -> DataFrame:
-        by = once.groupBy("template", F.col("sigs")[k].alias("sig")).agg(F.count(F.lit(1)).alias("n"), F.min("plain").alias("low"), F.max("plain").alias("high"))
-        return by.groupBy("template").agg(F.sum("n").alias("n"), F.max("n").alias("most"), F.min("low").alias("low"), F.max("high").alias("high"))
-
-    a, b = families(0), families(1).select("template", F.col("most").alias("most_b"))
-    bad = a.join(b, "template").where((F.col("n") >= documents) & (2 * F.greatest("most", "most_b") <= F.col("n")))
+    size = once.groupBy("template").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= documents)
+    values = once.select("template", F.posexplode("sigs").alias("k", "sig")).groupBy("template", "k", "sig").agg(F.count(F.lit(1)).alias("n"))
+    shares = values.groupBy("template", "k").agg(F.max("n").alias("most")).groupBy("template").agg(F.sum("most").alias("most"))
+    bad = size.join(shares, "template").where(F.col("most") <= alike * len(_SEEDS) * F.col("n"))
     return met.join(cut(bad.select("template")), "template").select("doc", "line", "template")
 
 
@@ -128,15 +127,15 @@ def _strip(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in keep), pa.array(out, pa.string()), pa.array(n_lines, pa.int64()), pa.array(n_dropped, pa.int64())], [*(names[k] for k in keep), "text", "n_lines", "n_dropped"])
 
 
-def drop_lines(docs: DataFrame, *, keep: tuple[str, ...] = (), lead: int = 3, least: int = 4, documents: int = 5) -> DataFrame:
+def drop_lines(docs: DataFrame, *, keep: tuple[str, ...] = (), lead: int = 3, least: int = 4, documents: int = 5, alike: float = 0.65) -> DataFrame:
     """``doc_id``, the columns named in ``keep``, ``text`` without its recurring lines, ``n_lines`` and ``n_dropped``.
 
     ``docs``: ``doc_id`` and ``text``. Lines end at ``\\n``; lines of fewer than ``least`` words always stay, and a text whose lines all
-    go becomes empty. A template recurs when it is met in ``documents`` documents or more, of which no more than half look
-    like copies of one another (see above). Null text stays null. One row per input row; rows that repeat id and
+    go becomes empty. A template recurs when it is met in ``documents`` documents or more, of which no more than the share ``alike``
+    look like copies of one another (see above). Null text stays null. One row per input row; rows that repeat id and
     text count once and fare alike.
     """
-    gone = recurring_lines(docs, lead=lead, least=least, documents=documents).groupBy("doc").agg(F.collect_set("line").alias("drop"))
+    gone = recurring_lines(docs, lead=lead, least=least, documents=documents, alike=alike).groupBy("doc").agg(F.collect_set("line").alias("drop"))
     rows = docs.select(_doc().alias("doc"), "doc_id", *keep, F.col("text").cast("string").alias("text"))
     joined = rows.join(cut(gone), "doc", "left").drop("doc")
     others = [f"`{f.name}` {f.dataType.simpleString()}" for f in joined.schema if f.name not in ("text", "drop")]

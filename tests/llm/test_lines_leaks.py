@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from recurra.llm import decontaminate as d
 from recurra.llm import line_templates as lt
 
-WORDS = [f"{a}{b}{c}" for a in "bcdfgklm" for b in "aeiou" for c in "nrst"]
+WORDS = ["élan", "çava", "über", *(f"{a}{b}{c}" for a in "bcdfgklm" for b in "aeiou" for c in "nrst")]
 
 
 def line(r, n):
@@ -109,7 +109,7 @@ def test_leaks(spark):
         if i % 4 == 0:
             words = text.split()
             at = r.randrange(len(words))
-            text = " ".join(words[:at] + [items[i // 4][1].upper().replace(" ", "\n")] + words[at:])
+            text = " ".join(words[:at] + ["***" + items[i // 4][1].upper().replace(" ", "\n") + "$$$"] + words[at:])
         if i % 4 == 1:
             text += " " + items[i // 4][1].split(".")[0]  # the question without its answer
         docs.append((i, text))
