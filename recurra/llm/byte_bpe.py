@@ -12,10 +12,12 @@ or marks without a break) are contracted with a heap instead, which is as exact
 from __future__ import annotations
 
 import base64
+import gc
 import heapq
 import re
 import threading
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import duckdb
 import numpy as np
@@ -24,7 +26,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recurra.llm.common import slices
+from recurra.llm.common import give_back, slices
 
 LONG = 256
 _KEPT = 250_000
@@ -63,7 +65,7 @@ class Codec:
         self.new: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
         self.bytes = np.array([ranks[bytes([b])] for b in range(256)], np.int32)
-        self.db = duckdb.connect(config={"threads": 1, "memory_limit": "128MB", "preserve_insertion_order": False})
+        self.db = duckdb.connect(config={"threads": 1, "memory_limit": "256MB", "preserve_insertion_order": False})
         cuts = [(ranks.get(t[:k]), ranks.get(t[k:]), made) for t, made in ranks.items() for k in range(1, len(t))]
         one, two, made = zip(*(c for c in cuts if c[0] is not None and c[1] is not None), strict=True)
         self._table("merges", {"one": pa.array(one, pa.int32()), "two": pa.array(two, pa.int32()), "made": pa.array(made, pa.int32())})
@@ -168,12 +170,20 @@ class Codec:
 _codecs = threading.local()
 
 
-def _codec(path: str, pattern: str) -> Codec:
-    """One codec per worker and vocabulary; workers serve many tasks."""
+@contextmanager
+def _codec(path: str, pattern: str, kept: int, hold: bool) -> Iterator[Codec]:
+    """One codec per worker and vocabulary; workers serve many tasks, and give its memory back between them unless ``hold``."""
     made = getattr(_codecs, "made", None)
-    if made is None or made[0] != (path, pattern):
-        _codecs.made = made = ((path, pattern), Codec(load_ranks(path), pattern))
-    return made[1]
+    if made is None or made[0] != (path, pattern, kept):
+        _codecs.made = made = ((path, pattern, kept), Codec(load_ranks(path), pattern, kept=kept))
+    try:
+        yield made[1]
+    finally:
+        if not hold:
+            made[1].db.close()
+            _codecs.made = made = None
+            gc.collect()
+        give_back()
 
 
 def default_vocabulary() -> tuple[str, str]:
@@ -183,62 +193,65 @@ def default_vocabulary() -> tuple[str, str]:
     return _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN
 
 
-def encode(docs: DataFrame, path: str | None = None, pattern: str | None = None) -> DataFrame:
+def encode(docs: DataFrame, path: str | None = None, pattern: str | None = None, *, kept: int = _KEPT, batch: int = _BATCH, hold: bool = True) -> DataFrame:
     """``doc_id, n_tokens, ids`` of each row: ids packed as little-endian unsigned 32-bit integers.
 
     ``docs``: ``doc_id`` and ``text`` (null: empty, no ids). No special tokens; their strings are ordinary text. ``path`` names a
-    rank file that the executors can read; the default is the installed public vocabulary. Narrow: no shuffle.
+    rank file that the executors can read; the default is the installed public vocabulary. Narrow: no shuffle. ``kept`` (pieces
+    remembered), ``batch`` (bytes of text at a time) and ``hold`` (keep both between tasks) trade a worker's memory for time.
     """
-    where, how = default_vocabulary()
-    where, how = path or where, pattern or how
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec = _codec(where, how)
-        for batch in slices(batches, limit=_BATCH):
-            ids = codec.encode([t or "" for t in batch.column(1).to_pylist()])
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary())], ["doc_id", "n_tokens", "ids"])
+    return _coded(docs, path, pattern, kept, batch, hold, False)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, ids binary")
 
-
-def _decoded(codec: Codec, ids: list[bytes]) -> list[bytes]:
-    out, at = [], 0
-    while at < len(ids):
-        end, size = at, 0
-        while end < len(ids) and (end == at or size + len(ids[end]) <= 1 << 21):
-            size += len(ids[end])
-            end += 1
-        out += codec.decode(ids[at:end])
-        at = end
-    return out
+def round_trip(docs: DataFrame, path: str | None = None, pattern: str | None = None, *, kept: int = _KEPT, batch: int = _BATCH, hold: bool = True) -> DataFrame:
+    """``decode(encode(docs))`` with both steps in one worker, which then holds one set of tables for both."""
+    return _coded(docs, path, pattern, kept, batch, hold, True)
 
 
-def decode(encoded: DataFrame, path: str | None = None, pattern: str | None = None) -> DataFrame:
-    """The rows of ``encode`` with ``decoded``, the bytes that the ids stand for. Null ids: empty."""
+def _coded(docs: DataFrame, path: str | None, pattern: str | None, kept: int, batch_bytes: int, hold: bool, back: bool) -> DataFrame:
     where, how = default_vocabulary()
     where, how = path or where, pattern or how
+    names = ["doc_id", "n_tokens", "ids", *(["decoded"] if back else [])]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec = _codec(where, how)
-        for batch in batches:
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(_decoded(codec, [x or b"" for x in batch.column(2).to_pylist()]), pa.binary())], ["doc_id", "n_tokens", "ids", "decoded"])
+        with _codec(where, how, kept, hold) as codec:
+            for batch in slices(batches, limit=batch_bytes):
+                ids = codec.encode([t or "" for t in batch.column(1).to_pylist()])
+                columns = [batch.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary())]
+                if back:
+                    columns.append(pa.array(_decoded(codec, ids), pa.binary()))
+                yield pa.RecordBatch.from_arrays(columns, names)
 
-    return encoded.select("doc_id", "n_tokens", "ids").mapInArrow(run, "doc_id long, n_tokens long, ids binary, decoded binary")
+    kinds = {"doc_id": "long", "n_tokens": "long", "ids": "binary", "decoded": "binary"}
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return rows.mapInArrow(run, ", ".join(f"{n} {kinds[n]}" for n in names))
 
 
-def round_trip(docs: DataFrame, path: str | None = None, pattern: str | None = None) -> DataFrame:
-    """``decode(encode(docs))`` with both steps in one worker, which then holds one set of tables for both."""
+def decode(encoded: DataFrame, path: str | None = None, pattern: str | None = None, *, hold: bool = True) -> DataFrame:
+    """The rows of ``encode`` with ``decoded``, the bytes that the ids stand for. Null ids: empty."""
     where, how = default_vocabulary()
     where, how = path or where, pattern or how
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec = _codec(where, how)
-        for batch in slices(batches, limit=_BATCH):
-            ids = codec.encode([t or "" for t in batch.column(1).to_pylist()])
-            back = _decoded(codec, ids)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary()), pa.array(back, pa.binary())], ["doc_id", "n_tokens", "ids", "decoded"])
+        with _codec(where, how, _KEPT, hold) as codec:
+            for batch in batches:
+                back = _decoded(codec, [x or b"" for x in batch.column(2).to_pylist()])
+                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(back, pa.binary())], ["doc_id", "n_tokens", "ids", "decoded"])
+
+    return encoded.select("doc_id", "n_tokens", "ids").mapInArrow(run, "doc_id long, n_tokens long, ids binary, decoded binary")
+
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, ids binary, decoded binary")
+def _decoded(codec: Codec, ids: list[bytes]) -> list[bytes]:
+    """Decode some rows at a time: few aggregations, bounded memory."""
+    out, at = [], 0
+    while at < len(ids):
+        end, size = at, 0
+        while end < len(ids) and (end == at or size + len(ids[end]) <= 1 << 23):
+            size += len(ids[end])
+            end += 1
+        out += codec.decode(ids[at:end])
+        at = end
+    return out
 
 
 def digests(decoded: DataFrame) -> DataFrame:

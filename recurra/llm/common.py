@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 from collections.abc import Iterator
+from contextlib import suppress
 
 import numpy as np
 import pyarrow as pa
@@ -54,6 +56,12 @@ def text_buffer(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(data, np.uint8)[bounds[0] : bounds[-1]], bounds - bounds[0]
 
 
+def give_back() -> None:
+    """Return freed memory to the system: workers stay for later tasks, and several share an executor."""
+    with suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def slices(batches: Iterator[pa.RecordBatch], text: str = "text", limit: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut batches so that each slice holds about ``limit`` bytes of text, or one longer row."""
     for batch in batches:
@@ -63,6 +71,7 @@ def slices(batches: Iterator[pa.RecordBatch], text: str = "text", limit: int = S
             end = max(row + 1, int(np.searchsorted(bounds, bounds[row] + limit, "right")) - 1)
             yield batch.slice(row, end - row)
             row = end
+    give_back()
 
 
 # --- words and shingles -------------------------------------------------------------------------------------------
@@ -190,14 +199,15 @@ def star_roots(n: int, left: np.ndarray, right: np.ndarray) -> np.ndarray:
             return root
 
 
-def components(edges: DataFrame) -> DataFrame:
+def components(edges: DataFrame, reduced: bool = False) -> DataFrame:
     """Components of an undirected graph: columns ``a``, ``b`` (long) to ``node``, ``root`` (smallest node).
 
     Alternates the two star operations until nothing changes; each round is a shuffle of at most the edges, pre-reduced
-    to a forest within each task. Nothing is collected. Nodes without an edge do not appear; a self edge gives none.
+    to a forest within each task (``reduced``: the edges come so already). Nothing is collected. Nodes without an edge do not appear; a self edge gives none.
     """
     forest = "a long, b long"
-    now = cut(edges.select(F.col("a").cast("long"), F.col("b").cast("long")).where("a <> b").mapInArrow(_forest, forest))
+    given = edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b")).where("a <> b")
+    now = cut(given if reduced else given.mapInArrow(_forest, forest))
     while True:
         # Large star: each node's larger neighbours (and, by the small star, itself) hang on its smallest neighbour.
         both = now.select("a", "b").union(now.select(F.col("b").alias("a"), F.col("a").alias("b")))

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recurra.llm.common import components, cut, mix, shingles, shuffle_partitions, slices, span_hashes, star_roots, text_buffer, word_spans
+from recurra.llm.common import components, cut, give_back, mix, shingles, shuffle_partitions, slices, span_hashes, star_roots, text_buffer, word_spans
 
 _CELL_BITS = 20
 _PARTS = 64
@@ -219,6 +219,7 @@ def _meet(num: int, den: int, short: int):
                 held.append((tokens, owners))
         if held:
             yield from give(held)
+        give_back()
 
     return run
 
@@ -290,6 +291,7 @@ def _by_task(give):
                 held.append(row)
         if held:
             yield give(held, at[1] != at[2])
+        give_back()
 
     return run
 
@@ -418,7 +420,7 @@ def jaccard_join(docs: DataFrame, *, size: int = 5, percent: int = 75, short: in
     entries = pairs.where("common < 0").select(F.col("a").alias("list"), F.col("b").alias("cid"), F.col("na").alias("n"))
     long = entries.groupBy("list").agg(F.ceil(F.count(F.lit(1)) / F.lit(block)).cast("int").alias("blocks"))
     hints = _dealt(entries.join(long, "list").join(side, "cid"), "list", ["n", "bitmap"]).mapInArrow(_lists(num, den), "a long, b long")
-    clusters = components(near.union(hints))
+    clusters = components(near.union(hints), reduced=True)
 
     sizes = clusters.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / F.lit(block)).cast("int").alias("blocks"))
     placed = clusters.join(sizes, "root").select(F.col("node").alias("cid"), F.col("root").alias("cluster"), "blocks")
@@ -426,7 +428,7 @@ def jaccard_join(docs: DataFrame, *, size: int = 5, percent: int = 75, short: in
     sets = docs.join(chosen.withColumnRenamed("rep", "doc_id"), "doc_id").select("cid", "cluster", "blocks", "weight", "text").mapInArrow(_members(size), "cid long, cluster long, blocks int, weight long, members binary")
     decided = cut(_dealt(sets, "cluster", ["weight", "members"]).mapInArrow(_decide(num, den), "cid long, to long, links long"))
     linked = decided.groupBy("cid").agg(F.sum("links").alias("links"))
-    roots = components(decided.select(F.col("cid").alias("a"), F.col("to").alias("b"))).select(F.col("node").alias("cid"), "root")
+    roots = components(decided.select(F.col("cid").alias("a"), F.col("to").alias("b")), reduced=True).select(F.col("node").alias("cid"), "root")
 
     classed = own.select("cid", "rep", "weight").join(roots, "cid", "left").withColumn("root", F.coalesce("root", "cid"))
     least = classed.groupBy("root").agg(F.min("rep").alias("component_id"))
