@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from recurra.functions.keys import step_path
 from recurra.operators.closure import ClosureResult, closure
 from recurra.sources.layout import LayoutPolicy, Segments, materialise
 from recurra.sources.schema import reverse
@@ -48,3 +49,30 @@ def path_length(edges: DataFrame, source, target, most: int | None = None, polic
         last = materialise(answer.without_known(found), policy) if found.rows else found
         k += 1
     return None
+
+
+def paths(edges: DataFrame, roots: list, most: int | None = None, policy: LayoutPolicy | None = None) -> DataFrame:
+    """``src, dst, path`` of all walks from the roots that meet no node twice, with their nodes in order.
+
+    Every walk is a row, so there may be very many of them in dense relations; ``most`` bounds their edges.
+    """
+    policy = policy or LayoutPolicy()
+    a = edges.select(F.col("src").alias("via"), F.col("dst").alias("to")).distinct()
+    last = materialise(edges.where(F.col("src").isin(roots) & (F.col("src") != F.col("dst"))).select("src", "dst").distinct().withColumn("path", F.array("src", "dst")), policy)
+    parts, k = [last.df], 1
+    while last.rows and (most is None or k < most):
+        front = last.df.select("src", F.col("dst").alias("via"), "path")
+        front = F.broadcast(front) if last.rows <= policy.broadcast_rows else front
+        grown = a.join(front, "via").select("src", F.col("to").alias("dst"), step_path(F.col("path"), F.col("to")).alias("path"))
+        last = materialise(grown.where("path IS NOT NULL"), policy)
+        parts.append(last.df)
+        k += 1
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.union(p)
+    return out
+
+
+def extensible(edges: DataFrame) -> DataFrame:
+    """Semi-join reducer: the edges that some other edge continues. Others can only end a walk."""
+    return edges.join(edges.select(F.col("src").alias("dst")).distinct(), "dst", "left_semi").select("src", "dst")

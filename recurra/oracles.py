@@ -127,6 +127,21 @@ def _power(edges: str, k: int) -> str:
 _TREE31 = _tree("customer", "c_custkey", 2, "AND c_custkey < 31")
 
 PLAIN = {
+    "paths_few": f"""WITH RECURSIVE e AS ({_TREE31}), p(src, dst, path) AS (SELECT src, dst, src || '>' || dst FROM e WHERE src IN (0, 2)
+        UNION ALL SELECT p.src, e.dst, p.path || '>' || e.dst FROM p JOIN e ON p.dst = e.src) SELECT src, dst, path FROM p""",
+    "paths_skip_list": f"""WITH RECURSIVE e AS ({EDGES['skip_list']}), p(src, dst, path, k) AS (SELECT src, dst, src || '>' || dst, 1 FROM e WHERE src = 5
+        UNION ALL SELECT p.src, e.dst, p.path || '>' || e.dst, k + 1 FROM p JOIN e ON p.dst = e.src WHERE k < 4) SELECT src, dst, count(*) AS walks, min(k)::INTEGER AS least FROM p GROUP BY src, dst""",
+    "extensible_edges": f"WITH e AS ({EDGES['containment']}) SELECT src, dst FROM e WHERE dst IN (SELECT src FROM e)",
+    "ntile_reach": closed(EDGES["nation_trade"], head="SELECT src, reach, ntile(4) OVER (ORDER BY reach DESC, src)::INTEGER AS quarter FROM (SELECT src, count(*) AS reach FROM reach GROUP BY src)"),
+    "order_gaps": f"SELECT e.src, e.dst, date_diff('day', a.o_orderdate, b.o_orderdate)::INTEGER AS days FROM ({EDGES['order_chain']}) e JOIN orders a ON a.o_orderkey = e.src JOIN orders b ON b.o_orderkey = e.dst",
+    "running_tuples": "SELECT k, tup, coalesce(sum(tup) OVER (ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS before FROM (SELECT k, (2 ** 13 - 2 ** k)::BIGINT AS tup FROM range(1, 13) t(k))",
+    "incremental_order_chain": closed(EDGES["order_chain"]),
+    "tumbling_edge_counts": "SELECT date_trunc('hour', ts) AS start, count(*) AS n FROM events GROUP BY 1",
+    "sliding_edge_counts": "SELECT start, count(*) AS n FROM (SELECT unnest([time_bucket(INTERVAL 30 MINUTES, ts), time_bucket(INTERVAL 30 MINUTES, ts) - INTERVAL 30 MINUTES]) AS start FROM events) GROUP BY start",
+    "session_edge_counts": """SELECT min(ts) AS start, src, count(*) AS n FROM (SELECT *, sum(new) OVER (PARTITION BY src ORDER BY ts, dst) AS session FROM (
+        SELECT ts, user_id AS src, event_id AS dst, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 1 HOUR THEN 0 ELSE 1 END AS new FROM events)) GROUP BY src, session""",
+    "stream_event_chain": EDGES["event_chain"],
+    "reached_events_join": closed(_tree("customer", "c_custkey", 2, "AND c_custkey < 255"), head="SELECT event_id, dst FROM events JOIN reach ON event_id = src"),
     "seeded_star_orders": closed(EDGES["order_chain"], "SELECT -o_custkey - 1 AS src, arg_min(o_orderkey, {'d': o_orderdate, 'k': o_orderkey}) AS dst FROM orders GROUP BY o_custkey"),
     "recursive_cte_tree2": closed(EDGES["tree2_customer"]),
     "chain_rank_event_chain": closed(EDGES["event_chain"]),

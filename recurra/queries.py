@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -12,14 +13,15 @@ from recurra.functions.udfs import RadixSchedule, TreeEdges, local_closure
 from recurra.operators import select
 from recurra.operators.algebra import ONE, ZERO, StepRelation, residual
 from recurra.operators.closure import chain_closure, closure, power, power_profile, recursive_cte
-from recurra.operators.swap import swap_closure
-from recurra.plans import cost
+from recurra.operators.swap import inner_sizes, swap_closure
+from recurra.plans import cost, optimizer
 from recurra.plans.factor import METHODS, best_radix, multiplications
 from recurra.plans.rules import solve
 from recurra.shipping import ship
 from recurra.sources import relations as rel
 from recurra.sources.layout import LayoutPolicy
 from recurra.sources.relations import table
+from recurra.streaming.incremental import IncrementalClosure, chain_edges, edge_counts, reached_events
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -405,7 +407,90 @@ def relation_fingerprints(s, d):
     return out.distinct().agg(F.count(F.lit(1)).alias("relations"), F.max("n").alias("pairs"))
 
 
+def paths_few(s, d):
+    return select.paths(_few(s, d), [0, 2]).select("src", "dst", F.array_join(F.transform("path", lambda n: n.cast("string")), ">").alias("path"))
+
+
+def paths_skip_list(s, d):
+    """Numbers of walks in a relation with very many: up to four edges from one node."""
+    return select.paths(rel.skip_list(s, d), [5], most=4).groupBy("src", "dst").agg(F.count(F.lit(1)).alias("walks"), F.min(F.size("path") - 1).cast("int").alias("least"))
+
+
+def extensible_edges(s, d):
+    return select.extensible(rel.containment(s, d))
+
+
+def ntile_reach(s, d):
+    reach = closure(rel.nation_trade(s, d), "smart").df.groupBy("src").agg(F.count(F.lit(1)).alias("reach"))
+    return reach.select("src", "reach", F.ntile(4).over(Window.orderBy(F.desc("reach"), "src")).alias("quarter"))  # a row for each nation
+
+
+def order_gaps(s, d):
+    """Days between the orders that the order chain links."""
+    o = table(s, d, "orders").select("o_orderkey", "o_orderdate")
+    a, b = o.toDF("src", "from"), o.toDF("dst", "to")
+    return rel.order_chain(s, d).join(a, "src").join(b, "dst").select("src", "dst", F.datediff("to", "from").alias("days"))
+
+
+def running_tuples(s, d):
+    """Tuples of all powers before each, by a framed sum."""
+    rows = s.createDataFrame([(k + 1, t) for k, t in enumerate(cost.TupProfile.tree(2, 12).tup)], "k long, tup long")
+    before = Window.orderBy("k").rowsBetween(Window.unboundedPreceding, -1)  # a row for each power
+    return rows.select("k", "tup", F.coalesce(F.sum("tup").over(before), F.lit(0)).alias("before"))
+
+
+def optimizer_choices(s, d):
+    """What the optimizer says: bound queries, and whether the swapped loop is smaller."""
+    stats = optimizer.estimate(rel.order_chain(s, d))
+    direct, swapped = inner_sizes(rel.part_to_supplier(s, d), rel.supplier_to_part(s, d))
+    rows = [("bound order chain", optimizer.choose(stats, bound=True)), ("part hop", "swapped" if swapped < direct else "direct")]
+    return s.createDataFrame(rows, "question string, choice string")
+
+
+def incremental_order_chain(s, d):
+    """The closure of the order chain, taken in three batches."""
+    edges, follow = rel.order_chain(s, d), IncrementalClosure()
+    for k in range(3):
+        follow.add(edges.where(F.pmod(F.xxhash64("src"), F.lit(3)) == k))
+    return follow.df()
+
+
+def _edge_events(s, d):
+    return table(s, d, "events").select("ts", F.col("user_id").alias("src"), F.col("event_id").alias("dst"))
+
+
+def tumbling_edge_counts(s, d):
+    return edge_counts(_edge_events(s, d)).select("start", "n")
+
+
+def sliding_edge_counts(s, d):
+    return edge_counts(_edge_events(s, d), "sliding", "1 hour", "30 minutes").select("start", "n")
+
+
+def session_edge_counts(s, d):
+    return edge_counts(_edge_events(s, d), "session", "1 hour").select("start", "src", "n")
+
+
+def stream_event_chain(s, d):
+    """The event chain as a stream with state: all files that are there, then the end."""
+    ship(s)
+    schema = s.read.parquet(f"{d}/events.parquet").schema
+    stream = s.readStream.schema(schema).parquet(f"{d}/events.parquet*").withColumn("ts", F.col("ts").cast("timestamp"))
+    name = f"chain_{uuid.uuid4().hex}"
+    run = chain_edges(stream).writeStream.format("memory").queryName(name).outputMode("append").trigger(availableNow=True).start()
+    run.awaitTermination()
+    return s.table(name)
+
+
+def reached_events_join(s, d):
+    """Events joined with a stored closure of the event tree of their ids."""
+    closed = closure(rel.tree_customer(s, d, 2, 255), "minimal", dedup="none").df
+    return reached_events(table(s, d, "events").select("event_id"), closed)
+
+
 PLAIN = [
+    paths_few, paths_skip_list, extensible_edges, ntile_reach, order_gaps, running_tuples, optimizer_choices, incremental_order_chain,
+    tumbling_edge_counts, sliding_edge_counts, session_edge_counts, stream_event_chain, reached_events_join,
     seeded_star_orders, recursive_cte_tree2, chain_rank_event_chain, local_closure_conversations, struct_keys_conversations, power3_skip_list,
     power_profile_tree2, sum_of_operators, product_of_operators, operator_power, fixpoint_residual, swap_part_hop_smart, swap_part_hop_seminaive,
     descendants_of_region, ancestors_of_order, reachable_from_nation_bound, select_after_closure, select_first_orders, path_exists_pair,

@@ -138,7 +138,7 @@ def test_streams(spark, tmp_path):
 def test_registry():
     names, sql = q.queries(), oracles.oracle_sql()
     assert set(sql) <= set(names) and len(names) > 90
-    assert set(names) - set(sql) == {"cost_radix_io", "cost_buffer_sweep", "observed_rounds_by_method", "observed_sim_pages"}
+    assert set(names) - set(sql) == {"cost_radix_io", "cost_buffer_sweep", "observed_rounds_by_method", "observed_sim_pages", "optimizer_choices"}
 
 
 @pytest.mark.parametrize("name", ["smart_tree2", "minimal_part_hop", "hops_nation_trade", "swap_part_hop_smart", "rule_same_generation", "cost_ratio_tree2"])
@@ -154,6 +154,23 @@ def test_queries_match_sql(spark, name):
     assert sorted(map(tuple, df.collect()), key=str) == sorted((tuple(r[k] for k in order) for r in res.fetchall()), key=str)
 
 
+def test_the_package_is_shipped(spark):
+    from recurra.shipping import ship
+
+    ship(spark)
+    ship(spark)
+    assert spark.sparkContext._recurra_shipped
+
+
+def test_paths(spark):
+    from recurra.operators.select import extensible, paths
+
+    e = spark.createDataFrame([(1, 2), (2, 3), (3, 1), (2, 4), (5, 5)], EDGE)
+    assert sorted(r.path for r in paths(e, [1]).collect()) == [[1, 2], [1, 2, 3], [1, 2, 4]]
+    assert paths(e, [5]).collect() == [] and len(paths(e, [1], most=1).collect()) == 1
+    assert rows(extensible(e)) == [(1, 2), (2, 3), (3, 1), (5, 5)]
+
+
 def test_deterministic_counters(spark):
     got = {r.method: r for r in q.observed_rounds_by_method(spark, "/root/testdata/sf0.001").collect()}
     assert len({r.tuples for r in got.values()}) == 1
