@@ -18,6 +18,10 @@ from pyspark.sql import functions as F
 from recurra.llm.common import shuffle_partitions
 
 
+#: In place of an id where fewer than k candidates exist; no id of a table may be this number.
+NONE = np.iinfo(np.int64).max
+
+
 class CoverTree:
     """A cover tree in arrays. Points are reordered so that each node has a range of them."""
 
@@ -68,7 +72,7 @@ class CoverTree:
 
 
 def dual_search(query_ids: np.ndarray, queries: np.ndarray, ids: np.ndarray, points: np.ndarray, k: int, leaf: int = 64) -> tuple[np.ndarray, np.ndarray]:
-    """The ``k`` best ids and scores of each query, by score and then smaller id; rows of id -1 fill up.
+    """The ``k`` best ids and scores of each query, by score and then smaller id; the id ``NONE`` fills up.
 
     Vectors are integers. Sums are taken in floats while they are exact there, else in 64-bit integers.
     """
@@ -117,8 +121,7 @@ def dual_search(query_ids: np.ndarray, queries: np.ndarray, ids: np.ndarray, poi
             todo += sorted(zip(bounds(a, below).tolist(), [a] * len(below), below.tolist(), strict=True))
     back = np.empty(len(q_ids), np.int64)
     back[left.order] = np.arange(len(q_ids))
-    found = np.where(named == np.iinfo(np.int64).max, -1, named)
-    return found[back], best_exact[back]
+    return named[back], best_exact[back]
 
 
 def _integers(column: pa.Array, scale: float) -> np.ndarray:
@@ -144,7 +147,7 @@ def _search(k: int, scale: float):
         keep = np.sort(turn[rank <= k])
         asked, first = np.unique(ids[mine], return_index=True)
         found, scores = dual_search(asked, vectors[mine][first], own[keep], p[keep], k)
-        at = np.nonzero(found >= 0) if found.min(initial=0) >= -1 else np.nonzero(found != -1)
+        at = np.nonzero(found != NONE)
         yield pa.RecordBatch.from_arrays([pa.array(asked[at[0]]), pa.array(found[at]), pa.array(scores[at])], ["query_id", "vec_id", "score"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -120,7 +120,7 @@ def test_top_k(spark):
     r = np.random.default_rng(2)
     rows = [(i, r.normal(size=8).astype(np.float32).tolist()) for i in range(900)]
     rows += [(i, rows[3][1]) for i in range(900, 1100)] + [(i, [0.0] * 8) for i in range(1100, 1200)]
-    rows += [(1200, None), (1201, [1.0] * 7 + [None]), (1250, [float("nan")] * 8), (1300, [float("inf")] * 8), (1350, []), (None, [1.0] * 8), (1400, [1.0, 2.0]), (-50, [1e4] * 8), (1401, [3.0, 1.0])]
+    rows += [(1200, None), (1201, [1.0] * 7 + [None]), (1250, [float("nan")] * 8), (1300, [float("inf")] * 8), (1350, []), (None, [1.0] * 8), (1400, [1.0, 2.0]), (-50, [1e4] * 8), (-1, [2e4] * 8), (1401, [3.0, 1.0])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").withColumn("rank", F.lit("x"))
     for block in (8192, 100):
         assert sorted(map(tuple, cover_tree.top_k(df, block=block).collect())) == plain_top(rows)
