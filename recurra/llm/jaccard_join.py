@@ -418,7 +418,7 @@ def jaccard_join(docs: DataFrame, *, size: int = 5, percent: int = 75, short: in
     tested = pairs.where("common > 0").join(side.select(F.col("cid").alias("a"), F.col("bitmap").alias("bits_a")), "a").join(side.select(F.col("cid").alias("b"), F.col("bitmap").alias("bits_b")), "b")
     near = tested.select("a", "b", "na", "nb", "bits_a", "bits_b").mapInArrow(_near_parity(num, den), "a long, b long")
     entries = pairs.where("common < 0").select(F.col("a").alias("list"), F.col("b").alias("cid"), F.col("na").alias("n"))
-    long = entries.groupBy("list").agg(F.ceil(F.count(F.lit(1)) / F.lit(block)).cast("int").alias("blocks"))
+    long = cut(entries.groupBy("list").agg(F.ceil(F.count(F.lit(1)) / F.lit(block)).cast("int").alias("blocks")))
     hints = _dealt(entries.join(long, "list").join(side, "cid"), "list", ["n", "bitmap"]).mapInArrow(_lists(num, den), "a long, b long")
     clusters = components(near.union(hints), reduced=True)
 
