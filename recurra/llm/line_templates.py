@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recurra.llm.common import cut, mix, shingles, slices, span_hashes, text_buffer, word_spans
+from recurra.llm.common import cut, mix, put, shingles, slices, span_hashes, text_buffer, word_spans
 
 _VARIABLE = np.uint64(0x2545F4914F6CDD1D)
 _SEEDS = mix(np.arange(1, 7, dtype=np.uint64))
@@ -96,7 +96,7 @@ def parse(data: np.ndarray, bounds: np.ndarray, *, lead: int = 3, least: int = 4
 def recurring_lines(docs: DataFrame, *, lead: int = 3, least: int = 4, documents: int = 5, alike: float = 0.65) -> DataFrame:
     """Lines that belong to recurring templates: ``doc`` (hash of id and text), ``line`` (from 0), ``template``."""
     rows = docs.select(_doc().alias("doc"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    lines = cut(rows.mapInArrow(_lines(lead, least), _LINES))
+    lines = put(rows.mapInArrow(_lines(lead, least), _LINES))
     leaves = cut(lines.where("first").groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= documents).select("leaf"))
     met = lines.join(leaves, "leaf", "left_semi").select("doc", "line", "sigs", F.explode("keys").alias("template")).where("template <> 0")
     met = cut(met)
