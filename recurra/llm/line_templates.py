@@ -6,8 +6,10 @@ three templates each of which takes one third of the rest for a variable field.
 cut off before anything else is looked at. A template goes when it recurs in enough documents that are not
 copies of each other: each occurrence carries six min-hashes of the rest of its document, and the most frequent value of each,
 on average over the six, may be shared by no more than 65 % of the documents. Near copies agree in most of them; documents that
-share some lines agree in few, even where one of those lines holds a common minimum. So boilerplate is dropped everywhere,
-and copies of a document are left to the near-duplicate stage.
+share some lines agree in few, even where one of those lines holds a common minimum. Where copies have a larger share, they
+count once: a document that shares a min-hash with n others stands for one n-th of a group, and a template that enough groups
+hold goes as well. So boilerplate is dropped everywhere, however often one of its documents was copied, and lines that only
+copies of a document hold are left to the near-duplicate stage.
 """
 
 from __future__ import annotations
@@ -105,10 +107,23 @@ def recurring_lines(docs: DataFrame, *, lead: int = 3, least: int = 4, documents
     size = once.groupBy("template").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= documents)
     values = once.select("template", F.posexplode("sigs").alias("k", "sig")).groupBy("template", "k", "sig").agg(F.count(F.lit(1)).alias("n"))
     shares = values.groupBy("template", "k").agg(F.max("n").alias("most")).groupBy("template").agg(F.sum("most").alias("most"))
-    bad = size.join(shares, "template").where(F.col("most") <= alike * len(_SEEDS) * F.col("n"))
+    judged = cut(size.join(shares, "template").select("template", (F.col("most") <= alike * len(_SEEDS) * F.col("n")).alias("bad")))
+    copied = _groups(once.join(judged.where(~F.col("bad")), "template", "left_semi"), documents)
+    bad = judged.where("bad").select("template").union(copied)
     return met.join(cut(bad.select("template")), "template").select("doc", "line", "template")
 
 
+def _groups(once: DataFrame, documents: int) -> DataFrame:
+    """Templates that ``documents`` groups of look-alike documents or more hold, each group counted once."""
+    whole = cut(once.select("template", "sigs").distinct())
+    enough = cut(whole.groupBy("template").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= documents).select("template"))
+    each = whole.join(enough, "template", "left_semi").select("template", F.xxhash64("sigs").alias("text"), F.posexplode("sigs").alias("k", "sig"))
+    # Written out, so that the join shuffles both sides and a value that many documents hold can be split.
+    shared = cut(each.groupBy("template", "k", "sig").agg(F.count(F.lit(1)).alias("n")).where("n > 1"))
+    alike = each.join(shared, ["template", "k", "sig"], "left").groupBy("template", "text").agg(F.max(F.coalesce("n", F.lit(1))).alias("n"))
+    return alike.groupBy("template").agg(F.sum(1 / F.col("n")).alias("n")).where(F.col("n") > documents - 1e-6).select("template")
+
+
 def _doc():
     return F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.coalesce(F.col("text").cast("string"), F.lit("")))
 
@@ -132,7 +147,7 @@ def drop_lines(docs: DataFrame, *, keep: tuple[str, ...] = (), lead: int = 3, le
 
     ``docs``: ``doc_id`` and ``text``. Lines end at ``\\n``; lines of fewer than ``least`` words always stay, and a text whose lines all
     go becomes empty. A template recurs when it is met in ``documents`` documents or more, of which no more than the share ``alike``
-    look like copies of one another (see above). Null text stays null. One row per input row; rows that repeat id and
+    look like copies of one another, or in ``documents`` groups of such copies or more (see above). Null text stays null. One row per input row; rows that repeat id and
     text count once and fare alike.
     """
     gone = recurring_lines(docs, lead=lead, least=least, documents=documents, alike=alike).groupBy("doc").agg(F.collect_set("line").alias("drop"))

@@ -54,6 +54,23 @@ def test_recurring_templates_go(spark):
     assert lt.drop_lines(df.limit(0)).collect() == []
 
 
+@pytest.mark.parametrize("edits", [0, 1])
+def test_a_large_copy_group_counts_once(spark, edits):
+    r = random.Random(17)
+    licence = "this text may be used under the terms of the common licence"
+    own = [line(r, 20) for _ in range(5)]
+    docs = []
+    for i in range(300):  # copies, exact or near, of one text that holds the line
+        lines = [x.split() for x in own]
+        for _ in range(edits):
+            lines[r.randrange(5)][r.randrange(20)] = f"edit{r.choice(WORDS)}"
+        docs.append((i, "\n".join([licence, *(" ".join(x) for x in lines)])))
+    docs += [(i, "\n".join([line(r, 20), licence, line(r, 20)])) for i in range(300, 400)]
+    docs += [(i, "\n".join([own[0], line(r, 30)])) for i in range(400, 403)]  # too few besides the copies
+    got = {x.doc_id: x.text for x in lt.drop_lines(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert got == {i: "\n".join(x for x in text.split("\n") if x != licence) for i, text in docs}
+
+
 def test_long_text(spark):
     df = spark.createDataFrame([(1, "a b c d e f\n" * 50_000), (2, "x" * 300_000)], "doc_id long, text string")
     assert {r.doc_id: r.n_dropped for r in lt.drop_lines(df).collect()} == {1: 0, 2: 0}
