@@ -1,7 +1,8 @@
-"""Secrets, told apart from copied examples by how many owners hold them. DataFrame expressions only.
+"""Secrets, told apart from copied examples by how many owners and repositories hold them. DataFrame expressions only.
 
 Every candidate value is hashed and counted over the whole corpus by distinct repositories and owners. A value that several
-owners hold is an example that was copied around; one that a single owner holds and that looks random is live. The
+owners hold is an example that was copied around, and so is one that a single owner has in many repositories, where equal
+texts count once; one that a single owner holds in few of them and that looks random is live. The
 base patterns always stand; beyond them, other key-like strings become spans where they are live.
 """
 
@@ -37,38 +38,44 @@ def key_like(value: Column) -> Column:
     return F.char_length(value).between(20, 200) & (digits >= 3) & (digits < F.char_length(value) - 2) & (distinct >= 8)
 
 
-def scan(docs: DataFrame, *, owner: str = "source", repository: str = "doc_id", owners: int = 1) -> DataFrame:
-    """Spans of secrets by row: ``doc_id, base, spans, n_live, n_example``.
+def scan(docs: DataFrame, *, owner: str = "source", repository: str = "doc_id", owners: int = 1, repositories: int = 5) -> DataFrame:
+    """Spans of secrets by row: ``doc_id, base, spans, n_live, n_example, held``.
 
     ``docs``: ``doc_id``, ``text`` (null: empty), ``owner`` and ``repository`` (null counts as one of them). ``base`` and ``spans`` are arrays of
     ``(kind, start, end)`` with kinds as in ``KINDS``, positions in code points, ends exclusive. ``spans`` holds ``base`` and, as
-    ``key``, candidates that at most ``owners`` owners hold and that overlap no base span. ``n_live`` and ``n_example`` count the
-    distinct candidate values of the row by verdict. One row per input row, repeated rows as well.
+    ``key``, candidates that at most ``owners`` owners and ``repositories`` repositories hold (equal texts count as one repository, near copies by
+    themselves) and that overlap no base span. ``n_live`` and ``n_example`` count the distinct candidate values of the row by verdict, and ``held`` has
+    ``(start, end, kind, owners, repositories)`` of every candidate. One row per input row, repeated rows as well.
     """
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    rows = docs.select(F.monotonically_increasing_id().alias("row"), "doc_id", F.coalesce(F.col(owner).cast("string"), F.lit("")).alias("owner"), F.xxhash64(F.coalesce(F.col(repository).cast("string"), F.lit(""))).alias("repository"), text.alias("text"))
-    found = rows.select("row", "doc_id", "owner", "repository", base_spans(F.col("text")).alias("base"), spans(F.col("text"), KEY, 3, key_like).alias("more"))
+    rows = docs.select(F.monotonically_increasing_id().alias("row"), "doc_id", F.coalesce(F.col(owner).cast("string"), F.lit("")).alias("owner"), F.xxhash64(F.coalesce(F.col(repository).cast("string"), F.lit(""))).alias("repository"), F.xxhash64(text).alias("copy"), text.alias("text"))
+    found = rows.select("row", "doc_id", "owner", "repository", "copy", base_spans(F.col("text")).alias("base"), spans(F.col("text"), KEY, 3, key_like).alias("more"))
     hashed = lambda a: F.transform(a, lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end"), F.xxhash64(s["value"]).alias("hash")))
-    staged = cut(found.select("row", "doc_id", "owner", "repository", hashed(F.col("base")).alias("base"), hashed(F.col("more")).alias("more")))
+    staged = cut(found.select("row", "doc_id", "owner", "repository", "copy", hashed(F.col("base")).alias("base"), hashed(F.col("more")).alias("more")))
 
-    candidates = staged.select("row", "owner", "repository", F.explode(F.concat("base", "more")).alias("s")).select("row", "owner", "repository", "s.*")
+    candidates = staged.select("row", "owner", "repository", "copy", F.explode(F.concat("base", "more")).alias("s")).select("row", "owner", "repository", "copy", "s.*")
     # Distinct first, each with a combine before its shuffle; then counts by value.
-    held = candidates.select("hash", "owner", "repository").distinct().groupBy("hash", "owner").agg(F.count(F.lit(1)).alias("n"))
+    by_owner = candidates.select("hash", "owner").distinct().groupBy("hash").agg(F.count(F.lit(1)).alias("n_owners"))
+    texts = candidates.groupBy("hash", "copy").agg(F.min("repository").alias("repository"))
+    by_repository = texts.select("hash", "repository").distinct().groupBy("hash").agg(F.count(F.lit(1)).alias("n_repositories"))
     # Written out, so that the join below shuffles both sides and a value that many rows hold can be split.
-    frequency = cut(held.groupBy("hash").agg(F.count(F.lit(1)).alias("n_owners"), F.sum("n").alias("n_repositories")))
-    judged = candidates.select("row", "kind", "start", "end", "hash").join(frequency.select("hash", (F.col("n_owners") <= owners).alias("live")), "hash")
+    frequency = cut(by_owner.join(by_repository, "hash"))
+    live = (F.col("n_owners") <= owners) & (F.col("n_repositories") <= repositories)
+    judged = candidates.select("row", "kind", "start", "end", "hash").join(frequency.withColumn("live", live), "hash")
     span = F.struct("kind", "start", "end")
     by_row = judged.groupBy("row").agg(
         F.array_sort(F.collect_list(F.when((F.col("kind") == 3) & F.col("live"), span))).alias("keys"),
         F.size(F.collect_set(F.when(F.col("live"), F.col("hash")))).cast("long").alias("n_live"),
         F.size(F.collect_set(F.when(~F.col("live"), F.col("hash")))).cast("long").alias("n_example"),
+        F.array_sort(F.collect_list(F.struct("start", "end", "kind", F.col("n_owners").alias("owners"), F.col("n_repositories").alias("repositories")))).alias("held"),
     )
     plain = F.transform("base", lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
     joined = staged.select("row", "doc_id", plain.alias("base")).join(by_row, "row", "left")
     free = F.filter("keys", lambda k: ~F.exists("base", lambda b: (b["start"] < k["end"]) & (k["start"] < b["end"])))
     added = F.coalesce(free, F.array().cast("array<struct<kind:int,start:long,end:long>>"))
     zero = lambda c: F.coalesce(F.col(c), F.lit(0).cast("long")).alias(c)
-    return joined.select("doc_id", "base", F.concat("base", added).alias("spans"), zero("n_live"), zero("n_example"))
+    none = F.array().cast("array<struct<start:long,end:long,kind:int,owners:long,repositories:long>>")
+    return joined.select("doc_id", "base", F.concat("base", added).alias("spans"), zero("n_live"), zero("n_example"), F.coalesce("held", none).alias("held"))
 
 
 def digests(scanned: DataFrame) -> DataFrame:

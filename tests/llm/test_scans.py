@@ -81,6 +81,16 @@ def test_ownership(spark):
     assert got[5].spans == "assign:0:27" and got[6].spans == ""
 
 
+def test_ownership_by_repository(spark):
+    wide, copied, few = "Zz9Kq4Lm2Xp8Vw1Rt6Yb", "Aa1Bb2Cc3Dd4Ee5Ff6Gg7", "Hh8Jj7Kk6Ll5Mm4Nn3Pp"
+    rows = [(i, f"page {i} has {wide}", "a") for i in range(50)]  # one owner, many repositories
+    rows += [(i, f"copy of {copied}", "a") for i in range(50, 100)]  # one text, copied
+    rows += [(i, f"page {i} {few}", "a") for i in range(100, 105)]
+    got = {r.doc_id: r for r in secret_scan.scan(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()}
+    seen = {(r.doc_id // 50, len(r.spans), r.n_live, r.n_example, *((h.owners, h.repositories) for h in r.held)) for r in got.values()}
+    assert seen == {(0, 0, 0, 1, (1, 50)), (1, 1, 1, 0, (1, 1)), (2, 1, 1, 0, (1, 5))}
+
+
 def test_pii_trees_add_and_leave(spark):
     docs = table(spark, SF, "documents")
     got = pii_trees.scan(docs).collect()
