@@ -43,7 +43,7 @@ def _lines(lead: int, least: int):
 
 def parse(data: np.ndarray, bounds: np.ndarray, *, lead: int = 3, least: int = 4) -> tuple[np.ndarray, ...]:
     """Of every line of ``least`` words or more: text, line number, leaf, whether the leaf is new in its text, four template keys
-    (the last three are 0 for lines too short to generalise), and min-hashes of the text's other lines."""
+    (the last three are 0 for lines too short to generalise), and min-hashes of the text's other lines (of the line itself, if there are none)."""
     starts, ends, counts = word_spans(data, bounds)
     none = np.zeros(0, np.int64)
     if not len(starts):
@@ -86,7 +86,8 @@ def parse(data: np.ndarray, bounds: np.ndarray, *, lead: int = 3, least: int = 4
         best = np.minimum.reduceat(low, turn)
         own = low == best[owner]
         second = np.minimum.reduceat(np.where(own, np.uint64(0xFFFFFFFFFFFFFFFF), low), turn)
-        sigs[:, s] = np.where(own, second[owner], best[owner])
+        # A text without other lines has no rest to compare: its own shingles tell copies from records of one template.
+        sigs[:, s] = np.where(own & (second[owner] != np.uint64(0xFFFFFFFFFFFFFFFF)), second[owner], best[owner])
     keep = size >= least
     place = np.lexsort((np.arange(len(head)), leaf, line_doc))
     new = np.ones(len(head), bool)

@@ -71,6 +71,17 @@ def test_a_large_copy_group_counts_once(spark, edits):
     assert got == {i: "\n".join(x for x in text.split("\n") if x != licence) for i, text in docs}
 
 
+def test_records_of_one_line(spark):
+    r = random.Random(23)
+    docs = [(i, f"job {r.randint(1, 999)} for {r.choice(WORDS)} ended {i} with code {r.randint(1, 9)} on host {r.randint(1, 99)}") for i in range(40)]
+    copies, words = [], line(r, 60).split()
+    for i in range(100, 140):  # near copies of one line: no records
+        at = r.randrange(60)
+        copies.append((i, " ".join([*words[:at], "edited", *words[at + 1 :]])))
+    got = {x.doc_id: x.text for x in lt.drop_lines(spark.createDataFrame(docs + copies, "doc_id long, text string")).collect()}
+    assert got == {i: "" for i, _ in docs} | dict(copies)
+
+
 def test_long_text(spark):
     df = spark.createDataFrame([(1, "a b c d e f\n" * 50_000), (2, "x" * 300_000)], "doc_id long, text string")
     assert {r.doc_id: r.n_dropped for r in lt.drop_lines(df).collect()} == {1: 0, 2: 0}
