@@ -25,6 +25,8 @@ EDGES = {
     "list_part": "SELECT p_partkey AS src, p_partkey + 1 AS dst FROM part WHERE p_partkey < least(256, (SELECT max(p_partkey) FROM part))",
     "tree2_customer": _tree("customer", "c_custkey", 2, "AND c_custkey < 1023"),
     "tree3_customer": _tree("customer", "c_custkey", 3, "AND c_custkey < 1093"),
+    "tree2_customer_all": _tree("customer", "c_custkey", 2),
+    "tree3_customer_all": _tree("customer", "c_custkey", 3),
     "tree2_orders": _tree("orders", "o_orderkey", 2),
     "order_chain": _successors("orders", "o_custkey", "o_orderdate, o_orderkey", "o_orderkey"),
     "event_chain": _successors("events", "user_id", "ts, event_id", "event_id"),

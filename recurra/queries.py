@@ -29,6 +29,8 @@ EDGES: dict[str, Query] = {
     "list_part": rel.list_part,
     "tree2_customer": lambda s, d: rel.tree_customer(s, d, 2, 1023),
     "tree3_customer": lambda s, d: rel.tree_customer(s, d, 3, 1093),
+    "tree2_customer_all": lambda s, d: rel.tree_customer(s, d, 2, None),
+    "tree3_customer_all": lambda s, d: rel.tree_customer(s, d, 3, None),
     "tree2_orders": rel.tree_orders,
     "order_chain": rel.order_chain,
     "event_chain": rel.event_chain,
@@ -87,6 +89,9 @@ CLOSURES: list[tuple[str, str, str, dict]] = [
     ("reflexive_tree3", "minimal", "tree3_customer", {"dedup": "none", "reflexive": True}),
 ]
 
+#: Every closure of the trees above once more, over the keys of the whole table.
+CLOSURES += [(f"{name}_all", method, f"{edges}_all", how) for name, method, edges, how in CLOSURES if edges in ("tree2_customer", "tree3_customer")]
+
 
 def _closed(method: str, edges: str, how: dict) -> Query:
     return lambda s, d: closure(EDGES[edges](s, d), method, **how).df
@@ -510,5 +515,5 @@ def queries() -> dict[str, Query]:
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Repeated squaring over the customer tree (as many nodes as there are customers)."""
-    return closure(rel.tree_customer(spark, sf_dir, 2, 1023), "smart", dedup="none").df
+    """Repeated squaring over the tree of all customers."""
+    return closure(rel.tree_customer(spark, sf_dir, 2, None), "smart", dedup="none").df

@@ -39,7 +39,7 @@ def list_part(spark, sf_dir, n: int = 256) -> DataFrame:
     return chain(table(spark, sf_dir, "part").where(F.col("p_partkey") <= n), "p_partkey")
 
 
-def tree_customer(spark, sf_dir, fanout: int, nodes: int) -> DataFrame:
+def tree_customer(spark, sf_dir, fanout: int, nodes: int | None) -> DataFrame:
     return heap_tree(table(spark, sf_dir, "customer"), "c_custkey", fanout, nodes)
 
 

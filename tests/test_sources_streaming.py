@@ -176,3 +176,14 @@ def test_deterministic_counters(spark):
     assert len({r.tuples for r in got.values()}) == 1
     assert got["semi_naive"].products > got["minimal"].products
     assert all(r.deviation == 0 for r in q.observed_sim_pages(spark, "/root/testdata/sf0.01").collect())
+
+
+def test_trees_of_whole_tables(spark):
+    sf = "/root/testdata/sf0.01"
+    keys = spark.read.parquet(f"{sf}/customer.parquet").where("c_custkey >= 1").count()
+    assert keys > 1093
+    for name in ("tree2_customer_all", "tree3_customer_all"):
+        assert q.EDGES[name](spark, sf).count() == keys
+    assert q.flagship(spark, sf).select("dst").distinct().count() == keys
+    prefix = {n for n, _, edges, _ in q.CLOSURES if edges in ("tree2_customer", "tree3_customer")}
+    assert {f"{n}_all" for n in prefix} <= set(q.queries()) & set(oracles.oracle_sql())
