@@ -5,16 +5,18 @@ Method
        many bits as the set has members. Equal sets become one class, so a group of copies counts as one set from here.
        The same pass counts all shingles in a fixed number of hash cells (2^20, whatever the input).
     2. A second pass orders each set by (cell frequency class, hash), rarest first, and emits the prefix in which any
-       partner must share a twentieth of the set. Prefixes travel as packed blocks, dealt by shingle hash; each list is
-       sorted by set size, so an entry whose size rules out a partner ends the walk of that block of the list. Lists of
-       up to ``short`` entries count common members by pair; longer lists are handed on, each distinct one once.
+       partner must share a twentieth of the set. Prefixes travel as packed blocks, dealt by shingle hash. Each list is
+       laid out in blocks of like set size, sorted by position within a block. Sets that share a member at positions p
+       and q share at most min(p, q) members before it and no more after it than either has left, so an entry looks up
+       only a window of positions in each block of fitting size and skips the rest unseen. Lists of up to ``short``
+       entries count common members by pair; longer lists are handed on, each distinct one once.
     3. Pairs with too few common members are dropped, then those whose parity bitmaps already differ in too many bits:
        every differing bit is a differing member, so neither loses a link. The entries of a longer list are compared by
        bitmaps within it, at most ``block`` by ``block`` at a time, which gives a spanning forest of the pairs that are
        left. Both together form candidate clusters.
     4. The sets of a cluster meet, at most ``block`` by ``block`` at a time. The overlaps of a set with all others are
-       derived from those of the first set of its block: only members in which the two differ are looked up. Every
-       pair is decided by integers.
+       derived from the answers of the nearest set that was looked up whole, if that is highly similar: only members in
+       which the two differ are looked up. Every pair is decided by integers.
 
 Links are never emitted pair by pair: each task gives every set its number of links and a spanning forest.
 """
@@ -30,9 +32,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from recurra.llm.common import components, cut, give_back, mix, shingles, shuffle_partitions, slices, span_hashes, star_roots, text_buffer, word_spans
+from recurra.shipping import ship
 
 _CELL_BITS = 20
 _PARTS = 64
+#: Ratio of the set sizes at the two ends of a block of a list.
+_STEP = 1.1
+#: Sets of one task whose answers are kept for others to derive theirs from; beyond them sets are looked up whole.
+_PIVOTS = 64
 
 
 def _sets(batch: pa.RecordBatch, size: int) -> Iterator[tuple[int, np.ndarray]]:
@@ -58,6 +65,7 @@ def _parity(members: np.ndarray) -> bytes:
 
 def _describe(size: int):
     """Pass 1: kind 0 rows describe documents, kind 1 rows are this task's cell counts in ``_PARTS`` parts."""
+    names = ["kind", "doc_id", "place", "n", "cid", "bitmap"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cells = np.zeros(1 << _CELL_BITS, np.int64)
@@ -69,11 +77,12 @@ def _describe(size: int):
                 seen.append(own)
             if seen:
                 cells += np.bincount((np.concatenate(seen) >> np.uint64(64 - _CELL_BITS)).astype(np.int64), minlength=len(cells))
-            yield pa.RecordBatch.from_arrays([pa.array(np.zeros(batch.num_rows, np.int32)), batch.column(batch.schema.get_field_index("doc_id")), pa.array(n), pa.array(cid), pa.array(bitmap, pa.binary())], ["kind", "doc_id", "n", "cid", "bitmap"])
+            doc_id, place = (batch.column(batch.schema.get_field_index(k)) for k in ("doc_id", "place"))
+            yield pa.RecordBatch.from_arrays([pa.array(np.zeros(batch.num_rows, np.int32)), doc_id, place, pa.array(n), pa.array(cid), pa.array(bitmap, pa.binary())], names)
         if cells.any():
             parts = [np.minimum(x, 0xFFFFFFFF).astype(np.uint32).tobytes() for x in cells.reshape(_PARTS, -1)]
             own, none = pa.array(np.arange(_PARTS)), pa.nulls(_PARTS, pa.int64())
-            yield pa.RecordBatch.from_arrays([pa.array(np.ones(_PARTS, np.int32)), none, none, own, pa.array(parts, pa.binary())], ["kind", "doc_id", "n", "cid", "bitmap"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.ones(_PARTS, np.int32)), none, none, none, own, pa.array(parts, pa.binary())], names)
 
     return run
 
@@ -166,6 +175,52 @@ def _grouped(left: np.ndarray, right: np.ndarray, n_left: np.ndarray, n_right: n
     return [a[heads], b[heads], na[heads], nb[heads], np.diff(np.concatenate((heads, [len(a)])))]
 
 
+def _band(n: np.ndarray) -> np.ndarray:
+    """Block of a list that sets of this size stand in."""
+    return np.floor(np.log(np.maximum(n, 1)) / np.log(_STEP) + 1e-9).astype(np.int64)
+
+
+def windows(run: np.ndarray, n: np.ndarray, pos: np.ndarray, ask: np.ndarray, num: int, den: int) -> tuple[np.ndarray, np.ndarray, int]:
+    """Pairs of entries of one list whose sizes and positions allow a link, each once, and how many entries were looked at.
+
+    Entries are sorted by (``run``, block of size, ``pos``); only those in ``ask`` look for partners, in lists that are asked whole.
+    A member at positions p and q of sets of n and m members leaves them min(p, q) + min(n - p, m - q) common ones at most, so
+    with ``need`` of them q lies between p - (n - need) and p + (m - need). Of these only the first ``_common`` have to be
+    met, behind each of which need - _common + 1 or more follow in both sets, itself included.
+    """
+    band = _band(n)
+    bands = int(band.max(initial=0)) + 2
+    span = int(pos.max(initial=0)) + 2
+    place = (run * bands + band) * span + pos
+    need = lambda x, y: -(-num * (x + y) // (num + den))
+    left, right, seen = [], [], 0
+    # Linked sets differ in size by den / num at most, which is this many blocks.
+    for up in range(int(np.ceil(np.log(den / num) / np.log(_STEP) + 1e-9)) + 1):
+        other = band[ask] + up
+        # The least and largest size of a block, with room for rounding.
+        floor = lambda k: np.maximum(np.floor(_STEP**k).astype(np.int64) - 1, 1)
+        asks = (other < bands - 1) & (pos[ask] <= n[ask] - need(n[ask], floor(other)) + n[ask] // 20)
+        i, other = ask[asks], other[asks]
+        x, p, least, most = n[i], pos[i], floor(other), np.ceil(_STEP ** (other + 1)).astype(np.int64) + 1
+        low = np.maximum(p - np.maximum(x - need(x, least), 0), 0)
+        high = np.minimum(np.maximum(most - need(x, most), 0) + np.minimum(p, x // 20) + 1, span - 1)
+        base = (run[i] * bands + other) * span
+        begin = np.searchsorted(place, base + low, "left")
+        end = np.searchsorted(place, base + high, "right")
+        if not up:
+            begin = i + 1
+        count = np.maximum(end - begin, 0)
+        seen += int(count.sum())
+        a = np.repeat(i, count)
+        b = np.repeat(begin - (np.cumsum(count) - count), count) + np.arange(len(a))
+        x, y, p, q = n[a], n[b], pos[a], pos[b]
+        after, small = np.minimum(x - p, y - q), np.minimum(x, y)
+        fits = (den * small >= num * np.maximum(x, y)) & (np.minimum(p, q) + after >= need(x, y)) & (after > need(x, y) - _common(small))
+        left.append(a[fits])
+        right.append(b[fits])
+    return np.concatenate(left), np.concatenate(right), seen
+
+
 def _walk(tokens: np.ndarray, owners: np.ndarray, num: int, den: int, short: int) -> list[list[np.ndarray]]:
     """Pairs with their common members, and entries (list, set) of longer lists (these with common = -1), of one bucket."""
     cid, n = np.repeat(owners["cid"], owners["k"]), np.repeat(owners["n"], owners["k"]).astype(np.int64)
@@ -174,8 +229,10 @@ def _walk(tokens: np.ndarray, owners: np.ndarray, num: int, den: int, short: int
     same = h[order][1:] == h[order][:-1]
     keep = np.concatenate((same, [False])) | np.concatenate(([False], same)) if len(h) else np.zeros(0, bool)
     order = order[keep]
-    order = order[np.lexsort((cid[order], n[order], h[order]))]
+    band = _band(n)
+    order = order[np.lexsort((cid[order], pos[order], band[order], h[order]))]
     h, cid, n, pos = h[order], cid[order], n[order], pos[order]
+    # One set holds a member once, at one position, so repeats of an entry are neighbours.
     new = np.concatenate(([True], (h[1:] != h[:-1]) | (cid[1:] != cid[:-1]))) if len(h) else np.zeros(0, bool)
     h, cid, n, pos = h[new], cid[new], n[new], pos[new]
     if len(h) < 2:
@@ -183,19 +240,7 @@ def _walk(tokens: np.ndarray, owners: np.ndarray, num: int, den: int, short: int
     turn = np.flatnonzero(np.concatenate(([True], h[1:] != h[:-1])))
     length = np.diff(np.concatenate((turn, [len(h)])))
     run, size = np.repeat(np.arange(len(turn)), length), np.repeat(length, length)
-    left, right, live, step = [], [], np.flatnonzero((size > 1) & (size <= short)), 1
-    while len(live):
-        live = live[live + step < len(h)]
-        other = live + step
-        # The list is in order of size: once a neighbour is in another list or too large, so is all behind it.
-        near = (run[live] == run[other]) & (den * n[live] >= num * n[other])
-        live, other = live[near], other[near]
-        need = -(-num * (n[live] + n[other]) // (num + den))
-        fits = (np.minimum(n[live] - pos[live], n[other] - pos[other]) >= need) | (_common(n[live]) > 1)
-        left.append(live[fits])
-        right.append(other[fits])
-        step += 1
-    a, b = (np.concatenate([*x, np.zeros(0, np.int64)]).astype(np.int64) for x in (left, right))
+    a, b, _ = windows(run, n, pos, np.flatnonzero((size > 1) & (size <= short)), num, den)
     named = np.add.reduceat(mix(cid.astype(np.uint64)), turn).astype(np.int64)  # by its members: equal lists are one
     long = np.flatnonzero(size > short)
     listed = [named[run[long]], cid[long], n[long], n[long], np.full(len(long), -1, np.int64)]
@@ -315,14 +360,18 @@ def _lists(num: int, den: int):
 
 
 def _members(size: int):
-    """Pass 3: the sets of the chosen documents."""
+    """Pass 3: the sets of the chosen rows, each class once in a task. A row of another set, whose hash is the same, is left out."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        done: set[int] = set()
         for batch in slices(batches):
+            cid = batch.column(batch.schema.get_field_index("cid")).to_pylist()
             rows, sets = [], []
             for row, own in _sets(batch, size):
-                rows.append(row)
-                sets.append(own.tobytes())
+                if cid[row] not in done and _identity(own) == cid[row]:
+                    done.add(cid[row])
+                    rows.append(row)
+                    sets.append(own.tobytes())
             if rows:
                 take = pa.array(rows)
                 names = ["cid", "cluster", "blocks", "weight"]
@@ -334,7 +383,8 @@ def _members(size: int):
 def link_counts(sets: list[np.ndarray], weights: np.ndarray, num: int, den: int, split: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """Weighted number of links and smallest linked index of each set; with ``split``, only links across that index.
 
-    The overlaps of a set with all others follow from those of the first set, by the members in which they differ.
+    A set that is looked up whole is a pivot: its overlaps with all others also tell how far each is from it. The overlaps
+    of a set near a pivot follow from the pivot's by the members in which the two differ.
     """
     n = np.array([len(s) for s in sets], np.int64)
     tokens, flat = np.unique(np.concatenate(sets), return_inverse=True)
@@ -349,17 +399,20 @@ def link_counts(sets: list[np.ndarray], weights: np.ndarray, num: int, den: int,
         at = np.repeat(heads[which] - (np.cumsum(lengths) - lengths), lengths) + np.arange(lengths.sum())
         return np.bincount(holder[at], minlength=len(sets))
 
-    first, in_first = held(ids[0]), np.zeros(len(tokens), bool)
-    in_first[ids[0]] = True
+    pivots: list[tuple[np.ndarray, np.ndarray]] = []  # members, overlaps
+    apart, near = np.full(len(sets), np.iinfo(np.int64).max), np.full(len(sets), -1)
     links, left, right = np.zeros(len(sets), np.int64), [], []
     for i, own in enumerate(ids):
-        extra = own[~in_first[own]]
-        if n[0] - (n[i] - len(extra)) + len(extra) < n[i]:
-            in_own = np.zeros(len(tokens), bool)
-            in_own[own] = True
-            overlap = first + held(extra) - held(ids[0][~in_own[ids[0]]])
+        if near[i] >= 0 and 2 * apart[i] < n[i]:
+            known, answers = pivots[near[i]]
+            overlap = answers + held(np.setdiff1d(own, known, assume_unique=True)) - held(np.setdiff1d(known, own, assume_unique=True))
         else:
             overlap = held(own)
+            if len(pivots) < _PIVOTS:
+                far = n + n[i] - 2 * overlap
+                nearer = far < apart
+                apart[nearer], near[nearer] = far[nearer], len(pivots)
+                pivots.append((own, overlap))
         linked = (num + den) * overlap >= num * (n + n[i])
         linked[i] = False
         if split:
@@ -393,12 +446,16 @@ def jaccard_join(docs: DataFrame, *, size: int = 5, percent: int = 75, short: in
     being ``[^\\x20\\x09-\\x0D]+`` with A-Z lower-cased; a text of fewer words is one shingle; null or wordless texts are
     empty and linked with nothing. Two documents link when 100 x intersection >= percent x union (so equal sets do).
     Returns ``doc_id, n_shingles, component_id`` (smallest doc_id reachable by links, its own included; null ids are
-    ignored where others exist) and ``n_links``. One row per input row; repeated rows are documents of their own.
+    ignored where others exist) and ``n_links``. One row per input row; repeated rows are documents of their own, and so are
+    rows that repeat an id with another text.
     ``short`` and ``block`` only steer the work. An empty table gives no rows.
     """
     spark, (num, den) = docs.sparkSession, (percent, 100)
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    described = cut(docs.mapInArrow(_describe(size), "kind int, doc_id long, n long, cid long, bitmap binary"))
+    ship(spark)
+    doc_id, text = F.col("doc_id").cast("long"), F.col("text").cast("string")
+    # Rows are found again by id and text: an id may be null, or repeated with another text.
+    docs = docs.select(doc_id.alias("doc_id"), F.xxhash64(doc_id, text).alias("place"), text.alias("text"))
+    described = cut(docs.mapInArrow(_describe(size), "kind int, doc_id long, place long, n long, cid long, bitmap binary"))
     parts = described.where("kind = 1").select("cid", "bitmap").repartition(_PARTS, "cid").mapInArrow(_add_parts, "cid long, bitmap binary")
     counts = np.zeros((_PARTS, (1 << _CELL_BITS) // _PARTS), np.int64)
     for row in parts.collect():  # a fixed number of cells
@@ -408,7 +465,7 @@ def jaccard_join(docs: DataFrame, *, size: int = 5, percent: int = 75, short: in
     buckets = max(shuffle_partitions(spark), tokens // 500_000 + 1)
 
     rows = described.where("kind = 0")
-    own = rows.where("n > 0").groupBy("cid").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("weight"), F.first("bitmap").alias("bitmap"))
+    own = rows.where("n > 0").groupBy("cid").agg(F.min("doc_id").alias("rep"), F.min("place").alias("place"), F.count(F.lit(1)).alias("weight"), F.first("bitmap").alias("bitmap"))
     blobs = docs.mapInArrow(_prefixes(size, classes, buckets, num, den), _BLOB)
     met = blobs.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(_meet(num, den, short), _PAIR)
     # A pair that meets in a longer list is compared there; any other has all its common members counted.
@@ -424,8 +481,8 @@ def jaccard_join(docs: DataFrame, *, size: int = 5, percent: int = 75, short: in
 
     sizes = clusters.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / F.lit(block)).cast("int").alias("blocks"))
     placed = clusters.join(sizes, "root").select(F.col("node").alias("cid"), F.col("root").alias("cluster"), "blocks")
-    chosen = cut(placed.join(own.select("cid", "rep", "weight"), "cid"))
-    sets = docs.join(chosen.withColumnRenamed("rep", "doc_id"), "doc_id").select("cid", "cluster", "blocks", "weight", "text").mapInArrow(_members(size), "cid long, cluster long, blocks int, weight long, members binary")
+    chosen = cut(placed.join(own.select("cid", "place", "weight"), "cid"))
+    sets = docs.join(chosen, "place").select("cid", "cluster", "blocks", "weight", "text").mapInArrow(_members(size), "cid long, cluster long, blocks int, weight long, members binary")
     decided = cut(_dealt(sets, "cluster", ["weight", "members"]).mapInArrow(_decide(num, den), "cid long, to long, links long"))
     linked = decided.groupBy("cid").agg(F.sum("links").alias("links"))
     roots = components(decided.select(F.col("cid").alias("a"), F.col("to").alias("b")), reduced=True).select(F.col("node").alias("cid"), "root")
