@@ -5,15 +5,16 @@ There a piece is rows (position, token): each step joins neighbours with the mer
 least rank, the leftmost of equal ones, until no piece has a pair left. Decoding joins token ids with the vocabulary and
 aggregates the bytes in order.
 
-A recursion takes one step per contraction over all rows of a piece, so pieces of more than ``LONG`` bytes (runs of letters
-or marks without a break) are contracted with a heap instead, which is as exact and takes n log n.
+A step of the first recursion contracts one pair of each piece. Pieces of more than ``SHORT`` bytes (runs of letters or marks
+without a break) would need very many such steps, so theirs contract all places of the pair of least rank at once: from
+the left, without overlaps, and only the leftmost where a new token could make a pair of a still lower rank with a neighbour,
+which would come before the next place. So both make the same contractions in the same order.
 """
 
 from __future__ import annotations
 
 import base64
 import gc
-import heapq
 import re
 import threading
 from collections.abc import Iterator
@@ -27,10 +28,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from recurra.llm.common import give_back, slices
+from recurra.shipping import ship
 
-LONG = 256
+SHORT = 64
 _KEPT = 250_000
 _BATCH = 4 << 20
+#: Bytes of long pieces contracted together, tokens that the steps of one recursion may keep, and ids decoded together.
+_LONG_BATCH = 1 << 17
+_STEP_TOKENS = 1 << 22
+_DECODED = 1 << 21
 
 _ENCODE = """
 WITH RECURSIVE steps(word, tokens, live) AS (
@@ -49,6 +55,39 @@ WITH RECURSIVE steps(word, tokens, live) AS (
 )
 SELECT tokens FROM steps WHERE NOT live ORDER BY word
 """
+#: The same with all places of a step at once. ``early``: merges of a lower rank than one of their parts. After ``most`` steps the
+#: rows that are still live come back as they are, so that what the recursion keeps stays small.
+_ENCODE_LONG = """
+WITH RECURSIVE steps(word, tokens, live, step) AS (
+  SELECT word, tokens, true, 0 FROM pieces
+  UNION ALL
+  SELECT * FROM (
+    WITH now AS (SELECT * FROM steps WHERE live AND step < {most}),
+    rows AS (SELECT word, unnest(tokens) AS token, unnest(tokens[2:]) AS next, generate_subscripts(tokens, 1) AS pos FROM now),
+    met AS (SELECT word, pos, made FROM rows JOIN merges ON one = token AND two = next),
+    best AS (SELECT word, min(made) AS made FROM met GROUP BY word),
+    runs AS (SELECT word, pos, made, pos - row_number() OVER (PARTITION BY word ORDER BY pos) AS run FROM met JOIN best USING (word, made)),
+    places AS (SELECT word, pos, made FROM (SELECT *, row_number() OVER (PARTITION BY word, run ORDER BY pos) AS k FROM runs) WHERE k % 2 = 1),
+    near AS (SELECT p.*, n.tokens[p.pos - 1] AS before, n.tokens[p.pos + 2] AS after FROM places p JOIN now n USING (word)),
+    hasty AS (
+      SELECT word FROM near JOIN early e ON e.two = near.made AND e.one IN (before, near.made) AND e.made < near.made
+      UNION SELECT word FROM near JOIN early e ON e.one = near.made AND e.two = after AND e.made < near.made
+    ),
+    firsts AS (SELECT word, min(pos) AS pos FROM places WHERE word IN (SELECT word FROM hasty) GROUP BY word),
+    taken AS (
+      SELECT word, pos, made FROM places WHERE word NOT IN (SELECT word FROM hasty)
+      UNION ALL SELECT word, pos, made FROM places JOIN firsts USING (word, pos)
+    ),
+    made AS (
+      SELECT r.word, list(coalesce(t.made, r.token) ORDER BY r.pos) AS tokens
+      FROM rows r LEFT JOIN taken t ON t.word = r.word AND t.pos = r.pos LEFT JOIN taken b ON b.word = r.word AND b.pos = r.pos - 1
+      WHERE b.pos IS NULL GROUP BY r.word
+    )
+    SELECT word, coalesce(made.tokens, n.tokens), best.made IS NOT NULL, n.step + 1 FROM now n LEFT JOIN best USING (word) LEFT JOIN made USING (word)
+  )
+)
+SELECT word, tokens, live FROM steps WHERE NOT live OR step = {most} ORDER BY word
+"""
 _DECODE = "SELECT doc, string_agg(hex, '' ORDER BY pos) AS hex FROM ids JOIN vocabulary USING (token) GROUP BY doc"
 
 
@@ -60,15 +99,17 @@ def load_ranks(path: str) -> dict[bytes, int]:
 class Codec:
     """Encoder and decoder of one worker: a DuckDB connection with the tables, and the pieces met lately."""
 
-    def __init__(self, ranks: dict[bytes, int], pattern: str, long: int = LONG, kept: int = _KEPT):
-        self.ranks, self.pattern, self.long, self.kept = ranks, regex.compile(pattern), long, kept
+    def __init__(self, ranks: dict[bytes, int], pattern: str, short: int = SHORT, kept: int = _KEPT):
+        self.ranks, self.pattern, self.short, self.kept = ranks, regex.compile(pattern), short, kept
+        self.by_space = pattern == default_vocabulary()[1]
         self.new: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
         self.bytes = np.array([ranks[bytes([b])] for b in range(256)], np.int32)
-        self.db = duckdb.connect(config={"threads": 1, "memory_limit": "256MB", "preserve_insertion_order": False})
+        self.db = duckdb.connect(config={"threads": 1, "memory_limit": "512MB", "temp_directory": "", "preserve_insertion_order": False})
         cuts = [(ranks.get(t[:k]), ranks.get(t[k:]), made) for t, made in ranks.items() for k in range(1, len(t))]
         one, two, made = zip(*(c for c in cuts if c[0] is not None and c[1] is not None), strict=True)
         self._table("merges", {"one": pa.array(one, pa.int32()), "two": pa.array(two, pa.int32()), "made": pa.array(made, pa.int32())})
+        self.db.execute("CREATE TABLE early AS SELECT * FROM merges WHERE made < one OR made < two")
         self._table("vocabulary", {"token": pa.array(list(ranks.values()), pa.int32()), "hex": [t.hex() for t in ranks]})
 
     def _table(self, name: str, columns: dict) -> None:
@@ -76,38 +117,37 @@ class Codec:
         self.db.execute(f"CREATE TABLE {name} AS SELECT * FROM source")
         self.db.unregister("source")
 
-    def _contract(self, piece: bytes) -> list[int]:
-        """The same contraction with a heap and linked neighbours, for one long piece."""
-        text = [piece[i : i + 1] for i in range(len(piece))]
-        after, before = list(range(1, len(text) + 1)), list(range(-1, len(text) - 1))
-        heap = [(r, i) for i in range(len(text) - 1) if (r := self.ranks.get(text[i] + text[i + 1])) is not None]
-        heapq.heapify(heap)
-        while heap:
-            rank, i = heapq.heappop(heap)
-            j = after[i]
-            if not text[i] or j >= len(text) or self.ranks.get(text[i] + text[j]) != rank:
-                continue
-            text[i], text[j] = text[i] + text[j], b""
-            after[i] = after[j]
-            if after[i] < len(text):
-                before[after[i]] = i
-            for k in (before[i], i):
-                if k >= 0 and after[k] < len(text) and (r := self.ranks.get(text[k] + text[after[k]])) is not None:
-                    heapq.heappush(heap, (r, k))
-        return [self.ranks[t] for t in text if t]
+    def _contract(self, pieces: list[list[int]], most: int) -> list[list[int]]:
+        """Tokens of long pieces, from those of their bytes."""
+        out, todo = list(pieces), np.arange(len(pieces))
+        while len(todo):
+            self.db.register("pieces", pa.table({"word": todo.astype(np.int32), "tokens": pa.array([out[k] for k in todo], pa.list_(pa.int32()))}))
+            found = self.db.sql(_ENCODE_LONG.format(most=most)).to_arrow_table()
+            self.db.unregister("pieces")
+            for k, tokens in zip(found.column("word").to_pylist(), found.column("tokens").to_pylist(), strict=True):
+                out[k] = tokens
+            todo = found.column("word").to_numpy()[found.column("live").to_numpy()]
+        return out
 
     def _learn(self, pieces: set[str]) -> dict[str, bytes]:
         """Token ids, as packed little-endian 32-bit integers, of pieces not met lately."""
         out: dict[str, bytes] = {}
         ask: list[tuple[str, bytes]] = []
+        long: list[tuple[str, bytes]] = []
         for p in pieces:
             raw = p.encode()
             if (whole := self.ranks.get(raw)) is not None:
                 out[p] = whole.to_bytes(4, "little")
-            elif len(raw) > self.long:
-                out[p] = np.array(self._contract(raw), "<u4").tobytes()
             else:
-                ask.append((p, raw))
+                (long if len(raw) > self.short else ask).append((p, raw))
+        while long:
+            part = [long.pop()]
+            size = len(part[0][1])
+            while long and size + len(long[-1][1]) <= _LONG_BATCH:
+                part.append(long.pop())
+                size += len(part[-1][1])
+            for (p, _), tokens in zip(part, self._contract([self.bytes[np.frombuffer(raw, np.uint8)] for _, raw in part], max(4, min(64, _STEP_TOKENS // size))), strict=True):
+                out[p] = np.array(tokens, "<u4").tobytes()
         ask.sort(key=lambda x: len(x[1]))
         for at in range(0, len(ask), 40_000):
             part = ask[at : at + 40_000]
@@ -122,7 +162,7 @@ class Codec:
         return out
 
     def _runs(self, text: str) -> list[str]:
-        """Cut before each space that a non-space follows. The pattern never joins across these places."""
+        """Cut before each space that a non-space follows. The default pattern never joins across these places."""
         if "\0" not in text and re.search(r" (?!\S)", text) is None:
             return text.replace(" ", "\0 ").split("\0")
         return re.split(r"(?=(?<!^) \S)", text)
@@ -131,14 +171,15 @@ class Codec:
         """Packed ids of each text."""
         if len(self.new) > self.kept:
             self.old, self.new = self.new, {}
-        cut = [self._runs(t) for t in texts]
+        # Runs are remembered whole; only for the default pattern is it known where texts can be cut into them.
+        cut = [self._runs(t) if self.by_space else [m[0] for m in self.pattern.finditer(t)] for t in texts]
         new, old = self.new, self.old
         wanted = set().union(*cut).difference(new)
         for r in wanted.intersection(old):
             new[r] = old[r]
         wanted.difference_update(new)
         found = self.pattern.findall
-        missing = {r: found(r) for r in wanted}
+        missing = {r: found(r) if self.by_space else [r] for r in wanted}
         # Pieces that are runs themselves are learnt under the same name; the others are needed for this batch only or kept, too.
         unknown = set().union(*missing.values()).difference(new)
         for p in unknown.intersection(old):
@@ -223,6 +264,7 @@ def _coded(docs: DataFrame, path: str | None, pattern: str | None, kept: int, ba
                 yield pa.RecordBatch.from_arrays(columns, names)
 
     kinds = {"doc_id": "long", "n_tokens": "long", "ids": "binary", "decoded": "binary"}
+    ship(docs.sparkSession)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return rows.mapInArrow(run, ", ".join(f"{n} {kinds[n]}" for n in names))
 
@@ -238,20 +280,24 @@ def decode(encoded: DataFrame, path: str | None = None, pattern: str | None = No
                 back = _decoded(codec, [x or b"" for x in batch.column(2).to_pylist()])
                 yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(back, pa.binary())], ["doc_id", "n_tokens", "ids", "decoded"])
 
+    ship(encoded.sparkSession)
     return encoded.select("doc_id", "n_tokens", "ids").mapInArrow(run, "doc_id long, n_tokens long, ids binary, decoded binary")
 
 
 def _decoded(codec: Codec, ids: list[bytes]) -> list[bytes]:
-    """Decode some rows at a time: few aggregations, bounded memory."""
-    out, at = [], 0
-    while at < len(ids):
+    """Decode some rows at a time, longer ones in parts: few aggregations, bounded memory."""
+    parts = [(row, x[k : k + _DECODED]) for row, x in enumerate(ids) for k in range(0, max(1, len(x)), _DECODED)]
+    out: list[list[bytes]] = [[] for _ in ids]
+    at = 0
+    while at < len(parts):
         end, size = at, 0
-        while end < len(ids) and (end == at or size + len(ids[end]) <= 1 << 23):
-            size += len(ids[end])
+        while end < len(parts) and (end == at or size + len(parts[end][1]) <= _DECODED):
+            size += len(parts[end][1])
             end += 1
-        out += codec.decode(ids[at:end])
+        for (row, _), text in zip(parts[at:end], codec.decode([x for _, x in parts[at:end]]), strict=True):
+            out[row].append(text)
         at = end
-    return out
+    return [b"".join(x) for x in out]
 
 
 def digests(decoded: DataFrame) -> DataFrame:

@@ -15,7 +15,7 @@ from recurra.llm import byte_bpe
 PATH, PATTERN = byte_bpe.default_vocabulary()
 RANKS = byte_bpe.load_ranks(PATH)
 REFERENCE = tiktoken.Encoding("own", pat_str=PATTERN, mergeable_ranks=RANKS, special_tokens={})
-CODEC = byte_bpe.Codec(RANKS, PATTERN, long=40, kept=500)
+CODEC = byte_bpe.Codec(RANKS, PATTERN, short=6, kept=500)
 
 
 def same(texts):
@@ -35,6 +35,23 @@ def test_words_and_long_pieces():
     words = ["the", "tion", "ndble", "éaux", "Ungeheit", "don't", "<|endoftext|>", "12345", "...", "\n\n", "   ", ""]
     same([" ".join(r.choice(words) + r.choice(words) for _ in range(300)) for _ in range(20)])
     same(["z" * 3000, "=" * 5000, "ab" * 700 + "é" * 500, " " * 4000 + "x", "\n" * 999, ""])
+    same(["".join(r.choice("etaoinsh") for _ in range(r.randint(30, 400))) for _ in range(60)])
+
+
+def test_both_recursions_alike():
+    """Contracting all places of a step at once gives what one contraction a step gives."""
+    r = random.Random(6)
+    pieces = {"".join(r.choice(kind) for _ in range(r.randint(2, 60))) for kind in ("ab", "estin", "=-", "éè漢", "0123456789") for _ in range(200)}
+    one, all_ = (byte_bpe.Codec(RANKS, PATTERN, short=n)._learn(pieces) for n in (1000, 1))
+    assert one == all_
+
+
+def test_another_pattern():
+    """Texts are cut at spaces only for the pattern that never joins across them."""
+    pattern = r"[^\s]+ [^\s]+|\S+|\s+"
+    codec, library = byte_bpe.Codec(RANKS, pattern), tiktoken.Encoding("other", pat_str=pattern, mergeable_ranks=RANKS, special_tokens={})
+    texts = ["one two three four", " a  b c", "", "x " * 50]
+    assert [np.frombuffer(x, "<u4").tolist() for x in codec.encode(texts)] == [library.encode_ordinary(t) for t in texts]
 
 
 def test_frame(spark):
