@@ -128,13 +128,55 @@ def test_top_k(spark):
     assert cover_tree.top_k(df.where("vec_id = 50")).collect() == []
 
 
+def clustered(r, n, dim=16, groups=40, spread=20):
+    centres = r.integers(-2000, 2000, (groups, dim))
+    return (centres[r.integers(0, groups, n)] + r.integers(-spread, spread, (n, dim))).astype(np.float64)
+
+
+def test_cover_tree_invariants():
+    """Nesting, covering, separation; every point in one leaf."""
+    points = clustered(np.random.default_rng(7), 2500)
+    tree = cover_tree.CoverTree(points)
+    assert sorted(tree.order.tolist()) == list(range(2500)) and max(map(len, tree.children)) > 1
+    apart = lambda x, y: np.sqrt(((x - y) ** 2).sum(axis=-1))
+    inner = 0
+    for node, below in enumerate(tree.children):
+        low, high = tree.range[node]
+        own = points[tree.order[low:high]]
+        assert apart(own, tree.centres[node]).max() <= tree.radii[node] + 1e-9
+        if not below:
+            continue
+        inner += 1
+        assert tree.heads[below[0]] == tree.heads[node]
+        assert [tree.range[c] for c in below][0][0] == low and sum(b - a for a, b in (tree.range[c] for c in below)) == high - low
+        reach = tree.radii[node] / tree.base
+        assert all(tree.radii[c] <= reach + 1e-9 for c in below)
+        centres = tree.centres[below]
+        gaps = apart(centres[:, None], centres[None])[~np.eye(len(below), dtype=bool)]
+        assert gaps.min() > reach
+    assert inner > 10
+
+
 def test_dual_search_prunes_exactly():
     r = np.random.default_rng(3)
-    centres = r.integers(-2000, 2000, (20, 16))
-    points = (centres[r.integers(0, 20, 3000)] + r.integers(-20, 20, (3000, 16))).astype(np.float64)
+    points = clustered(r, 3000)
     queries = points[::100] + 1
-    found, scores = cover_tree.dual_search(np.arange(30) + 10_000, queries, np.arange(3000), points, 5)
+    found, scores, scored = cover_tree.dual_search(np.arange(30) + 10_000, queries, np.arange(3000), points, 5)
     exact = queries @ points.T
     for i in range(30):
         order = np.lexsort((np.arange(3000), -exact[i]))[:5]
         assert found[i].tolist() == order.tolist() and scores[i].tolist() == exact[i][order].tolist()
+    assert scored < 0.25 * exact.size
+    floors = np.sort(exact, axis=1)[:, -5].astype(np.int64)
+    again, _, fewer = cover_tree.dual_search(np.arange(30) + 10_000, queries, np.arange(3000), points, 5, floors)
+    assert again.tolist() == found.tolist() and fewer <= scored
+
+
+def test_cells_prune_exactly(spark):
+    """Clustered rows in many cells and blocks; repeated ids, equal vectors, a query id of several rows."""
+    r = np.random.default_rng(8)
+    rows = [(int(i), v.tolist()) for i, v in enumerate(clustered(r, 6000, dim=6, groups=30) / 256)]
+    rows += [(50, rows[50][1])] * 7 + [(51 + k, rows[50][1]) for k in range(12)] + [(7003, rows[50][1])] * 9
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(4)
+    want = plain_top(rows)
+    assert sorted(map(tuple, cover_tree.top_k(df, block=300, group=16).collect())) == want
