@@ -1,9 +1,14 @@
 """Line dedup by a log-template tree.
 
 Every line walks down a tree of fixed depth: number of tokens, then its leading tokens (those with digits count as one
-variable). At the leaf its template is the rest of its tokens, variables generalised; and since fields need not hold digits, also
-three templates each of which takes one third of the rest for a variable field. Leaves met in too few documents are
-cut off before anything else is looked at. A template goes when it recurs in enough documents that are not
+variable). Since a leading token can be a field, too, it also walks the paths that take one of them for anything. Leaves met
+in too few documents are cut off before anything else is looked at. In a leaf each place counts its tokens by documents. A token
+that too few documents have there is a variable field, and so the line becomes a template; from there it generalises
+step by step, its rarest remaining token first, as long as most tokens stay. Fields of few values end in one template that way,
+and since all lines of a leaf drop tokens in the same order, they meet in it. Counting merges in any order, and no leaf
+is ever held by one task.
+
+A template goes when it recurs in enough documents that are not
 copies of each other: each occurrence carries six min-hashes of the rest of its document, and the most frequent value of each,
 on average over the six, may be shared by no more than 65 % of the documents. Near copies agree in most of them; documents that
 share some lines agree in few, even where one of those lines holds a common minimum. Where copies have a larger share, they
@@ -22,10 +27,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from recurra.llm.common import cut, mix, put, shingles, slices, span_hashes, text_buffer, word_spans
+from recurra.shipping import ship
 
 _VARIABLE = np.uint64(0x2545F4914F6CDD1D)
 _SEEDS = mix(np.arange(1, 7, dtype=np.uint64))
-_LINES = "doc long, line int, leaf long, first boolean, keys array<long>, sigs array<long>"
+_LINES = "doc long, line int, key long, first boolean, leaves array<long>, opened int, tokens binary, sigs array<long>"
 
 
 def _lines(lead: int, least: int):
@@ -33,24 +39,36 @@ def _lines(lead: int, least: int):
         for batch in slices(batches):
             found = parse(*text_buffer(batch.column(1)), lead=lead, least=least)
             if len(found[0]):
-                doc, line, leaf, first, keys, sigs = found
+                doc, line, key, first, leaves, opened, tokens, ends, sigs = found
                 docs = batch.column(0).to_numpy()[doc]
                 pack = lambda x: pa.ListArray.from_arrays(pa.array(np.arange(0, x.size + 1, x.shape[1]), pa.int32()), pa.array(x.ravel().astype(np.int64)))
-                yield pa.RecordBatch.from_arrays([pa.array(docs), pa.array(line.astype(np.int32)), pa.array(leaf.astype(np.int64)), pa.array(first), pack(keys), pack(sigs)], ["doc", "line", "leaf", "first", "keys", "sigs"])
+                bits = pa.Array.from_buffers(pa.binary(), len(doc), [None, pa.py_buffer((2 * ends).astype(np.int32)), pa.py_buffer(tokens)])
+                yield pa.RecordBatch.from_arrays([pa.array(docs), pa.array(line.astype(np.int32)), pa.array(key.astype(np.int64)), pa.array(first), pack(leaves), pa.array(opened.astype(np.int32)), bits, pack(sigs)], ["doc", "line", "key", "first", "leaves", "opened", "tokens", "sigs"])
 
     return run
 
 
+def _opens(doc: np.ndarray, of: np.ndarray) -> np.ndarray:
+    """Whether a value is met for the first time in its text."""
+    order = np.lexsort((np.arange(len(doc)), of, doc))
+    new = np.ones(len(doc), bool)
+    new[order[1:]] = (of[order[1:]] != of[order[:-1]]) | (doc[order[1:]] != doc[order[:-1]])
+    return new
+
+
 def parse(data: np.ndarray, bounds: np.ndarray, *, lead: int = 3, least: int = 4) -> tuple[np.ndarray, ...]:
-    """Of every line of ``least`` words or more: text, line number, leaf, whether the leaf is new in its text, four template keys
-    (the last three are 0 for lines too short to generalise), and min-hashes of the text's other lines (of the line itself, if there are none)."""
+    """Of every line of ``least`` words or more: text, line number, key of the line (variables masked) and whether it is new in its
+    text, the leaf of its leading tokens and those with one of them open, bits of the leaves that are new in its text, then tokens as
+    16-bit codes (0: variable) with their ends, and min-hashes of the text's other lines (of the line itself, if there are none)."""
     starts, ends, counts = word_spans(data, bounds)
     none = np.zeros(0, np.int64)
     if not len(starts):
-        return none, none, none.astype(np.uint64), none.astype(bool), np.zeros((0, 4), np.uint64), np.zeros((0, len(_SEEDS)), np.uint64)
+        return none, none, none, none.astype(bool), np.zeros((0, lead + 1), np.uint64), none, np.zeros(0, np.uint16), np.zeros(1, np.int64), np.zeros((0, len(_SEEDS)), np.uint64)
     exact = span_hashes(data, starts, ends)
     digits = np.concatenate(([0], np.cumsum((data >= 48) & (data <= 57))))
-    masked = np.where(digits[ends] > digits[starts], _VARIABLE, exact)
+    variable = digits[ends] > digits[starts]
+    masked = np.where(variable, _VARIABLE, exact)
+    codes = np.where(variable, np.uint64(0), (exact >> np.uint64(48)) | np.uint64(1)).astype(np.uint16)
     breaks = np.concatenate(([0], np.cumsum(data == 10)))
     doc = np.repeat(np.arange(len(counts)), counts)
     number = breaks[starts] - breaks[bounds[doc]]
@@ -58,17 +76,14 @@ def parse(data: np.ndarray, bounds: np.ndarray, *, lead: int = 3, least: int = 4
     size = np.diff(np.concatenate((head, [len(starts)])))
     at = np.arange(len(starts)) - np.repeat(head, size)
     part = mix(masked ^ mix(at.astype(np.uint64)))
-    whole = np.add.reduceat(part, head)
+    length = mix(size.astype(np.uint64))
     front = np.add.reduceat(np.where(at < lead, part, np.uint64(0)), head)
-    leaf = mix(front ^ mix(size.astype(np.uint64)))
-    keys = np.zeros((len(head), 4), np.uint64)
-    keys[:, 0] = mix(whole ^ leaf) | np.uint64(1)
-    rest = np.repeat(size, size) - lead
-    third = np.where(at < lead, -1, (at - lead) * 3 // np.maximum(rest, 1))
-    wide = size - lead >= 6
-    for k in range(3):
-        without = whole - np.add.reduceat(np.where(third == k, part, np.uint64(0)), head)
-        keys[wide, k + 1] = mix(without ^ leaf ^ np.uint64(k + 11))[wide] | np.uint64(1)
+    leaves = np.empty((len(head), lead + 1), np.uint64)
+    leaves[:, 0] = mix(front ^ length)
+    for k in range(lead):
+        open_ = front - np.add.reduceat(np.where(at == k, part, np.uint64(0)), head)
+        leaves[:, k + 1] = mix(open_ ^ length ^ np.uint64(k + 11))
+    key = mix(np.add.reduceat(part, head) ^ leaves[:, 0])
     # Min-hash of each line's shingles, then of all other lines of its text.
     padded, long = np.zeros(len(starts), np.uint64), np.zeros(len(counts), np.int64)
     made, long = shingles(exact, counts)
@@ -89,20 +104,75 @@ def parse(data: np.ndarray, bounds: np.ndarray, *, lead: int = 3, least: int = 4
         # A text without other lines has no rest to compare: its own shingles tell copies from records of one template.
         sigs[:, s] = np.where(own & (second[owner] != np.uint64(0xFFFFFFFFFFFFFFFF)), second[owner], best[owner])
     keep = size >= least
-    place = np.lexsort((np.arange(len(head)), leaf, line_doc))
-    new = np.ones(len(head), bool)
-    new[place[1:]] = (leaf[place[1:]] != leaf[place[:-1]]) | (line_doc[place[1:]] != line_doc[place[:-1]])
-    # A leaf that a short line opened is also opened by the next; leaves hold one number of tokens, so this cannot mix.
-    return line_doc[keep], number[head][keep], leaf[keep], new[keep], keys[keep], sigs[keep]
+    kept = np.repeat(keep, size)
+    line_doc, number, key, leaves, sigs = line_doc[keep], number[head][keep], key[keep], leaves[keep], sigs[keep]
+    opened = sum(_opens(line_doc, leaves[:, k]).astype(np.int64) << k for k in range(lead + 1))
+    return line_doc, number, key, _opens(line_doc, key), leaves, opened, codes[kept], np.concatenate(([0], np.cumsum(size[keep]))), sigs
+
+
+def _generalise(documents: int, share: float, most: int):
+    """Templates of each line of a leaf: rare tokens masked, then one more at a time, rarest first, while enough of them stay."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keys, leaves, n = (batch.column(k).to_pylist() for k in (0, 1, 2))
+            tokens, held = batch.column(3), batch.column(4)
+            ends = np.concatenate(([0], np.cumsum(tokens.value_lengths().to_numpy())))
+            tokens, held = tokens.flatten().to_numpy().astype(np.uint64), held.flatten().to_numpy()
+            out: list[tuple[int, int, int, int]] = []
+            for row, (key, leaf) in enumerate(zip(keys, leaves, strict=True)):
+                own, count = tokens[ends[row] : ends[row + 1]], held[ends[row] : ends[row + 1]]
+                fixed = (own > 0) & (count >= documents)
+                stay = max(most, int(np.ceil(share * len(own) - 1e-9)))
+                part = mix((own << np.uint64(16)) ^ mix(np.arange(len(own), dtype=np.uint64)) ^ np.uint64(leaf & 0xFFFFFFFFFFFFFFFF))
+                order = np.flatnonzero(fixed)
+                order = order[np.lexsort((order, count[order]))]
+                total = part[order].sum(dtype=np.uint64)
+                for step in range(max(0, len(order) - stay + 1)):
+                    out.append((key, n[row], step, int(mix(total.reshape(1) ^ np.uint64(len(own))).view(np.int64)[0])))
+                    total = total - part[order[step]]
+            yield pa.RecordBatch.from_arrays([pa.array([o[k] for o in out], pa.int64() if k != 2 else pa.int32()) for k in range(4)], ["key", "n", "step", "template"])
+
+    return run
 
 
-def recurring_lines(docs: DataFrame, *, lead: int = 3, least: int = 4, documents: int = 5, alike: float = 0.65) -> DataFrame:
+def templates(lines: DataFrame, *, documents: int, share: float, constants: int) -> DataFrame:
+    """``key, template``: the templates of each distinct line that ``documents`` documents or more may hold, from the rows of ``parse``."""
+    n_of = F.count(F.lit(1)).alias("n")
+    opened = lines.select("opened", F.posexplode("leaves").alias("k", "leaf")).where(F.expr("shiftright(opened, k) & 1") == 1)
+    leaves = cut(opened.groupBy("leaf").agg(n_of).where(F.col("n") >= documents))
+    # Distinct lines from here on: copies of a line weigh as many as hold it.
+    firsts = lines.where("first").select("key", F.posexplode("leaves").alias("k", "leaf"))
+    placed = firsts.join(leaves.withColumnRenamed("n", "met"), "leaf").groupBy("key", "k", "leaf").agg(n_of, F.max("met").alias("met"))
+    own = F.coalesce(F.max(F.when(F.col("k") == 0, F.col("met"))), F.lit(0)).alias("own")
+    by_key = cut(placed.groupBy("key").agg(F.max("n").alias("n"), own, F.collect_list(F.struct("k", "leaf", "met")).alias("at")))  # lead + 1 leaves a line at most
+    # A path with an open place adds nothing where it leads to no more documents than the path without.
+    paths = by_key.select("key", "n", "own", F.explode("at").alias("x")).select("key", "n", F.col("x.leaf").alias("leaf"), (F.col("x.k") == 0).alias("plain"), F.col("x.met").alias("met"), "own").where("plain OR met > own").select("key", "n", "leaf")
+    coded = lines.where("first").join(by_key.select("key"), "key", "left_semi").groupBy("key").agg(F.first("tokens").alias("tokens"))
+    spread = cut(paths.join(coded.withColumn("codes", _codes(F.col("tokens"))), "key").where(F.size("codes") > constants).select("key", "n", "leaf", F.posexplode("codes").alias("at", "code")))
+    held = cut(spread.groupBy("leaf", "at", "code").agg(F.sum("n").alias("held")))
+    rows = spread.join(held, ["leaf", "at", "code"]).groupBy("key", "leaf", "n").agg(F.array_sort(F.collect_list(F.struct("at", "code", "held"))).alias("x"))
+    rows = rows.select("key", "leaf", "n", F.col("x.code").alias("codes"), F.col("x.held").alias("held"))
+    steps = cut(rows.mapInArrow(_generalise(documents, share, constants), "key long, n long, step int, template long").union(by_key.where("own > 0").select("key", "n", F.lit(-1), "key")))
+    support = cut(steps.groupBy("template").agg(F.sum("n").alias("support")).where(F.col("support") >= documents))
+    # Of the templates of a line those that more lines meet in than in the one before.
+    best = steps.join(support, "template").groupBy("key", "support").agg(F.min(F.struct("step", "template")).alias("x"))
+    return best.select("key", F.col("x.template").alias("template")).distinct()
+
+
+def _codes(tokens):
+    """The 16-bit codes of a packed line."""
+    digits = F.hex(tokens)  # two bytes, little-endian: four digits for each token
+    at = lambda i, k: F.substring(digits, 4 * i + k, F.lit(2))
+    return F.transform(F.sequence(F.lit(0), (F.length(digits) / 4).cast("int") - 1), lambda i: F.conv(F.concat(at(i, 3), at(i, 1)), 16, 10).cast("int"))
+
+
+def recurring_lines(docs: DataFrame, *, lead: int = 3, least: int = 4, documents: int = 5, alike: float = 0.65, share: float = 0.5, constants: int = 5) -> DataFrame:
     """Lines that belong to recurring templates: ``doc`` (hash of id and text), ``line`` (from 0), ``template``."""
+    ship(docs.sparkSession)
     rows = docs.select(_doc().alias("doc"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     lines = put(rows.mapInArrow(_lines(lead, least), _LINES))
-    leaves = cut(lines.where("first").groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= documents).select("leaf"))
-    met = lines.join(leaves, "leaf", "left_semi").select("doc", "line", "sigs", F.explode("keys").alias("template")).where("template <> 0")
-    met = cut(met)
+    met = cut(lines.select("doc", "line", "key", "sigs").join(templates(lines, documents=documents, share=share, constants=constants), "key").select("doc", "line", "sigs", "template"))
     once = met.groupBy("template", "doc").agg(F.min("sigs").alias("sigs"))
 
     size = once.groupBy("template").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= documents)
@@ -143,15 +213,16 @@ def _strip(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in keep), pa.array(out, pa.string()), pa.array(n_lines, pa.int64()), pa.array(n_dropped, pa.int64())], [*(names[k] for k in keep), "text", "n_lines", "n_dropped"])
 
 
-def drop_lines(docs: DataFrame, *, keep: tuple[str, ...] = (), lead: int = 3, least: int = 4, documents: int = 5, alike: float = 0.65) -> DataFrame:
+def drop_lines(docs: DataFrame, *, keep: tuple[str, ...] = (), lead: int = 3, least: int = 4, documents: int = 5, alike: float = 0.65, share: float = 0.5, constants: int = 5) -> DataFrame:
     """``doc_id``, the columns named in ``keep``, ``text`` without its recurring lines, ``n_lines`` and ``n_dropped``.
 
     ``docs``: ``doc_id`` and ``text``. Lines end at ``\\n``; lines of fewer than ``least`` words always stay, and a text whose lines all
     go becomes empty. A template recurs when it is met in ``documents`` documents or more, of which no more than the share ``alike``
-    look like copies of one another, or in ``documents`` groups of such copies or more (see above). Null text stays null. One row per input row; rows that repeat id and
+    look like copies of one another, or in ``documents`` groups of such copies or more (see above). Of a template with fields ``share`` of the tokens and ``constants`` of
+    them at least are fixed; ``lead`` tokens lead to a leaf. Null text stays null. One row per input row; rows that repeat id and
     text count once and fare alike.
     """
-    gone = recurring_lines(docs, lead=lead, least=least, documents=documents, alike=alike).groupBy("doc").agg(F.collect_set("line").alias("drop"))
+    gone = recurring_lines(docs, lead=lead, least=least, documents=documents, alike=alike, share=share, constants=constants).groupBy("doc").agg(F.collect_set("line").alias("drop"))
     rows = docs.select(_doc().alias("doc"), "doc_id", *keep, F.col("text").cast("string").alias("text"))
     joined = rows.join(cut(gone), "doc", "left").drop("doc")
     others = [f"`{f.name}` {f.dataType.simpleString()}" for f in joined.schema if f.name not in ("text", "drop")]

@@ -71,6 +71,76 @@ def test_a_large_copy_group_counts_once(spark, edits):
     assert got == {i: "\n".join(x for x in text.split("\n") if x != licence) for i, text in docs}
 
 
+def plain_templates(texts, documents=5, share=0.5, constants=5, lead=3, least=4):
+    """Lines, by their masked tokens, that some template of enough documents holds: the tree in plain Python."""
+    import collections
+
+    held = collections.defaultdict(set)  # distinct masked line: documents
+    for i, text in enumerate(texts):
+        for row in text.split("\n"):
+            tokens = tuple(None if any("0" <= c <= "9" for c in w) else w for w in row.split())
+            if len(tokens) >= least:
+                held[tokens].add(i)
+    leaves = collections.defaultdict(set)
+    paths = lambda t: [(len(t), k, tuple(None if j == k - 1 else x for j, x in enumerate(t[:lead]))) for k in range(lead + 1)]
+    for t, docs in held.items():
+        for leaf in paths(t):
+            leaves[leaf] |= docs
+    used = {}
+    for t in held:
+        own, *open_ = paths(t)
+        met = len(leaves[own]) if len(leaves[own]) >= documents else 0
+        used[t] = ([own] if met else []) + [x for x in open_ if len(leaves[x]) >= documents and len(leaves[x]) > met]
+    count = collections.Counter()
+    for t, docs in held.items():
+        if len(t) > constants:
+            for leaf in used[t]:
+                for at, w in enumerate(t):
+                    count[leaf, at, w] += len(docs)
+    support, of = collections.Counter(), collections.defaultdict(set)
+    for t, docs in held.items():
+        found = {("line", t)} if paths(t)[0] in used[t] else set()
+        for leaf in used[t] if len(t) > constants else ():
+            order = sorted((at for at, w in enumerate(t) if w is not None and count[leaf, at, w] >= documents), key=lambda at: (count[leaf, at, t[at]], at))
+            while len(order) >= max(constants, share * len(t)):
+                found.add((leaf, tuple((at, t[at]) for at in sorted(order))))
+                order = order[1:]
+        for x in found:
+            support[x] += len(docs)
+            of[t].add(x)
+    return {t for t in held if any(support[x] >= documents for x in of[t])}
+
+
+def test_templates_as_the_plain_tree(spark):
+    r = random.Random(31)
+    fields = [w.strip() for w in line(r, 9).split()]
+    texts = []
+    for i in range(150):
+        rows = [line(r, r.randint(3, 12)) for _ in range(3)]
+        pick = lambda n=9: r.choice(fields[:n])
+        rows += [f"invoice for the item {pick()} sent by carrier {pick()} from depot {pick()}"] * (i % 4 == 0)
+        rows += [f"terms apply for user {pick()} today"] * (i % 5 == 0)
+        rows += [f"{pick()} has left the room at {i} o'clock sharp"] * (i % 6 == 0)
+        rows += [f"the {pick(2)} of {pick(3)} has gone to {pick(2)} again and again"] * (i % 7 == 0)
+        rows += [f"a rare one {pick()} of its own kind"] * (i % 60 == 0)
+        rows += ["the very same line for all"] * (i % 8 == 0)
+        r.shuffle(rows)
+        texts.append("\n".join(rows))
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc long, text string")
+    lines = rows.mapInArrow(lt._lines(3, 4), lt._LINES).cache()
+    found = {x.key for x in lt.templates(lines, documents=5, share=0.5, constants=5).collect()}
+    got = {(x.doc, x.line) for x in lines.collect() if x.key in found}
+    want = plain_templates(texts)
+    masked = lambda row: tuple(None if any("0" <= c <= "9" for c in w) else w for w in row.split())
+    assert got == {(i, k) for i, text in enumerate(texts) for k, row in enumerate(text.split("\n")) if masked(row) in want}
+    dropped = {x.doc_id: x for x in lt.drop_lines(rows.withColumnRenamed("doc", "doc_id")).collect()}
+    starts = ("invoice for", "terms apply", "the very")
+    for i, text in enumerate(texts):
+        left = dropped[i].text.split("\n")
+        assert not [x for x in left if x.startswith(starts) or "has left the room" in x or "has gone to" in x], left
+        assert [x for x in text.split("\n") if x.startswith("a rare one")] == [x for x in left if x.startswith("a rare one")]
+
+
 def test_records_of_one_line(spark):
     r = random.Random(23)
     docs = [(i, f"job {r.randint(1, 999)} for {r.choice(WORDS)} ended {i} with code {r.randint(1, 9)} on host {r.randint(1, 99)}") for i in range(40)]
