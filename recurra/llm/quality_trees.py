@@ -16,6 +16,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from recurra.llm.common import slices, span_hashes, text_buffer, word_spans
+from recurra.shipping import ship
 
 FEATURES = ("bytes", "words", "word_bytes", "long_words", "lines", "line_bytes", "short_lines", "letters", "upper", "digits", "spaces", "beyond_ascii", "stops", "commas", "marks", "bars", "bangs", "entropy", "distinct_words", "top_word", "repeats", "distinct_lines", "marked_words", "caps_words")
 
@@ -157,13 +158,16 @@ def _measured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def train(docs: DataFrame, labels: DataFrame, *, sample: int = 20_000, **how) -> Trees:
     """Fit on at most ``sample`` labelled documents that are not held out (those of least id hash; the only bound).
 
-    Rows of one id and several labels count once, by their mean; null labels and ids are left out.
+    Rows of one id and several labels count once, by their mean; null labels and ids are left out. Of documents that repeat an
+    id the one whose text has the least hash counts, so ``sample`` also bounds the rows that the driver gets. Null text is empty.
     """
+    ship(docs.sparkSession)
     clean = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality")).where("doc_id IS NOT NULL AND quality IS NOT NULL")
     used = clean.where(~held_out(F.col("doc_id"))).groupBy("doc_id").agg((F.avg("quality") >= 0.5).cast("int").alias("quality"))
     used = used.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(used), "doc_id")
-    table = rows.select("doc_id", "quality", "text").mapInArrow(_measured, "doc_id long, quality int, x binary").toArrow()
+    rows = rows.groupBy("doc_id", "quality").agg(F.min(F.struct(F.xxhash64("text"), "text")).alias("x")).select("doc_id", "quality", "x.text")
+    table = rows.mapInArrow(_measured, "doc_id long, quality int, x binary").toArrow()
     ids, y = table.column("doc_id").to_numpy(), table.column("quality").to_numpy().astype(float)
     x = np.frombuffer(b"".join(table.column("x").to_pylist()), np.float64).reshape(len(ids), len(FEATURES))
     order = np.lexsort((*x.T, ids))
@@ -172,6 +176,7 @@ def train(docs: DataFrame, labels: DataFrame, *, sample: int = 20_000, **how) ->
 
 def score(docs: DataFrame, model: Trees, limit: float = 0.3) -> DataFrame:
     """``doc_id, held_out, score, predicted`` of each row; null text is empty. Narrow: no shuffle."""
+    ship(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -184,6 +189,7 @@ def score(docs: DataFrame, model: Trees, limit: float = 0.3) -> DataFrame:
 
 def accepted(docs: DataFrame, model: Trees, limit: float = 0.3) -> DataFrame:
     """The rows of ``docs``, all columns, whose score is at least ``limit``."""
+    ship(docs.sparkSession)
     sent, schema = docs.sparkSession.sparkContext.broadcast(model), docs.schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
