@@ -20,7 +20,7 @@ def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_url_reputation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return url_reputation.filter_urls(table(spark, sf_dir, "pages"), url_reputation.junk_outcome(F.col("html")))
+    return url_reputation.filter_urls(table(spark, sf_dir, "pages"), url_reputation.page_outcome(F.col("url"), F.col("html")))
 
 
 def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:

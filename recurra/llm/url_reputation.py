@@ -2,8 +2,8 @@
 
 Labelled outcomes of pages are counted by host, registered domain and suffix. Each level's bad rate is shrunk to that of the
 level above by a beta-binomial prior whose strength comes from how much the level's own rates spread (moments of all its
-members). A page is blocked when the lower bound of its host's posterior bad rate is above a limit. A rule, where one
-fits, decides instead. All in DataFrame expressions; only one row of sums for each of the three levels is wide.
+members). A page is blocked when the lower bound of its host's posterior bad rate is well above the rate of all labelled pages. A
+rule, where one fits, decides instead. All in DataFrame expressions; only one row of sums for each of the three levels is wide.
 """
 
 from __future__ import annotations
@@ -15,6 +15,8 @@ from recurra.llm.common import cut
 
 #: (verdict, host, path) of the query's rules; fixed values.
 RULES = [("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("allow", "net", "/de/"), ("block", "example.net", "/de/8"), ("block", "org", "/es/")]
+#: Suffixes of two labels under which domains are registered; fixed values.
+SUFFIXES = ("co.uk", "org.uk", "ac.uk", "gov.uk", "com.au", "net.au", "org.au", "co.nz", "co.jp", "ne.jp", "or.jp", "com.br", "com.cn", "com.mx", "com.tr", "co.in", "co.kr", "co.za", "com.ar", "com.tw")
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -56,8 +58,8 @@ def _strength(level: DataFrame, cap: float) -> DataFrame:
     return sums.select(F.least(F.lit(cap), F.greatest(F.lit(1.0), 1 / F.greatest(rho, F.lit(1e-9)) - 1)).alias("strength"))
 
 
-def host_reputation(outcomes: DataFrame, *, cap: float = 1000.0, z: float = 1.645, suffixes: tuple[str, ...] = ()) -> DataFrame:
-    """Posterior bad rate of each host: ``host, n, bad, rate, low, high``.
+def host_reputation(outcomes: DataFrame, *, cap: float = 1000.0, z: float = 1.645, suffixes: tuple[str, ...] = SUFFIXES) -> DataFrame:
+    """Posterior bad rate of each host: ``host, n, bad, rate, low, high``, and ``overall``, that of all labelled pages.
 
     ``outcomes``: ``host`` (string) and ``bad`` (0, 1, or null for unlabelled). Bounds are ``z`` posterior standard
     deviations off. A host without labelled pages has its domain's posterior.
@@ -80,22 +82,22 @@ def host_reputation(outcomes: DataFrame, *, cap: float = 1000.0, z: float = 1.64
 
     top = shrunk(tops.crossJoin(F.broadcast(overall))).select("suffix", F.col("rate").alias("up"))
     domain = shrunk(domains.join(top, "suffix")).select("domain", F.col("rate").alias("up"))
-    host = shrunk(hosts.join(domain, "domain"))
-    return host.select("host", "n", "bad", "rate", (F.col("rate") - z * F.col("sd")).alias("low"), (F.col("rate") + z * F.col("sd")).alias("high"))
+    host = shrunk(hosts.join(domain, "domain")).crossJoin(F.broadcast(overall.withColumnRenamed("up", "overall")))  # one row
+    return host.select("host", "overall", "n", "bad", "rate", (F.col("rate") - z * F.col("sd")).alias("low"), (F.col("rate") + z * F.col("sd")).alias("high"))
 
 
-def filter_urls(pages: DataFrame, outcome: Column, *, rules: list[tuple[str, str, str]] = RULES, limit: float = 0.5, suffixes: tuple[str, ...] = ()) -> DataFrame:
+def filter_urls(pages: DataFrame, outcome: Column, *, rules: list[tuple[str, str, str]] = RULES, times: float = 1.5, suffixes: tuple[str, ...] = SUFFIXES) -> DataFrame:
     """``page_id, host, path, rule, verdict, rate`` of every page.
 
     ``pages``: ``page_id, url`` and what ``outcome`` reads (1 bad, 0 good, null unlabelled). The longest fitting rule decides; else
-    a page is blocked when its host's lower posterior bound is above ``limit``. Null urls have an empty host, which is a host
-    as any other. One row per input row.
+    a page is blocked when its host's lower posterior bound is above ``times`` the rate of all labelled pages. Null urls have an
+    empty host, which is a host as any other. One row per input row, repeated rows as well; an empty table gives none.
     """
     host, path = split_url(F.col("url"))
     judged = pages.select("page_id", host.alias("host"), path.alias("path"), outcome.cast("int").alias("bad"))
-    rated = judged.join(host_reputation(judged.select("host", "bad"), suffixes=suffixes).select("host", "rate", "low"), "host")
+    rated = judged.join(host_reputation(judged.select("host", "bad"), suffixes=suffixes).select("host", "rate", "low", "overall"), "host")
     name, verdict = rule_for(F.col("host"), F.col("path"), rules)
-    own = F.when(F.col("low") > limit, F.lit("block")).otherwise(F.lit("allow"))
+    own = F.when(F.col("low") > times * F.col("overall"), F.lit("block")).otherwise(F.lit("allow"))
     return rated.select("page_id", "host", "path", name.alias("rule"), F.coalesce(verdict, own).alias("verdict"), F.round("rate", 6).alias("bad_rate"))
 
 
@@ -108,10 +110,20 @@ def junk_outcome(html: Column) -> Column:
     return F.when(html.isNull(), F.lit(None)).otherwise((F.size(F.split(html, _MARKS + r"| \| ", -1)) > 10).cast("int"))
 
 
+#: Words of a url, between other characters than A-Z, that name what nobody wants to learn from; fixed values.
+_SPAM = r"(^|[^a-z])(adult|ads|bets|casino|loans|pills|spam|xxx)([^a-z]|$)"
+
+
+def page_outcome(url: Column, html: Column) -> Column:
+    """1 if the url holds a spam word, else as ``junk_outcome``."""
+    return F.when(F.translate(url, _UPPER, _LOWER).rlike(_SPAM), 1).otherwise(junk_outcome(html))
+
+
 SQL = r"""
 WITH cut AS (
   SELECT page_id, CASE WHEN strpos(url, '://') > 0 THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest,
-    CASE WHEN html IS NULL THEN NULL WHEN len(regexp_extract_all(html, '%%%|&&&|\*\*\*|\$\$\$|###|!!| \| ')) >= 10 THEN 1 ELSE 0 END AS bad
+    CASE WHEN regexp_matches(translate(coalesce(url, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '(^|[^a-z])(adult|ads|bets|casino|loans|pills|spam|xxx)([^a-z]|$)') THEN 1
+      WHEN html IS NULL THEN NULL WHEN len(regexp_extract_all(html, '%%%|&&&|\*\*\*|\$\$\$|###|!!| \| ')) >= 10 THEN 1 ELSE 0 END AS bad
   FROM pages
 ), judged AS (
   SELECT page_id, bad, translate(regexp_extract(rest, '^([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
@@ -148,5 +160,5 @@ ruled AS (
   FROM judged JOIN r3 USING (host)
 )
 SELECT page_id, host, path, rule, CASE WHEN rule IN ('com/en/', 'example.net/de/8', 'org/es/') THEN 'block' WHEN rule IS NOT NULL THEN 'allow'
-  WHEN low > 0.5 THEN 'block' ELSE 'allow' END AS verdict, round(rate, 6) AS bad_rate FROM ruled
+  WHEN low > 1.5 * (SELECT any_value(up) FROM t1) THEN 'block' ELSE 'allow' END AS verdict, round(rate, 6) AS bad_rate FROM ruled
 """

@@ -64,6 +64,17 @@ def test_urls(spark):
     assert url_reputation.filter_urls(empty, url_reputation.junk_outcome(F.col("html"))).collect() == []
 
 
+def test_posterior_blocks(spark):
+    """Hosts well above the usual rate are blocked, new and small ones beside them are not; suffixes of two labels count."""
+    rows = [(f"http://h{h}.d{h % 4}.co.uk/p{k}", int(k % 10 == 0)) for h in range(12) for k in range(60)]
+    rows += [(f"http://bad.d1.co.uk/p{k}", int(k % 10 != 0)) for k in range(60)] + [("http://new.d1.co.uk/", 1), ("http://long" + "x" * 50_000 + ".d2.co.uk/" + "y" * 50_000, None)]
+    rows += rows[:5]
+    df = spark.createDataFrame([(i, u, b) for i, (u, b) in enumerate(rows)], "page_id long, url string, bad int")
+    got = url_reputation.filter_urls(df, F.col("bad")).collect()
+    assert len(got) == len(rows) and {x.host for x in got if x.verdict == "block"} == {"bad.d1.co.uk"}
+    assert url_reputation.filter_urls(df, F.col("bad"), times=9.0).where("verdict = 'block'").count() == 0
+
+
 def test_reputation_shrinks(spark):
     r = random.Random(1)
     rows = []
