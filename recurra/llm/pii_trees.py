@@ -1,11 +1,12 @@
 """Personal data: wide candidate generators, boosted trees over format and context, calibrated thresholds.
 
 Base patterns with their checks (address parts, check digit, number of digits) always stand. Beside them generators propose
-overlapping candidates that need not pass a check. Whether a candidate of the corpus overlaps a base span of its family is its
-label; its features are format and context only, never the check. All features have a few levels, so the whole corpus is
-summed into one small table of level combinations, from which trees are grown; they become one CASE expression, so scoring
-stays in the JVM. Thresholds per family are the least scores that are precise enough on held-out documents.
-DataFrame expressions only.
+overlapping candidates that need not pass a check: wide ones, and narrow ones within them, so that a number is also proposed
+where a base match runs on into its neighbours and fails. A candidate of the corpus is a good example if it is a base span of its
+family, a bad one if it meets none, and none at all if it meets one in part; its features are format and context only, never the
+check. All features have a few levels, so the corpus is summed into combinations of levels, from which trees are grown; they
+become one CASE expression, so scoring stays in the JVM. Thresholds per family are the least scores that are precise enough
+on held-out documents. DataFrame expressions only.
 """
 
 from __future__ import annotations
@@ -33,6 +34,13 @@ WIDE = (
     r"[0-9](?:[\x20.-]?[0-9]){8,}+",
     r"[+(][0-9](?:[\x20().-]{0,2}[0-9]){6,}+",
 )
+#: (family, pattern): an address of four parts, digits in one run or in fours, a country with three, three and four digits.
+NARROW = (
+    (1, r"(?<![0-9.])[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?![0-9.])"),
+    (2, r"(?<![0-9])[0-9]{13,19}+(?![0-9])"),
+    (2, r"(?<![0-9])[0-9]{4}(?:[\x20-][0-9]{4}){3}(?![0-9])"),
+    (3, r"\+[0-9]{1,3}[\x20.-]?\(?[0-9]{3}\)?[\x20.-]?[0-9]{3}[\x20.-]?[0-9]{4}(?![0-9])"),
+)
 _DIGITS = "0123456789"
 
 
@@ -66,12 +74,14 @@ def base_spans(text: Column) -> Column:
 
 def candidates(text: Column) -> Column:
     """Overlapping proposals of four families, none of which needs to pass a check."""
-    yes, bounded = (lambda v: F.lit(True)), (lambda v: F.char_length(v) <= 40)
-    found = [within(text, F.contains(text, F.lit("@")), spans(text, WIDE[0], 0, lambda v: F.char_length(v) <= 320))]
-    return F.concat(*found, *(spans(text, WIDE[k], k, bounded) for k in (1, 2, 3)))
+    yes = lambda v: F.lit(True)
+    at, plus = F.contains(text, F.lit("@")), F.contains(text, F.lit("+"))
+    wide = [within(text, at if k == 0 else F.rlike(text, F.lit(p)), spans(text, p, k, yes)) for k, p in enumerate(WIDE)]
+    narrow = [within(text, plus if k == 3 else F.rlike(text, F.lit(p)), spans(text, p, k, yes)) for k, p in NARROW]
+    return F.array_distinct(F.concat(*wide, *narrow))
 
 
-FEATURES = ("family", "length", "digits", "marks", "letters", "dots", "plus", "before", "after", "cue")
+FEATURES = ("family", "length", "digits", "marks", "letters", "dots", "plus", "before", "after", "cue", "first")
 _CUES = r"(?i)(mail|call|tel|phone|mobile|fax|contact|card|visa|pay|ip|host|addr|server)[^A-Za-z]{0,3}$"
 
 
@@ -96,6 +106,7 @@ def _features(text: Column, s: Column) -> Column:
         side(before, s["start"] == 0),
         side(after, F.lit(False)),
         F.rlike(F.when(s["start"] > 0, near).otherwise(F.lit("")), F.lit(_CUES)).cast("int"),
+        F.when(s["kind"] == 2, F.coalesce(F.substring(value, 1, 1).cast("int"), F.lit(0)) + 1).otherwise(0),
     )
 
 
@@ -115,61 +126,65 @@ def as_column(model: Trees, x: list[Column]) -> Column:
     return total
 
 
-def learn(staged: DataFrame, *, trees: int = 24, depth: int = 3, precision: float = 0.95, support: int = 10) -> tuple[Trees, dict[int, float]]:
-    """Trees and a threshold for each family from the level combinations of all candidates (their number is bounded).
+_BUCKETS = 2000
+
+
+def learn(staged: DataFrame, *, trees: int = 24, depth: int = 3, precision: float = 0.95, sample: int = 50_000) -> tuple[Trees, dict[int, float]]:
+    """Trees from the ``sample`` most frequent combinations of levels, and thresholds for each family from all held-out candidates.
 
-    A family without ``support`` held-out positives, or that never is precise enough, gets no threshold.
+    A threshold is the least score from which on the share of good ones, less a doubt that shrinks with their number, (good + 1)
+    / (all + 2), is ``precision`` or more. A family for which there is none gets no threshold. Both tables that reach the driver are bounded.
     """
-    rows = staged.select("fold", F.explode("candidates").alias("c")).select("fold", "c.x", "c.label")
-    table = rows.groupBy("fold", "x").agg(F.sum("label").alias("good"), F.sum(1 - F.col("label")).alias("bad")).collect()
-    table.sort(key=lambda r: (r.fold, list(r.x)))
-    use = [r for r in table if r.fold]
-    x = np.array([list(r.x) for r in use for _ in (0, 1)], float).reshape(-1, len(FEATURES))
-    y, w = np.array([k for _ in use for k in (1.0, 0.0)]), np.array([float(n) for r in use for n in (r.good, r.bad)])
+    rows = staged.select("fold", F.explode("candidates").alias("c")).select("fold", "c.x", "c.label").where("label IS NOT NULL")
+    good, bad = F.sum("label").alias("good"), F.sum(1 - F.col("label")).alias("bad")
+    table = rows.where("fold > 0").groupBy("x").agg(good, bad).orderBy(F.desc(F.col("good") + F.col("bad")), "x").limit(sample).collect()
+    x = np.array([list(r.x) for r in table for _ in (0, 1)], float).reshape(-1, len(FEATURES))
+    y, w = np.array([k for _ in table for k in (1.0, 0.0)]), np.array([float(n) for r in table for n in (r.good, r.bad)])
     model = fit(x[w > 0], y[w > 0], trees=trees, depth=depth, bins=16, weight=w[w > 0])
-    held = [r for r in table if not r.fold]
-    if not held:
-        return model, {}
-    hx = np.array([list(r.x) for r in held], float).reshape(-1, len(FEATURES))
-    good, bad, score = np.array([float(r.good) for r in held]), np.array([float(r.bad) for r in held]), model.margin(hx)
+    held = rows.where("fold = 0").groupBy(F.col("x")[0].alias("family"), _bucket(score_of(model, F.col("x"))).alias("bucket")).agg(good, bad).collect()
     limits = {}
     for family in range(4):
-        own = np.flatnonzero(hx[:, 0] == family)
-        order = own[np.argsort(-score[own], kind="stable")]
-        if not len(order):
-            continue
-        hits, all_ = np.cumsum(good[order]), np.cumsum(good[order] + bad[order])
-        last = np.concatenate((score[order][1:] != score[order][:-1], [True]))
-        ok = np.flatnonzero(last & (hits >= precision * all_) & (hits >= support))
-        if len(ok):
-            limits[family] = float(score[order][ok[-1]])
+        own = sorted(((r.bucket, r.good, r.bad) for r in held if r.family == family), reverse=True)
+        hits = all_ = 0
+        for bucket, n, m in own:
+            hits, all_ = hits + n, all_ + n + m
+            if hits + 1 >= precision * (all_ + 2):
+                limits[family] = bucket
     return model, limits
 
 
+def score_of(model: Trees, x: Column) -> Column:
+    return 1 / (1 + F.exp(-as_column(model, [x[k] for k in range(len(FEATURES))])))
+
+
+def _bucket(score: Column) -> Column:
+    return F.floor(score * _BUCKETS).cast("int")
+
+
 def scan(docs: DataFrame, **how) -> DataFrame:
     """Spans of personal data by row: ``doc_id, base, spans``.
 
     ``docs``: ``doc_id`` and ``text`` (null: empty). Arrays of ``(kind, start, end)`` with kinds as in ``KINDS``, positions in code points, ends
     exclusive. ``spans`` holds ``base`` and the candidates above their family's threshold that overlap neither a base
-    span nor a chosen candidate of a higher score. One row per input row, repeated rows as well.
+    span nor a chosen candidate of a higher score. One row per input row, repeated rows as well; an empty table gives none.
     """
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     fold = F.pmod(F.xxhash64(F.col("text")), F.lit(5)) > 0  # copies fall into one fold
     rows = docs.select(F.monotonically_increasing_id().alias("row"), "doc_id", text.alias("text"))
     found = rows.select("row", "doc_id", "text", fold.cast("int").alias("fold"), base_spans(F.col("text")).alias("base"), candidates(F.col("text")).alias("wide"))
+    same = lambda c: F.exists("base", lambda b: (b["kind"] == c["kind"]) & (b["start"] == c["start"]) & (b["end"] == c["end"]))
     meets = lambda c: F.exists("base", lambda b: (b["kind"] == c["kind"]) & (b["start"] < c["end"]) & (c["start"] < b["end"]))
     free = lambda c: ~F.exists("base", lambda b: (b["start"] < c["end"]) & (c["start"] < b["end"]))
-    described = F.transform("wide", lambda c: F.struct(c["kind"].alias("kind"), c["start"].alias("start"), c["end"].alias("end"), _features(F.col("text"), c).alias("x"), meets(c).cast("int").alias("label"), free(c).alias("free")))
+    described = F.transform("wide", lambda c: F.struct(c["kind"].alias("kind"), c["start"].alias("start"), c["end"].alias("end"), _features(F.col("text"), c).alias("x"), F.when(same(c), 1).when(meets(c), None).otherwise(0).alias("label"), free(c).alias("free")))
     plain = F.transform("base", lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
     staged = cut(found.select("row", "doc_id", "fold", plain.alias("base"), described.alias("candidates")))
 
     model, limits = learn(staged, **how)
     rest = staged.select("row", F.explode(F.filter("candidates", lambda c: c["free"])).alias("c"))
-    score = as_column(model, [F.col("x")[k] for k in range(len(FEATURES))])
-    limit = F.lit(float("inf"))
+    limit = F.lit(_BUCKETS + 1)
     for family, least in limits.items():
         limit = F.when(F.col("kind") == family, F.lit(least)).otherwise(limit)
-    chosen = rest.select("row", "c.kind", "c.start", "c.end", "c.x").withColumn("score", score).where(F.col("score") >= limit)
+    chosen = rest.select("row", "c.kind", "c.start", "c.end", score_of(model, F.col("c.x")).alias("score")).where(_bucket(F.col("score")) >= limit)
     by_row = chosen.groupBy("row").agg(F.collect_list(F.struct((-F.col("score")).alias("cost"), "kind", "start", "end")).alias("chosen"))
     better = lambda a, b: F.struct(a["cost"], a["kind"], a["start"], a["end"]) < F.struct(b["cost"], b["kind"], b["start"], b["end"])
     best = F.filter("chosen", lambda c: ~F.exists("chosen", lambda d: (d["start"] < c["end"]) & (c["start"] < d["end"]) & better(d, c)))
