@@ -16,6 +16,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from recurra.shipping import ship
+
 START, END = "<|im_start|>", "<|im_end|>"  # fixed control strings of the default template
 Turns = list[tuple[str, str]]
 Template = Callable[[Turns], str]
@@ -132,8 +134,10 @@ def format_chats(conversations: DataFrame, template: Template = marked) -> DataF
     ``conversations``: ``conv_id, turn, role, text``. Turns are taken in order of ``turn`` (null first), ties by role, then
     text; repeated rows stay. Null role or text: empty. A null conv_id is a conversation of its own. Positions are code
     points, ends exclusive. ``rewritten_at``: index of the first turn at which the template rewrote history, else null.
-    Rows of a conversation stream through one task in order; its own turns are all that is held.
+    Rows of a conversation stream through one task in order; its own turns are all that is held. A black box has to be rendered
+    once for each prefix, so the work on a conversation grows with the square of its turns.
     """
+    ship(conversations.sparkSession)
     rows = conversations.select(F.col("conv_id").cast("long").alias("conv_id"), "turn", "role", "text")
     n = max(1, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions", "200")))
     ordered = rows.repartition(n, "conv_id").sortWithinPartitions("conv_id", "turn", "role", "text").select("conv_id", "role", "text")

@@ -219,3 +219,23 @@ def test_leaks(spark):
     assert {(x.doc_id, x.item_id) for x in got} == want and len(got) == len(want)
     assert {(x.doc_id, x.item_id) for x in d.leaks(df, tests, shard=400).collect()} >= {w for w in want if w[0] != None}
     assert d.leaks(df, tests.limit(0)).collect() == [] and d.leaks(df.limit(0), tests).collect() == []
+
+
+def test_answers_with_an_edited_word(spark):
+    r = random.Random(12)
+    items = [(i, f"{line(r, 180)}. {line(r, 20)}.") for i in range(12)]
+    docs = []
+    for i, (_, text) in enumerate(items):
+        words = text.split()
+        at = len(words) - 10
+        docs.append((i, " ".join([*words[:at], "edited", *words[at + 1 :]] if i % 3 == 0 else [*words[:at], *words[at + 1 :]] if i % 3 == 1 else [*words[:-20], *line(r, 20).split()])))
+    docs += [docs[0], (None, docs[1][1])]
+    got = d.leaks(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()
+    want = [(i, i) for i in range(12) if i % 3 < 2] + [(0, 0), (None, 1)]
+    assert sorted(((x.doc_id, x.item_id) for x in got), key=str) == sorted(want, key=str)
+
+
+def test_aligned():
+    a = lambda x, y: d.aligned(np.array(x, np.uint64), np.array(y, np.uint64))
+    assert a([9, 1, 2, 3, 4, 9], [1, 2, 3, 4]) == 1 and a([1, 2, 9, 4], [1, 2, 3, 4]) == 0.75 and a([1, 2, 4], [1, 2, 3, 4]) == 0.75
+    assert a([1, 2, 9, 3, 4], [1, 2, 3, 4]) == 1 and a([], [1]) == 0 and a([1], []) == 1 and a([4, 3, 2, 1], [1, 2, 3, 4]) <= 0.5
