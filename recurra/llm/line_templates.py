@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recurra.llm.common import cut, mix, put, shingles, slices, span_hashes, text_buffer, word_spans
+from recurra.llm.common import cut, mix, put, shingles, shuffle_partitions, slices, span_hashes, text_buffer, word_spans
 from recurra.shipping import ship
 
 _VARIABLE = np.uint64(0x2545F4914F6CDD1D)
@@ -110,35 +110,109 @@ def parse(data: np.ndarray, bounds: np.ndarray, *, lead: int = 3, least: int = 4
     return line_doc, number, key, _opens(line_doc, key), leaves, opened, codes[kept], np.concatenate(([0], np.cumsum(size[keep]))), sigs
 
 
-def _generalise(documents: int, share: float, most: int):
-    """Templates of each line of a leaf: rare tokens masked, then one more at a time, rarest first, while enough of them stay."""
+def _runs(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[tuple[tuple, list[pa.RecordBatch]]]:
+    """Rows of a sorted partition by their first ``keys`` columns."""
+    at, held = None, []
+    for batch in batches:
+        columns = [batch.column(k).to_numpy() for k in range(keys)]
+        turn = np.zeros(batch.num_rows, bool)
+        for c in columns:
+            turn[1:] |= c[1:] != c[:-1]
+        cuts = [0, *np.flatnonzero(turn).tolist(), batch.num_rows] if batch.num_rows else [0]
+        for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+            key = tuple(int(c[a]) for c in columns)
+            if key != at and held:
+                yield at, held
+                held = []
+            at = key
+            held.append(batch.slice(a, b - a))
+    if held:
+        yield at, held
+
+
+def _places(tokens: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Place and code of every token in one number, and the ends of the lines."""
+    codes = np.frombuffer(b"".join(tokens), np.uint16).astype(np.uint64)
+    size = np.array([len(t) // 2 for t in tokens])
+    at = np.arange(len(codes)) - np.repeat(np.cumsum(size) - size, size)
+    return (at.astype(np.uint64) << np.uint64(16)) | codes, np.concatenate(([0], np.cumsum(size)))
+
+
+def _summed(places: np.ndarray, held: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    own, which = np.unique(places, return_inverse=True)
+    return own, np.bincount(which.ravel(), held, len(own)).astype(np.int64)
+
+
+def _table(leaf: int, parts: int, places: np.ndarray, held: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([leaf]), pa.array([parts], pa.int32()), pa.array([places.tobytes()], pa.binary()), pa.array([held.tobytes()], pa.binary())], ["leaf", "parts", "places", "held"])
+
+
+def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """By leaf and part: how many documents hold a token at a place."""
+    for (leaf, _, parts), rows in _runs(batches, 3):
+        sums = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        for batch in rows:
+            places, ends = _places(batch.column(5).to_pylist())
+            n = np.repeat(batch.column(4).to_numpy(), np.diff(ends))
+            sums = _summed(np.concatenate((sums[0], places)), np.concatenate((sums[1], n)))
+        yield _table(leaf, parts, *sums)
+
+
+def _add(documents: int):
+    """The tables of a leaf's parts as one, of the tokens that enough documents hold at their place."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keys, leaves, n = (batch.column(k).to_pylist() for k in (0, 1, 2))
-            tokens, held = batch.column(3), batch.column(4)
-            ends = np.concatenate(([0], np.cumsum(tokens.value_lengths().to_numpy())))
-            tokens, held = tokens.flatten().to_numpy().astype(np.uint64), held.flatten().to_numpy()
-            out: list[tuple[int, int, int, int]] = []
-            for row, (key, leaf) in enumerate(zip(keys, leaves, strict=True)):
-                own, count = tokens[ends[row] : ends[row + 1]], held[ends[row] : ends[row + 1]]
-                fixed = (own > 0) & (count >= documents)
-                stay = max(most, int(np.ceil(share * len(own) - 1e-9)))
-                part = mix((own << np.uint64(16)) ^ mix(np.arange(len(own), dtype=np.uint64)) ^ np.uint64(leaf & 0xFFFFFFFFFFFFFFFF))
-                order = np.flatnonzero(fixed)
-                order = order[np.lexsort((order, count[order]))]
-                total = part[order].sum(dtype=np.uint64)
-                for step in range(max(0, len(order) - stay + 1)):
-                    out.append((key, n[row], step, int(mix(total.reshape(1) ^ np.uint64(len(own))).view(np.int64)[0])))
-                    total = total - part[order[step]]
-            yield pa.RecordBatch.from_arrays([pa.array([o[k] for o in out], pa.int64() if k != 2 else pa.int32()) for k in range(4)], ["key", "n", "step", "template"])
+        for (leaf, parts), rows in _runs(batches, 2):
+            sums = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+            for batch in rows:
+                for p, h in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                    sums = _summed(np.concatenate((sums[0], np.frombuffer(p, np.uint64))), np.concatenate((sums[1], np.frombuffer(h, np.int64))))
+            enough = (sums[1] >= documents) & (sums[0] & np.uint64(0xFFFF) > 0)
+            yield _table(leaf, parts, sums[0][enough], sums[1][enough])
 
     return run
 
 
-def templates(lines: DataFrame, *, documents: int, share: float, constants: int) -> DataFrame:
-    """``key, template``: the templates of each distinct line that ``documents`` documents or more may hold, from the rows of ``parse``."""
+def _generalise(share: float, most: int):
+    """Templates of each line of a leaf, whose table comes first: rare tokens masked, then one more at a time, rarest first, while
+    enough of them stay."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        for (leaf, _, kind), rows in _runs(batches, 3):
+            if not kind:
+                table = np.frombuffer(rows[0].column(5)[0].as_py(), np.uint64), np.frombuffer(rows[0].column(6)[0].as_py(), np.int64)
+                continue
+            for batch in rows:
+                places, ends = _places(batch.column(5).to_pylist())
+                found = np.minimum(np.searchsorted(table[0], places), max(0, len(table[0]) - 1))
+                held = np.where(table[0][found] == places, table[1][found], 0) if len(table[0]) else np.zeros(len(places), np.int64)
+                part = mix(places ^ mix(np.full(len(places), leaf, np.int64).view(np.uint64)))
+                out: list[tuple[int, int, int, int]] = []
+                for row, (key, n) in enumerate(zip(batch.column(3).to_pylist(), batch.column(4).to_pylist(), strict=True)):
+                    own = slice(ends[row], ends[row + 1])
+                    size, count = ends[row + 1] - ends[row], held[own]
+                    order = np.flatnonzero(count)
+                    if len(order) < max(most, share * size):
+                        continue
+                    order = order[np.argsort(count[order], kind="stable")]
+                    # The sums of what stays, with ever more of the rarest gone.
+                    left = np.cumsum(part[own][order][::-1])[::-1]
+                    stay = len(order) - np.arange(len(order))
+                    good = left[stay >= max(most, share * size)]
+                    out += [(key, n, step, x) for step, x in enumerate(mix(good ^ np.uint64(size)).view(np.int64).tolist())]
+                yield pa.RecordBatch.from_arrays([pa.array([o[k] for o in out], pa.int64() if k != 2 else pa.int32()) for k in range(4)], ["key", "n", "step", "template"])
+
+    return run
+
+
+def templates(lines: DataFrame, *, documents: int, share: float, constants: int, part: int = 50_000) -> DataFrame:
+    """``key, template``: the templates of each distinct line that ``documents`` documents or more may hold, from the rows of ``parse``.
+
+    The lines of a leaf are counted and generalised in parts of about ``part`` lines.
+    """
     n_of = F.count(F.lit(1)).alias("n")
+    tasks = shuffle_partitions(lines.sparkSession)
     opened = lines.select("opened", F.posexplode("leaves").alias("k", "leaf")).where(F.expr("shiftright(opened, k) & 1") == 1)
     leaves = cut(opened.groupBy("leaf").agg(n_of).where(F.col("n") >= documents))
     # Distinct lines from here on: copies of a line weigh as many as hold it.
@@ -147,26 +221,25 @@ def templates(lines: DataFrame, *, documents: int, share: float, constants: int)
     own = F.coalesce(F.max(F.when(F.col("k") == 0, F.col("met"))), F.lit(0)).alias("own")
     by_key = cut(placed.groupBy("key").agg(F.max("n").alias("n"), own, F.collect_list(F.struct("k", "leaf", "met")).alias("at")))  # lead + 1 leaves a line at most
     # A path with an open place adds nothing where it leads to no more documents than the path without.
-    paths = by_key.select("key", "n", "own", F.explode("at").alias("x")).select("key", "n", F.col("x.leaf").alias("leaf"), (F.col("x.k") == 0).alias("plain"), F.col("x.met").alias("met"), "own").where("plain OR met > own").select("key", "n", "leaf")
+    paths = by_key.select("key", "n", "own", F.explode("at").alias("x")).where("x.k = 0 OR x.met > own").select("key", "n", "x.leaf")
     coded = lines.where("first").join(by_key.select("key"), "key", "left_semi").groupBy("key").agg(F.first("tokens").alias("tokens"))
-    spread = cut(paths.join(coded.withColumn("codes", _codes(F.col("tokens"))), "key").where(F.size("codes") > constants).select("key", "n", "leaf", F.posexplode("codes").alias("at", "code")))
-    held = cut(spread.groupBy("leaf", "at", "code").agg(F.sum("n").alias("held")))
-    rows = spread.join(held, ["leaf", "at", "code"]).groupBy("key", "leaf", "n").agg(F.array_sort(F.collect_list(F.struct("at", "code", "held"))).alias("x"))
-    rows = rows.select("key", "leaf", "n", F.col("x.code").alias("codes"), F.col("x.held").alias("held"))
-    steps = cut(rows.mapInArrow(_generalise(documents, share, constants), "key long, n long, step int, template long").union(by_key.where("own > 0").select("key", "n", F.lit(-1), "key")))
+    placed = put(paths.join(coded.where(F.length("tokens") > 2 * constants), "key").select("leaf", "key", "n", "tokens"))
+    sizes = placed.groupBy("leaf").agg(F.ceil(F.count(F.lit(1)) / part).cast("int").alias("parts"))
+    dealt = placed.join(sizes, "leaf").select("leaf", F.pmod("key", F.col("parts")).cast("int").alias("part"), "parts", "key", "n", "tokens")
+    table = "leaf long, parts int, places binary, held binary"
+    counted = dealt.repartition(tasks, "leaf", "part").sortWithinPartitions("leaf", "part").mapInArrow(_count, table)
+    summed = counted.repartition(tasks, "leaf").sortWithinPartitions("leaf").mapInArrow(_add(documents), table)
+    none = lambda kind: F.lit(None).cast(kind)
+    tables = summed.select("leaf", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(0).alias("kind"), none("long"), none("long"), "places", "held")
+    both = dealt.select("leaf", "part", F.lit(1).alias("kind"), "key", "n", "tokens", none("binary").alias("held")).union(tables)
+    steps = both.repartition(tasks, "leaf", "part").sortWithinPartitions("leaf", "part", "kind").mapInArrow(_generalise(share, constants), "key long, n long, step int, template long")
+    steps = put(steps.union(by_key.where("own > 0").select("key", "n", F.lit(-1), "key")))
     support = cut(steps.groupBy("template").agg(F.sum("n").alias("support")).where(F.col("support") >= documents))
     # Of the templates of a line those that more lines meet in than in the one before.
     best = steps.join(support, "template").groupBy("key", "support").agg(F.min(F.struct("step", "template")).alias("x"))
     return best.select("key", F.col("x.template").alias("template")).distinct()
 
 
-def _codes(tokens):
-    """The 16-bit codes of a packed line."""
-    digits = F.hex(tokens)  # two bytes, little-endian: four digits for each token
-    at = lambda i, k: F.substring(digits, 4 * i + k, F.lit(2))
-    return F.transform(F.sequence(F.lit(0), (F.length(digits) / 4).cast("int") - 1), lambda i: F.conv(F.concat(at(i, 3), at(i, 1)), 16, 10).cast("int"))
-
-
 def recurring_lines(docs: DataFrame, *, lead: int = 3, least: int = 4, documents: int = 5, alike: float = 0.65, share: float = 0.5, constants: int = 5) -> DataFrame:
     """Lines that belong to recurring templates: ``doc`` (hash of id and text), ``line`` (from 0), ``template``."""
     ship(docs.sparkSession)
