@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from recurra.operators.closure import closure, power
-from recurra.sources.layout import LayoutPolicy, materialise
+from recurra.sources.layout import LayoutPolicy, Rel, materialise
 
 
 class Operator:
@@ -156,28 +156,37 @@ class Star(Operator):
         return _iterate(self.inner, p, policy, complete=self.method == "naive")
 
 
+def _grown(parts: list[Rel], policy: LayoutPolicy) -> DataFrame:
+    """The answer so far: segments that are only appended to; many are rewritten as one."""
+    if len(parts) > policy.compact > 1:
+        parts[:] = [materialise(reduce(DataFrame.unionByName, (p.df for p in parts)), policy, "compact")]
+    return reduce(DataFrame.unionByName, (p.df for p in parts))
+
+
 def _new(found: DataFrame, known: DataFrame) -> DataFrame:
     return found.join(known, found.columns, "left_anti").distinct()
 
 
 def _iterate(a: Operator, p: DataFrame, policy: LayoutPolicy, complete: bool) -> DataFrame:
-    answer = last = materialise(p.distinct(), policy)
+    parts = [materialise(p.distinct(), policy)]
+    last = parts[0]
     while last.rows:
-        fresh = materialise(_new(a.apply(answer.df if complete else last.df), answer.df), policy)
-        if not fresh.rows:
-            break
-        answer, last = materialise(answer.df.unionByName(fresh.df), policy), fresh
-    return answer.df
+        known = _grown(parts, policy)
+        last = materialise(_new(a.apply(known if complete else last.df), known), policy)
+        if last.rows:
+            parts.append(last)
+    return _grown(parts, policy)
 
 
 def _smart(a: Operator, p: DataFrame, policy: LayoutPolicy) -> DataFrame:
     """Squares the operator; stops when a level adds nothing."""
-    answer, square = materialise(p.distinct(), policy), a
+    parts, square = [materialise(p.distinct(), policy)], a
     while True:
-        fresh = materialise(_new(square.apply(answer.df), answer.df), policy)
+        known = _grown(parts, policy)
+        fresh = materialise(_new(square.apply(known), known), policy)
         if not fresh.rows:
-            return answer.df
-        answer = materialise(answer.df.unionByName(fresh.df), policy)
+            return known
+        parts.append(fresh)
         square = _cut(square.compose(square), policy)
 
 

@@ -1,7 +1,10 @@
 """Materialised closures of an edge relation, by every evaluation form.
 
 Each round is one job: it computes a product, drops repeats, cuts the lineage and counts, all at once. Nothing but counts comes
-to the driver. The answer is a list of disjoint segments.
+to the driver. The answer is a list of disjoint segments. A product is dealt to as many tasks as it is expected to need: its size
+is bounded by the pairs of a source, and where that says too much, summed up from the degrees of the keys in the middle;
+keys that alone would give a task too much are salted. Relations beyond the broadcast bound are sorted into buckets once
+for each side on which they are joined, whatever the number of rounds.
 """
 
 from __future__ import annotations
@@ -9,11 +12,11 @@ from __future__ import annotations
 import uuid
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from recurra.plans.factor import RadixPlan, plan_of
-from recurra.sources.layout import LayoutPolicy, Rel, Segments, materialise, small
+from recurra.sources.layout import LayoutPolicy, Rel, Segments, SegmentStore, keyed_copy, materialise
 from recurra.sources.schema import EdgeSchema
 
 
@@ -36,22 +39,34 @@ class ClosureResult:
     trace: list[Step] = field(default_factory=list)
 
 
-def _product(left: DataFrame, right: DataFrame, hops: bool) -> DataFrame:
+def _product(left: DataFrame, right: DataFrame, hops: bool, salt: tuple[str, ...] = ()) -> DataFrame:
     """Walks of the left relation continued by the right one; repeats go, the least number of hops stays."""
-    a = left.select("src", F.col("dst").alias("via"), *([F.col("hops").alias("hops_a")] if hops else []))
-    b = right.select(F.col("src").alias("via"), "dst", *([F.col("hops").alias("hops_b")] if hops else []))
-    joined = a.join(b, "via")
+    a = left.select("src", F.col("dst").alias("via"), *salt, *([F.col("hops").alias("hops_a")] if hops else []))
+    b = right.select(F.col("src").alias("via"), "dst", *salt, *([F.col("hops").alias("hops_b")] if hops else []))
+    joined = a.join(b, ["via", *salt])
     if not hops:
         return joined.select("src", "dst")
     return joined.select("src", "dst", (F.col("hops_a") + F.col("hops_b")).alias("hops"))
 
 
+def _hinted(df: DataFrame, policy: LayoutPolicy) -> DataFrame:
+    return df.hint(policy.hint) if policy.hint else df
+
+
+def middle_degrees(left: DataFrame, right: DataFrame) -> DataFrame:
+    """``via, walks``: how many pairs of rows meet at each key."""
+    into = left.groupBy(F.col("dst").alias("via")).agg(F.count(F.lit(1)).alias("i"))
+    out = right.groupBy(F.col("src").alias("via")).agg(F.count(F.lit(1)).alias("o"))
+    return into.join(out, "via").select("via", (F.col("i") * F.col("o")).alias("walks"))
+
+
 class _Run:
-    """State of one evaluation: policy, counters and trace."""
+    """State of one evaluation: policy, counters, trace, tables of its own."""
 
     def __init__(self, method: str, policy: LayoutPolicy, dedup: bool, hops: bool):
         self.method, self.policy, self.dedup, self.hops = method, policy, dedup, hops
         self.products, self.rounds, self.trace = 0, 0, []
+        self.tables: list[str] = []
 
     def set_of(self, df: DataFrame) -> DataFrame:
         if self.hops:
@@ -61,14 +76,71 @@ class _Run:
     def keep(self, df: DataFrame) -> Rel:
         return materialise(df, self.policy)
 
+    def by_key(self, rel: Rel, key: str) -> DataFrame:
+        """The relation in buckets of a key: written when first asked for."""
+        if not self.policy.keyed:
+            return rel.df
+        if key not in rel.copies:
+            spark = rel.df.sparkSession
+            buckets = self.policy.buckets or int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
+            self.tables.append(f"recurra_{uuid.uuid4().hex}")
+            rel.copies[key] = keyed_copy(rel.df, key, self.tables[-1], buckets)
+        return rel.copies[key]
+
+    def close(self, spark: SparkSession) -> None:
+        """Products are materialised, so nothing reads the tables any more."""
+        for name in self.tables:
+            spark.sql(f"DROP TABLE IF EXISTS {name}")
+        self.tables = []
+
+    def fan(self, rel: Rel) -> int:
+        if not rel.fan:
+            rel.fan = rel.df.groupBy("src").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 1
+        return rel.fan
+
+    def expected(self, left: Rel, right: Rel) -> tuple[int, int]:
+        """Rows to expect of a product, and those of its hottest key where they had to be looked up."""
+        room = 8 * self.policy.rows_per_task
+        if left.rows * min(right.rows, right.fan or right.rows) <= room:
+            return left.rows * min(right.rows, right.fan or right.rows), 0
+        if left.rows * self.fan(right) <= room:
+            return left.rows * self.fan(right), 0
+        total, top = middle_degrees(left.df, right.df).agg(F.sum("walks"), F.max("walks")).first()
+        return total or 0, top or 0
+
     def compose(self, left: Rel, right: Rel) -> DataFrame:
         """The product as a lazy set; the smaller side is broadcast if its count allows."""
         self.products += 1
         if not left.rows or not right.rows:
             return left.df.limit(0)
-        if left.rows <= right.rows and left.rows <= self.policy.broadcast_rows:
-            return self.set_of(_product(F.broadcast(left.df), right.df, self.hops))
-        return self.set_of(_product(left.df, small(right, self.policy), self.hops))
+        rows, hottest = self.expected(left, right)
+        per_task = self.policy.rows_per_task
+        tasks = min(-(-rows // per_task), 100_000)
+        if min(left.rows, right.rows) <= self.policy.broadcast_rows:
+            turned = left.rows <= right.rows
+            stream, sent = (right, left) if turned else (left, right)
+            # Rows of a hot key lie in different tasks, and each of them meets all of its partners there.
+            dealt = stream.df.repartition(tasks) if tasks > stream.df.rdd.getNumPartitions() else stream.df
+            pair = (F.broadcast(sent.df), dealt) if turned else (dealt, F.broadcast(sent.df))
+            return self.set_of(_product(*pair, self.hops))
+        if hottest > 4 * per_task:
+            return self.set_of(self._salted(left, right, per_task, tasks))
+        mine = self.by_key(left, "dst") if left is right else left.df
+        return self.set_of(_product(mine, _hinted(self.by_key(right, "src"), self.policy), self.hops))
+
+    def _salted(self, left: Rel, right: Rel, per_task: int, tasks: int) -> DataFrame:
+        """Keys of very many walks are dealt over salts by the left row's source; right rows go to each salt. All others as before.
+
+        The number of tasks is given: by the small inputs alone they would be made one.
+        """
+        hubs = middle_degrees(left.df, right.df).where(F.col("walks") > per_task)
+        # At most one row for each ``rows_per_task`` rows of the product.
+        hubs = materialise(hubs.select("via", F.least(F.ceil(F.col("walks") / per_task), F.lit(100_000)).cast("int").alias("salts")), self.policy).df
+        salts = F.coalesce("salts", F.lit(1))
+        a = left.df.join(F.broadcast(hubs), left.df["dst"] == hubs["via"], "left").withColumn("salt", F.pmod(F.xxhash64("src"), salts).cast("int"))
+        b = right.df.join(F.broadcast(hubs), right.df["src"] == hubs["via"], "left").withColumn("salt", F.explode(F.sequence(F.lit(0), salts - 1)))
+        a, b = a.repartition(tasks, "dst", "salt"), b.repartition(tasks, "src", "salt")
+        return _product(a, _hinted(b, self.policy), self.hops, ("salt",))
 
     def note(self, tuples: int, new: int) -> None:
         before = sum(s.products for s in self.trace)
@@ -98,6 +170,8 @@ def closure(edges: DataFrame, method: str = "semi_naive", *, seed: DataFrame | N
         start, own = run.keep(begun), False
     if method == "naive":
         answer = _naive(run, a, start, max_rounds)
+    elif method == "semi_naive" and mode == "delta" and policy.resume:
+        answer = _stored(run, a, start, max_rounds, edges.sparkSession)
     elif method == "semi_naive":
         answer = (_powers if mode == "powers" else _delta)(run, a, start, max_rounds)
     elif method == "delta_doubling":
@@ -107,6 +181,7 @@ def closure(edges: DataFrame, method: str = "semi_naive", *, seed: DataFrame | N
     else:
         raise ValueError(f"unknown method {method}")
     df, rows = answer.df() if answer.parts else start.df.limit(0), answer.rows
+    run.close(edges.sparkSession)
     if reflexive:
         nodes = edges.select(F.col("src").alias("n")).union(edges.select(F.col("dst").alias("n"))).distinct()
         loops = nodes.select(F.col("n").alias("src"), F.col("n").alias("dst"), *([F.lit(0).cast("int").alias("hops")] if with_hops else []))
@@ -145,6 +220,25 @@ def _delta(run: _Run, a: Rel, start: Rel, most: int | None) -> Segments:
     return answer
 
 
+def _stored(run: _Run, a: Rel, start: Rel, most: int | None, spark: SparkSession) -> Segments:
+    """The same with each round in a segment store: a run that was ended goes on behind its last whole round."""
+    store, answer = SegmentStore(spark, run.policy.resume), Segments(run.policy)
+    # Never compacted: the segments stay as they are in the store.
+    for entry in store.manifest():
+        last = Rel(store.read([entry["round"]]), entry["rows"])
+        answer.parts.append(last)
+    if not answer.parts:
+        last = store.append(start.df)
+        answer.parts.append(last)
+    while last.rows and (most is None or run.rounds < most):
+        found = run.keep(run.compose(last, a))
+        last = store.append(answer.without_known(found) if found.rows else found.df)
+        run.note(found.rows, last.rows)
+        answer.parts.append(last)
+    answer.parts = [p for p in answer.parts if p.rows]
+    return answer
+
+
 def _powers(run: _Run, a: Rel, start: Rel, most: int | None) -> Segments:
     """Exact powers, summed once at the end."""
     powers, last = [start], start

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recurra.operators.closure import ClosureResult, closure
+from recurra.operators.closure import ClosureResult, closure, middle_degrees
 from recurra.sources.layout import LayoutPolicy, materialise
 from recurra.sources.relations import two_steps
 
@@ -26,8 +26,6 @@ def inner_sizes(first: DataFrame, second: DataFrame) -> tuple[int, int]:
     """Estimated pairs of the direct and of the swapped loop relation, from degrees: sums of in x out at the middle keys."""
 
     def walks(a: DataFrame, b: DataFrame) -> int:
-        into = a.groupBy(F.col("dst").alias("k")).agg(F.count(F.lit(1)).alias("i"))
-        out = b.groupBy(F.col("src").alias("k")).agg(F.count(F.lit(1)).alias("o"))
-        return into.join(out, "k").agg(F.sum(F.col("i") * F.col("o"))).first()[0] or 0
+        return middle_degrees(a, b).agg(F.sum("walks")).first()[0] or 0
 
     return walks(first, second), walks(second, first)

@@ -18,7 +18,10 @@ class LayoutPolicy:
     """``store``: ``checkpoint`` (files in the shared checkpoint folder) or ``parquet`` (a table per round, resumable).
 
     A side is broadcast only when its counted rows are at most ``broadcast_rows``; beyond that the join is shuffled with ``hint``
-    (``merge``, ``shuffle_hash`` or none). ``compact``: segments of an answer that are rewritten as one.
+    (``merge``, ``shuffle_hash`` or none), and a relation that serves several products is kept once as a table in ``buckets`` buckets of
+    its key (0: as many as shuffle partitions; ``keyed`` turns that off). ``rows_per_task``: rows that a task reads, or that a
+    product is expected to give it. ``compact``: segments of an answer that are rewritten as one. ``resume``: a folder in which
+    step-by-step closures leave each round with a manifest, and from which they go on.
     """
 
     store: str = "checkpoint"
@@ -26,22 +29,30 @@ class LayoutPolicy:
     broadcast_rows: int = 200_000
     hint: str | None = None
     compact: int = 8
-    rows_per_task: int = 2_000_000
+    rows_per_task: int = 250_000
+    keyed: bool = True
+    buckets: int = 0
+    resume: str | None = None
 
 
 @dataclass
 class Rel:
-    """A materialised relation and its number of rows."""
+    """A materialised relation, its number of rows, a bound of the pairs of one source (0: not known), and copies by key."""
 
     df: DataFrame
     rows: int
+    fan: int = 0
+    copies: dict[str, DataFrame] = field(default_factory=dict)
 
 
 def scratch(spark: SparkSession) -> str:
     """The shared checkpoint folder; a local one of our own only where the session names none."""
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="recurra-"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not context.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="recurra-"))
     return context.getCheckpointDir()
 
 
@@ -58,7 +69,7 @@ def materialise(df: DataFrame, policy: LayoutPolicy | None = None, name: str = "
         watched.write.parquet(where)
         out = df.sparkSession.read.schema(df.schema).parquet(where)
     n = int(seen.get["n"])
-    # Rounds start small: a handful of tasks, not one for every shuffle partition, reads them next time.
+    # Rounds start small: as many tasks as their rows need, not one for every shuffle partition, read them next time.
     tasks = max(1, -(-n // policy.rows_per_task))
     return Rel(out.coalesce(tasks) if out.rdd.getNumPartitions() > tasks else out, n) if policy.store == "checkpoint" else Rel(out, n)
 
@@ -105,14 +116,14 @@ class Segments:
 
 
 def keyed_copy(edges: DataFrame, key: str, name: str, buckets: int) -> DataFrame:
-    """A bucketed and sorted table: later joins on the key find it in place, also with adaptive execution."""
+    """A bucketed and sorted table, one file a bucket: later joins on the key find it in place, also with adaptive execution."""
     spark = edges.sparkSession
-    edges.write.mode("overwrite").format("parquet").bucketBy(buckets, key).sortBy(key).saveAsTable(name)
+    edges.repartition(buckets, key).write.mode("overwrite").format("parquet").bucketBy(buckets, key).sortBy(key).saveAsTable(name)
     return spark.table(name)
 
 
 def two_way(edges: DataFrame, name: str, buckets: int) -> tuple[DataFrame, DataFrame]:
-    """Copies keyed by ``src`` and by ``dst``, for squaring a large power without shuffling it twice."""
+    """Copies keyed by ``src`` and by ``dst``, for squaring a large power without shuffling it again."""
     return keyed_copy(edges, "src", f"{name}_by_src", buckets), keyed_copy(edges, "dst", f"{name}_by_dst", buckets)
 
 

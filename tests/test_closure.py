@@ -5,7 +5,7 @@ import random
 import pytest
 
 from recurra.operators import select
-from recurra.operators.closure import chain_closure, closure, depth, power, power_profile, recursive_cte
+from recurra.operators.closure import _Run, chain_closure, closure, depth, power, power_profile, recursive_cte
 from recurra.operators.swap import inner_sizes, swap_closure
 from recurra.sources.layout import LayoutPolicy
 
@@ -175,3 +175,56 @@ def test_selections(spark):
     assert sorted(map(tuple, select.descendants(e, roots).df.collect())) == sorted(p for p in reach if p[0] in (5, 9))
     assert select.path_length(e, 0, 40) == reach[0, 40] and select.path_length(e, 40, 4) == 1
     assert select.path_length(e, 62, 0) is None and select.path_length(e, 4, 4) == reach[4, 4]
+
+
+def _exchanges(df):
+    return df._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning")
+
+
+def test_hub_products_use_many_tasks(spark):
+    """A hub of 1500 edges in and out: 2,250,000 pairs, in tasks of a quarter of a million, broadcast or salted."""
+    edges = frame(spark, [(k, 0) for k in range(1, 1501)] + [(0, -k) for k in range(1, 1501)])
+    for policy in (LayoutPolicy(), LayoutPolicy(broadcast_rows=0)):
+        run = _Run("test", policy, False, False)
+        a = run.keep(edges)
+        assert run.expected(a, a) == (2_250_000, 2_250_000)
+        product = run.compose(a, a)
+        sizes = [n for n in product.rdd.glom().map(len).collect() if n]
+        assert sum(sizes) == 2_250_000 and len(sizes) >= 6 and max(sizes) < 800_000
+        run.close(spark)
+
+
+def test_salted_products_lose_nothing(spark):
+    r = random.Random(8)
+    edges = [(r.randrange(40), 100) for _ in range(60)] + [(100, 200 + r.randrange(40)) for _ in range(60)] + [(200 + k, 300 + k % 5) for k in range(40)] + [(300, 400)]
+    want = sorted(search(edges))
+    for method in ("semi_naive", "smart", "minimal", "delta_doubling"):
+        got = closure(frame(spark, edges), method, policy=LayoutPolicy(broadcast_rows=0, rows_per_task=20))
+        assert sorted(map(tuple, got.df.collect())) == want
+
+
+def test_keyed_relations_are_shuffled_once(spark):
+    """Beyond the broadcast bound: the edges are put into buckets once, a step shuffles its delta only, a square nothing."""
+    edges = frame(spark, [(k, k + 1) for k in range(60)])
+    run = _Run("test", LayoutPolicy(broadcast_rows=0, hint="merge"), False, False)
+    a = run.keep(edges)
+    last = run.keep(run.compose(a, a))
+    assert len(run.tables) == 2
+    assert _exchanges(run.compose(a, a)) == 0
+    assert _exchanges(run.compose(last, a)) == 1 and len(run.tables) == 2
+    run.close(spark)
+    plain = _Run("test", LayoutPolicy(broadcast_rows=0, hint="merge", keyed=False), False, False)
+    assert _exchanges(plain.compose(last, a)) == 2
+    for method in ("smart", "minimal"):
+        got = closure(edges, method, policy=LayoutPolicy(broadcast_rows=0, hint="merge"), dedup="none")
+        assert got.rows == 1830
+
+
+def test_resumed_rounds(spark, tmp_path):
+    edges = [(k, k + 1) for k in range(12)] + [(3, 0)]
+    policy = LayoutPolicy(resume=str(tmp_path / "rounds"))
+    part = closure(frame(spark, edges), "semi_naive", policy=policy, max_rounds=4)
+    whole = closure(frame(spark, edges), "semi_naive", policy=policy)
+    alone = closure(frame(spark, edges), "semi_naive")
+    assert part.rounds == 4 and whole.rounds == alone.rounds - 4
+    assert sorted(map(tuple, whole.df.collect())) == sorted(search(edges)) == sorted(map(tuple, alone.df.collect()))
