@@ -79,6 +79,22 @@ class Sum(Operator):
         return self.left.apply(p).unionByName(self.right.apply(p)).distinct()
 
 
+@dataclass(frozen=True)
+class Permuted(Operator):
+    """Each of ``columns`` takes the value of the one at its place in ``source``, where every one of ``conditions`` has a row."""
+
+    columns: tuple[str, ...]
+    source: tuple[str, ...]
+    conditions: tuple[DataFrame, ...] = ()
+
+    def apply(self, p: DataFrame) -> DataFrame:
+        taken = dict(zip(self.columns, self.source, strict=True))
+        out = p.select(*(F.col(taken.get(c, c)).alias(c) for c in p.columns))
+        for met in self.conditions:  # one row or none
+            out = out.crossJoin(F.broadcast(met)).drop("met")
+        return out
+
+
 @dataclass(frozen=True)
 class StepRelation(Operator):
     """``steps`` has ``in_c`` and ``out_c`` for every column c in ``columns``; other columns of a relation pass."""

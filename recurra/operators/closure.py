@@ -37,6 +37,7 @@ class ClosureResult:
     rounds: int
     multiplications: int
     trace: list[Step] = field(default_factory=list)
+    work: list[tuple[str, int, int]] = field(default_factory=list)  # ("sort", "read" or "write", which relation, its rows)
 
 
 def _product(left: DataFrame, right: DataFrame, hops: bool, salt: tuple[str, ...] = ()) -> DataFrame:
@@ -67,6 +68,9 @@ class _Run:
         self.method, self.policy, self.dedup, self.hops = method, policy, dedup, hops
         self.products, self.rounds, self.trace = 0, 0, []
         self.tables: list[str] = []
+        self.work: list[tuple[str, int, int]] = []
+        self.joined: list[Rel] = []  # held, so that their identities in ``work`` stay their own
+        self.reducer: DataFrame | None = None
 
     def set_of(self, df: DataFrame) -> DataFrame:
         if self.hops:
@@ -74,7 +78,9 @@ class _Run:
         return df.distinct() if self.dedup else df
 
     def keep(self, df: DataFrame) -> Rel:
-        return materialise(df, self.policy)
+        out = materialise(df, self.policy)
+        self.work.append(("write", id(out), out.rows))
+        return out
 
     def by_key(self, rel: Rel, key: str) -> DataFrame:
         """The relation in buckets of a key: written when first asked for."""
@@ -113,6 +119,12 @@ class _Run:
         self.products += 1
         if not left.rows or not right.rows:
             return left.df.limit(0)
+        self.joined += [left, right]
+        # What a merge join does: its left side sorted each time, its right side once, and both read.
+        self.work += [("sort", id(left), left.rows), ("read", id(left), left.rows)]
+        if not any(kind == "sort" and which == id(right) for kind, which, _ in self.work):
+            self.work.append(("sort", id(right), right.rows))
+        self.work.append(("read", id(right), right.rows))
         rows, hottest = self.expected(left, right)
         per_task = self.policy.rows_per_task
         tasks = min(-(-rows // per_task), 100_000)
@@ -148,13 +160,14 @@ class _Run:
         self.trace.append(Step(self.method, self.rounds, self.products - before, tuples, new, tuples == 0))
 
 
-def closure(edges: DataFrame, method: str = "semi_naive", *, seed: DataFrame | None = None, dedup: str = "auto", with_hops: bool = False, reflexive: bool = False, max_rounds: int | None = None, policy: LayoutPolicy | None = None, mode: str = "delta") -> ClosureResult:
+def closure(edges: DataFrame, method: str = "semi_naive", *, seed: DataFrame | None = None, dedup: str = "auto", with_hops: bool = False, reflexive: bool = False, max_rounds: int | None = None, policy: LayoutPolicy | None = None, mode: str = "delta", reduce: bool = False) -> ClosureResult:
     """``src, dst`` (and ``hops``) of all pairs joined by a walk of one edge or more, or of ``seed`` continued by any walk.
 
     ``method``: ``naive``, ``semi_naive`` (``mode`` ``delta`` or ``powers``), ``smart``, ``smart_fused``, ``delayed``, ``minimal``, ``radixM``, ``radixA,B,...``,
     ``delta_doubling``. ``dedup``: ``none`` promises that no pair has two walks (trees, lists) and saves the shuffles that look for
     repeats; ``auto`` and ``prune`` look for them, which also makes every method stop on cycles. ``mode="powers"`` keeps exact powers
-    apart and therefore needs an acyclic relation or ``max_rounds``. ``reflexive`` adds a pair for each node. Empty edges give
+    apart and therefore needs an acyclic relation or ``max_rounds``. ``reduce``: step by step, only pairs that some edge continues
+    are multiplied (a semi join before each product). ``reflexive`` adds a pair for each node. Empty edges give
     an empty closure (or the seed). ``seed`` rows are kept as given, less repeats and null ends.
     """
     policy = policy or LayoutPolicy()
@@ -162,6 +175,8 @@ def closure(edges: DataFrame, method: str = "semi_naive", *, seed: DataFrame | N
     run = _Run(method, policy, dedup != "none", with_hops)
     one = F.lit(1).cast("int").alias("hops")
     a = run.keep(run.set_of(edges.select("src", "dst", *([one] if with_hops else []))))
+    if reduce:
+        run.reducer = run.keep(edges.select(F.col("src").alias("dst")).where("dst IS NOT NULL").distinct()).df
     if seed is None:
         start, own = a, True
     else:
@@ -187,7 +202,7 @@ def closure(edges: DataFrame, method: str = "semi_naive", *, seed: DataFrame | N
         loops = nodes.select(F.col("n").alias("src"), F.col("n").alias("dst"), *([F.lit(0).cast("int").alias("hops")] if with_hops else []))
         df = df.where("src <> dst").union(loops)
         rows = -1
-    return ClosureResult(df, rows, run.rounds, run.products, run.trace)
+    return ClosureResult(df, rows, run.rounds, run.products, run.trace, run.work)
 
 
 def _naive(run: _Run, a: Rel, start: Rel, most: int | None) -> Segments:
@@ -208,6 +223,10 @@ def _delta(run: _Run, a: Rel, start: Rel, most: int | None) -> Segments:
     answer, last = Segments(run.policy), start
     answer.append(start)
     while last.rows and (most is None or run.rounds < most):
+        if run.reducer is not None:
+            last = run.keep(last.df.join(run.reducer, "dst", "left_semi").select(*last.df.columns))
+            if not last.rows:
+                break
         found = Rel(run.compose(last, a), last.rows)
         if run.dedup or run.hops:
             # One job when the answer can be read in place: the product is not counted before it is compared.

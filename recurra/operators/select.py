@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from recurra.functions.keys import step_path
 from recurra.operators.closure import ClosureResult, closure
-from recurra.sources.layout import LayoutPolicy, Segments, materialise
+from recurra.sources.layout import LayoutPolicy, Rel, Segments, materialise
 from recurra.sources.schema import reverse
 
 
@@ -51,6 +51,35 @@ def path_length(edges: DataFrame, source, target, most: int | None = None, polic
     return None
 
 
+def path_length_two_sided(edges: DataFrame, source, target, most: int | None = None, policy: LayoutPolicy | None = None) -> int | None:
+    """The same from both ends: the smaller front grows, and the walk is found where the fronts meet."""
+    policy = policy or LayoutPolicy()
+    ahead, back = edges.select(F.col("src").alias("via"), F.col("dst").alias("node")), edges.select(F.col("dst").alias("via"), F.col("src").alias("node"))
+
+    def grow(front: Rel, known: list[Rel], by: DataFrame) -> Rel:
+        near = front.df.select(F.col("node").alias("via"))
+        near = F.broadcast(near) if front.rows <= policy.broadcast_rows else near
+        found = by.join(near, "via").select("node").distinct()
+        for k in known:
+            found = found.join(k.df, "node", "left_anti")
+        return materialise(found, policy)
+
+    first = lambda by, end: materialise(by.where(F.col("via") == end).select("node").distinct(), policy)
+    left, right = [first(ahead, source)], [materialise(edges.sparkSession.createDataFrame([(target,)], edges.select(F.col("dst").alias("node")).schema), policy)]
+    steps = 1
+    # All nodes found so far stay on each side, so that a cycle ends and no shorter walk is missed.
+    while left[-1].rows and right[-1].rows and (most is None or steps <= most):
+        met = left[-1].df.join(right[-1].df, "node", "left_semi").limit(1).count()
+        if met:
+            return steps
+        if left[-1].rows <= right[-1].rows:
+            left.append(grow(left[-1], left, ahead))
+        else:
+            right.append(grow(right[-1], right, back))
+        steps += 1
+    return None
+
+
 def paths(edges: DataFrame, roots: list, most: int | None = None, policy: LayoutPolicy | None = None) -> DataFrame:
     """``src, dst, path`` of all walks from the roots that meet no node twice, with their nodes in order.
 

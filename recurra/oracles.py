@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from recurra.queries import CLOSURES, SWEEP
+from recurra.plans.factor import plan_of
+from recurra.queries import BREAK_EVEN, CLOSURES, DROPS, NAMES, OTHER_SWEEP, OTHERS, PROGRAMS, RADIX_SWEEP, RATIO_SWEEP, SWEEP, VARIANTS
+from recurra.plans.cost import break_even_depths
 
 
 def _successors(rows: str, group: str, order: str, key: str, where: str = "") -> str:
@@ -64,12 +66,11 @@ def hops(edges: str, start: str = "SELECT src, dst, 1 FROM e", head: str = "", m
         least AS (SELECT src, dst, cast(min(hops) AS INTEGER) AS hops FROM walk GROUP BY src, dst) {head or "SELECT src, dst, hops FROM least"}"""
 
 
-_SORT = "CASE WHEN {p} <= 1 THEN 0.0 ELSE 2 * {p} * ceil(ln({p}) / ln(50) - 1e-12) END"
+_SORT = "CASE WHEN {p} <= 1 THEN 0.0 ELSE 2 * {p} * ceil(ln({p}) / ln({buffers}) - 1e-12) END"
 
 
 def _cases(depths: dict[int, list[int]]) -> str:
-    names = {1: "list", 2: "tree2", 3: "tree3"}
-    return "VALUES " + ", ".join(f"('{names[f]}', {f}, {n})" for f, all_ in depths.items() for n in all_)
+    return "VALUES " + ", ".join(f"('{NAMES[f]}', {f}, {n})" for f, all_ in depths.items() for n in all_)
 
 
 def _page_tables(depths: dict[int, list[int]]) -> str:
@@ -80,8 +81,8 @@ def _page_tables(depths: dict[int, list[int]]) -> str:
         FROM (SELECT *, unnest(range(1, n + 1)) AS k FROM c)))"""
 
 
-def _semi_naive_terms(depths) -> str:
-    page = _SORT.format(p="page")
+def _semi_naive_terms(depths, buffers=50, create=7, destroy=10) -> str:
+    page = _SORT.format(p="page", buffers=buffers)
     return f"""{_page_tables(depths)}, t AS (
       SELECT family, n, 'sort_base' AS term, sum({page}) FILTER (k = 1) AS io FROM p GROUP BY family, n
       UNION ALL SELECT family, n, 'read_base', n * sum(page) FILTER (k = 1) FROM p GROUP BY family, n
@@ -89,11 +90,11 @@ def _semi_naive_terms(depths) -> str:
       UNION ALL SELECT family, n, 'write_powers', sum(page) FROM p GROUP BY family, n
       UNION ALL SELECT family, n, 'read_powers', sum(page) FROM p GROUP BY family, n
       UNION ALL SELECT family, n, 'write_answer', ceil(sum(tup) / 200.0) FROM p GROUP BY family, n
-      UNION ALL SELECT family, n, 'temporaries', n * 17 + 7 FROM c)"""
+      UNION ALL SELECT family, n, 'temporaries', n * {create + destroy} + {create} FROM c)"""
 
 
-def _smart_terms(depths) -> str:
-    page, below = _SORT.format(p="page"), _SORT.format(p="below")
+def _smart_terms(depths, buffers=50, create=7, destroy=10) -> str:
+    page, below = _SORT.format(p="page", buffers=buffers), _SORT.format(p="below", buffers=buffers)
     return f"""{_page_tables(depths)},
       l AS (SELECT a.*, 2 ** m AS b, m FROM (SELECT *, unnest(range(0, 13)) AS m FROM c) a WHERE 2 ** m <= n),
       q AS (SELECT l.family, l.n, l.m, p.page, p.upto AS upto_b, coalesce((SELECT x.upto FROM p x WHERE x.family = l.family AND x.n = l.n AND x.k = l.b - 1), 0) AS upto_before,
@@ -107,7 +108,7 @@ def _smart_terms(depths) -> str:
       UNION ALL SELECT family, n, 'read_powers', coalesce(sum(page) FILTER (m > 0), 0) FROM r GROUP BY family, n
       UNION ALL SELECT family, n, 'write_products', coalesce(sum(made) FILTER (m > 0), 0) FROM r GROUP BY family, n
       UNION ALL SELECT family, n, 'append_powers', coalesce(sum(page) FILTER (m > 0), 0) FROM r GROUP BY family, n
-      UNION ALL SELECT family, n, 'temporaries', max(m) * 17 + 7 FROM r GROUP BY family, n)"""
+      UNION ALL SELECT family, n, 'temporaries', max(m) * {create + destroy} + {create} FROM r GROUP BY family, n)"""
 
 
 def _terms(body: str, method: str) -> str:
@@ -115,10 +116,88 @@ def _terms(body: str, method: str) -> str:
       UNION ALL SELECT family, n::INTEGER, '{method}', 'total', round(sum(io), 4)::DOUBLE FROM t GROUP BY family, n"""
 
 
+def _radix_terms(depths, method: str) -> str:
+    """Levels (base, radix) of a form up to the largest depth are written out; the rest follows from the sizes of powers."""
+    most = max(n for all_ in depths.values() for n in all_)
+    levels = []
+    for level, (base, m) in enumerate(plan_of(method).levels()):
+        if base > most:
+            break
+        levels.append(f"({level}, {base}, {m})")
+    sort = lambda x: _SORT.format(p=x, buffers=50)
+    return f"""{_page_tables(depths)},
+      plan(level, base, m) AS (VALUES {", ".join(levels)}),
+      l AS (SELECT family, n, level, base, m FROM c, plan WHERE base <= n),
+      pw AS (SELECT l.*, i * base AS k, i FROM l, range(1, 6) r(i) WHERE i < m AND i * base <= n),
+      s AS (SELECT pw.*, p.page, p.upto, (SELECT x.upto FROM p x WHERE x.family = pw.family AND x.n = pw.n AND x.k = least(pw.k + pw.base - 1, pw.n)) AS after,
+        (SELECT x.page FROM p x WHERE x.family = pw.family AND x.n = pw.n AND x.k = pw.base) AS base_page FROM pw JOIN p ON p.family = pw.family AND p.n = pw.n AND p.k = pw.k),
+      v AS (SELECT family, n, level, base, max(base_page) AS base_page, count(*) FILTER (i > 1) AS inners, coalesce(sum(page + {sort("page")} + base_page) FILTER (i > 1), 0) AS inner_io,
+        sum(page) AS pages, coalesce(sum(page) FILTER (i > 1), 0) AS inner_pages, ceil(sum(after - upto) / 200.0) AS made FROM s GROUP BY family, n, level, base),
+      w AS (SELECT v.*, ceil(coalesce((SELECT x.upto FROM p x WHERE x.family = v.family AND x.n = v.n AND x.k = v.base - 1), 0) / 200.0) AS below FROM v),
+      t AS (
+      SELECT family, n, 'sort_powers' AS term, sum(2 * {sort("base_page")}) AS io FROM w GROUP BY family, n
+      UNION ALL SELECT family, n, 'write_powers', sum(base_page) FROM w GROUP BY family, n
+      UNION ALL SELECT family, n, 'inner_powers', sum(inner_io) FROM w GROUP BY family, n
+      UNION ALL SELECT family, n, 'sort_answer', coalesce(sum({sort("below")}) FILTER (level > 0), 0) FROM w GROUP BY family, n
+      UNION ALL SELECT family, n, 'read_powers', coalesce(sum(pages) FILTER (level > 0), 0) FROM w GROUP BY family, n
+      UNION ALL SELECT family, n, 'write_products', coalesce(sum(made) FILTER (level > 0), 0) FROM w GROUP BY family, n
+      UNION ALL SELECT family, n, 'append_powers', sum(CASE WHEN level > 0 THEN pages ELSE inner_pages END) FROM w GROUP BY family, n
+      UNION ALL SELECT family, n, 'temporaries', (sum(inners) + max(level)) * 17 + 7 FROM w GROUP BY family, n)"""
+
+
+def _total(body: str) -> str:
+    return f"SELECT family, n, sum(io) AS io FROM ({body} SELECT * FROM t) GROUP BY family, n"
+
+
+def _ratios(depths, **params) -> str:
+    """``family, n, ratio`` of step by step to repeated squaring."""
+    return f"SELECT family, n, a.io / b.io AS ratio FROM ({_total(_semi_naive_terms(depths, **params))}) a JOIN ({_total(_smart_terms(depths, **params))}) b USING (family, n)"
+
+
 def _ratio(fanout: int) -> str:
-    one = {fanout: SWEEP[fanout]}
-    total = lambda body: f"SELECT family, n, sum(io) AS io FROM ({body} SELECT * FROM t) GROUP BY family, n"
-    return f"SELECT a.family, a.n::INTEGER AS depth, round(a.io / b.io, 4)::DOUBLE AS ratio FROM ({total(_semi_naive_terms(one))}) a JOIN ({total(_smart_terms(one))}) b ON a.family = b.family AND a.n = b.n"
+    return f"SELECT family, n::INTEGER AS depth, round(ratio, 4)::DOUBLE AS ratio FROM ({_ratios({fanout: RATIO_SWEEP[fanout]})})"
+
+
+def _drops() -> str:
+    both = {f: sorted({x for n in all_ for x in (n - 1, n)}) for f, all_ in DROPS.items()}
+    at = " OR ".join(f"(b.family = '{NAMES[f]}' AND b.n = {n})" for f, all_ in DROPS.items() for n in all_)
+    return f"WITH r AS ({_ratios(both)}) SELECT b.family, b.n::INTEGER AS depth, round(a.ratio, 4)::DOUBLE AS before, round(b.ratio, 4)::DOUBLE AS at, b.ratio < a.ratio AS drops FROM r a JOIN r b ON a.family = b.family AND a.n = b.n - 1 WHERE {at}"
+
+
+def _break_even() -> str:
+    depths = {f: break_even_depths(f, most) for f, most in BREAK_EVEN.items()}
+    return f"SELECT family, min(n) FILTER (ratio < 1)::INTEGER AS first_below, max(n) FILTER (ratio >= 1)::INTEGER AS last_not_below FROM ({_ratios(depths)}) GROUP BY family"
+
+
+def _method_ratios() -> str:
+    semi = _total(_semi_naive_terms(OTHER_SWEEP))
+    return " UNION ALL ".join(f"SELECT family, n::INTEGER AS depth, '{m}' AS method, round(a.io / b.io, 4)::DOUBLE AS ratio FROM ({semi}) a JOIN ({_total(_radix_terms(OTHER_SWEEP, m))}) b USING (family, n)" for m in OTHERS)
+
+
+def _radix_io() -> str:
+    return " UNION ALL ".join(f"SELECT * FROM ({_terms(_radix_terms(RADIX_SWEEP, m), m)})" for m in OTHERS)
+
+
+def _variants() -> str:
+    return " UNION ALL ".join(f"SELECT '{name}' AS parameter, family, n::INTEGER AS depth, {v}::DOUBLE AS value, round(ratio, 4)::DOUBLE AS ratio FROM ({_ratios({f: [n]}, **{name: v})})" for name, values, f, n in VARIANTS for v in values)
+
+
+def _choices() -> str:
+    walks = lambda a, b: f"(SELECT sum(i * o) FROM (SELECT dst AS k, count(*) AS i FROM ({a}) GROUP BY dst) JOIN (SELECT src AS k, count(*) AS o FROM ({b}) GROUP BY src) USING (k))"
+    return f"""SELECT 'bound order chain' AS question, 'semi_naive' AS choice UNION ALL SELECT 'part hop', CASE WHEN {walks(_S2P, _P2S)} < {walks(_P2S, _S2P)} THEN 'swapped' ELSE 'direct' END
+      UNION ALL SELECT family || ' of ' || n, CASE WHEN ratio <= 1 THEN 'semi_naive' ELSE 'smart' END FROM ({_ratios({1: [256, 2048], 2: [15, 16], 3: [6, 8]})})"""
+
+
+#: Rounds and products of each form on a tree of depth n, its last, empty powers included; all make the same pairs.
+_ROUNDS = """WITH t AS (SELECT least(count(*), 1023) AS nodes FROM customer), d AS (SELECT floor(log2(nodes))::BIGINT AS n FROM t),
+  l AS (SELECT n, floor(log2(n))::BIGINT AS two, floor(ln(n) / ln(3) + 1e-9)::BIGINT AS three, 1 + (SELECT count(*) FROM range(0, 20) r(j) WHERE 3 * 2 ** j <= n) AS late FROM d),
+  pairs AS (SELECT sum(floor(log2(c_custkey + 1)))::BIGINT AS tuples FROM customer WHERE c_custkey BETWEEN 1 AND 1022)
+  SELECT v.method, v.operator, v.operand, v.rounds::INTEGER AS rounds, v.products::INTEGER AS products, tuples FROM pairs, (
+    SELECT 'semi_naive' AS method, 'same' AS operator, 'last' AS operand, n AS rounds, n AS products FROM l
+    UNION ALL SELECT 'smart', 'different', 'complete', two + 1, 2 * two + 1 FROM l
+    UNION ALL SELECT 'delayed', 'different', 'complete', late, 2 * late FROM l
+    UNION ALL SELECT 'minimal', 'different', 'complete', three + 1, 3 * three + 1 + (2 * 3 ** three <= n)::INTEGER FROM l
+    UNION ALL SELECT 'delta_doubling', 'different', 'last', two + 1, 3 * two + 2 FROM l) v"""
 
 
 def _power(edges: str, k: int) -> str:
@@ -129,6 +208,32 @@ def _power(edges: str, k: int) -> str:
 _TREE31 = _tree("customer", "c_custkey", 2, "AND c_custkey < 31")
 
 PLAIN = {
+    "cost_ratio_drops": _drops(),
+    "cost_break_even": _break_even(),
+    "cost_ratio_methods": _method_ratios(),
+    "cost_radix_io": _radix_io(),
+    "cost_buffer_sweep": _variants(),
+    "optimizer_choices": _choices(),
+    "observed_rounds_by_method": _ROUNDS,
+    "seminaive_reduced_containment": closed(EDGES["containment"]),
+    "path_exists_two_sided": hops(EDGES["tree2_orders"], start="SELECT src, dst, 1 FROM e WHERE src IN (0, 3, 5)", head="SELECT p.source::BIGINT AS source, p.target::BIGINT AS target, hops FROM (VALUES (0, 1000), (3, 1000), (5, 4)) p(source, target) LEFT JOIN least ON src = p.source AND dst = p.target"),
+    "interval_join_parts": "SELECT s_suppkey, p_partkey FROM supplier JOIN part ON p_partkey BETWEEN s_suppkey * 7 AND s_suppkey * 7 + 20",
+    "approx_reach": closed(EDGES["order_chain"], head="SELECT true AS close, count(DISTINCT src) AS sources FROM reach"),
+    "hop_maps": hops(EDGES["nation_trade"], head="SELECT src, count(*) AS kinds, max(n) FILTER (hops = 1) AS direct, count(*) FILTER (n > 1) AS several, sum(n * hops)::BIGINT AS total_hops FROM (SELECT src, hops, count(*) AS n FROM least GROUP BY src, hops) GROUP BY src"),
+    "rollup_reach_by_depth": closed(EDGES["tree2_customer_all"], head="SELECT a, b, count(*) AS n FROM (SELECT floor(log2(src + 1))::INTEGER AS a, floor(log2(dst + 1))::INTEGER AS b FROM reach) GROUP BY ROLLUP (a, b)"),
+    "grouping_sets_reach_by_depth": closed(EDGES["tree2_customer_all"], head="SELECT a, b, count(*) AS n FROM (SELECT floor(log2(src + 1))::INTEGER AS a, floor(log2(dst + 1))::INTEGER AS b FROM reach) GROUP BY GROUPING SETS ((a), (b), ())"),
+    "orders_in_a_month": "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderdate::DATE RANGE BETWEEN INTERVAL 30 DAYS PRECEDING AND CURRENT ROW) AS n FROM orders",
+    "sorted_reach": closed(EDGES["order_chain"], head="SELECT src, count(*) AS reach FROM reach GROUP BY src ORDER BY reach DESC, src"),
+    "edge_list_source": "SELECT (k - 1) // 3 AS src, k AS dst FROM range(1, 121) t(k)",
+    "gini_of_reach": closed(EDGES["nation_trade"], head="SELECT round(2 * sum(reach * i)::DOUBLE / (count(*) * sum(reach)) - (count(*) + 1)::DOUBLE / count(*), 6) AS gini FROM (SELECT reach, row_number() OVER (ORDER BY reach) AS i FROM (SELECT src, count(*) AS reach FROM reach GROUP BY src))"),
+    "arrow_tree_parents": "SELECT c_custkey AS dst, (c_custkey - 1) // 3 AS src FROM customer WHERE c_custkey >= 1",
+    "rule_legality": "SELECT * FROM (VALUES " + ", ".join(f"('{name}', {str(legal).lower()})" for name, _, legal in PROGRAMS) + ") v(program, legal)",
+    "rule_permuted": f"WITH RECURSIVE e AS ({EDGES['nation_trade']}), r(src, dst) AS (SELECT src, dst FROM e UNION SELECT e.dst, r.src FROM r JOIN e ON r.dst = e.src) SELECT src, dst FROM r",
+    "rule_condition": closed(EDGES["nation_trade"], head=f"SELECT src, dst FROM reach WHERE EXISTS (SELECT 1 FROM ({EDGES['part_hop']}))"),
+    "stream_distinct_edges": "SELECT DISTINCT user_id::VARCHAR AS src, event_type AS dst FROM events",
+    "stream_reached_events": closed(EDGES["tree2_customer_all"], head="SELECT event_id, dst FROM events JOIN reach ON event_id = src"),
+    "late_edges": "SELECT count(*) FILTER (epoch_ms(ts) >= (SELECT (min(epoch_ms(ts)) + max(epoch_ms(ts))) // 2 FROM events)) AS kept, count(*) FILTER (epoch_ms(ts) < (SELECT (min(epoch_ms(ts)) + max(epoch_ms(ts))) // 2 FROM events)) AS dropped FROM events",
+    **{f"round_trip_{kind}": EDGES["nation_trade"] for kind in ("csv", "json", "orc", "parquet")},
     "paths_few": f"""WITH RECURSIVE e AS ({_TREE31}), p(src, dst, path) AS (SELECT src, dst, src || '>' || dst FROM e WHERE src IN (0, 2)
         UNION ALL SELECT p.src, e.dst, p.path || '>' || e.dst FROM p JOIN e ON p.dst = e.src) SELECT src, dst, path FROM p""",
     "paths_skip_list": f"""WITH RECURSIVE e AS ({EDGES['skip_list']}), p(src, dst, path, k) AS (SELECT src, dst, src || '>' || dst, 1 FROM e WHERE src = 5
@@ -184,7 +289,7 @@ PLAIN = {
         ('semi_naive', 0, 2), ('semi_naive', 1, 6), ('semi_naive', 2, 14), ('semi_naive', 3, 30),
         ('smart', 0, 2), ('smart', 1, 6), ('smart', 2, 30)) t(method, step, answer)""",
     "descendant_count_topk": closed(EDGES["tree2_orders"], head="SELECT src, count(*) AS reach FROM reach GROUP BY src ORDER BY reach DESC, src LIMIT 10"),
-    "revenue_rollup_containment": closed(f"SELECT * FROM ({EDGES['containment']}) WHERE dst NOT LIKE 'L%'", head="SELECT src, round(sum(v), 0) AS revenue, count(*) AS orders FROM reach JOIN (SELECT 'O' || l_orderkey AS dst, sum(l_extendedprice) AS v FROM lineitem GROUP BY 1) USING (dst) GROUP BY src"),
+    "revenue_rollup_containment": closed(f"SELECT * FROM ({EDGES['containment']}) WHERE dst NOT LIKE 'L%'", head="SELECT src, (sum(v) * 100)::BIGINT AS revenue_cents, count(*) AS orders FROM reach JOIN (SELECT 'O' || l_orderkey AS dst, sum(l_extendedprice::DECIMAL(18, 2)) AS v FROM lineitem GROUP BY 1) USING (dst) GROUP BY src"),
     "cube_reach_by_depth": closed(EDGES["tree2_customer"], head="SELECT a, b, count(*) AS n, grouping(a, b)::INTEGER AS g FROM (SELECT floor(log2(src + 1))::INTEGER AS a, floor(log2(dst + 1))::INTEGER AS b FROM reach) GROUP BY CUBE (a, b)"),
     "rank_nodes_by_reach": closed(EDGES["nation_trade"], head="SELECT src, reach, rank() OVER (ORDER BY reach DESC)::INTEGER AS rnk, dense_rank() OVER (ORDER BY reach DESC)::INTEGER AS dense, round(percent_rank() OVER (ORDER BY reach DESC), 4) AS share FROM (SELECT src, count(*) AS reach FROM reach GROUP BY src)"),
     "roots_and_leaves": f"WITH e AS ({EDGES['containment']}) SELECT kind, count(*) AS n, min(node) AS least FROM (SELECT coalesce(a.n, b.n) AS node, CASE WHEN b.n IS NULL THEN 'root' WHEN a.n IS NULL THEN 'leaf' ELSE 'inner' END AS kind FROM (SELECT DISTINCT src AS n FROM e) a FULL JOIN (SELECT DISTINCT dst AS n FROM e) b ON a.n = b.n) GROUP BY kind",
@@ -209,6 +314,6 @@ def _method(edges: str, how: dict) -> str:
 
 
 def oracle_sql() -> dict[str, str]:
-    """Without an entry: counts of rounds and products, measured page costs, plan sweeps. They are held against closed forms in tests."""
+    """Without an entry: ``observed_io`` and ``observed_cpu``, which show what runs really did."""
     out = {f"edges_{name}": sql for name, sql in EDGES.items()}
     return out | {name: _method(edges, how) for name, _, edges, how in CLOSURES} | PLAIN

@@ -9,7 +9,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recurra.operators.algebra import ColumnwiseOperator, Operator, StepRelation
+from recurra.operators.algebra import ColumnwiseOperator, Operator, Permuted, Prod, StepRelation
 
 
 class RuleError(ValueError):
@@ -106,30 +106,55 @@ def compile_rule(rule: Rule, tables: dict[str, DataFrame], columns: tuple[str, .
 
     A position whose variable is the same in head and recursive atom passes. Each group of connected stored atoms makes a step on the
     positions whose variables it binds on both sides; several groups make a columnwise operator. An atom group without a
-    position is a condition and needs a match anywhere; rules that permute positions have no step relation and are
-    refused.
+    position is a condition and needs a match anywhere. A variable that the head only takes from another position of the recursive
+    atom passes there: such a rule first permutes columns and has no step relation, so its star is iterated on the answer.
     """
     rule.validate()
     if len(columns) != len(rule.head.variables):
         raise RuleError("one column for each position of the head is needed")
     before, after = rule.recursive[0].variables, rule.head.variables
+    stored = {v for a in rule.stored for v in a.variables}
+    order = _permutation(before, after, stored)
+    before = tuple(before[j] for j in order)
     moving = [k for k in range(len(columns)) if before[k] != after[k]]
-    steps, covered = [], set()
+    steps, covered, conditions = [], set(), []
     for group in _connected(list(rule.stored)):
         bound = {v for a in group for v in a.variables}
         own = [k for k in range(len(columns)) if before[k] in bound or (k in moving and after[k] in bound)]
+        body = _body(group, tables)
         if not own:
-            raise RuleError("a group of atoms touches no position of the recursive atom")
+            conditions.append(body.limit(1).select(F.lit(1).alias("met")))
+            continue
         if not all(before[k] in bound and after[k] in bound for k in own):
             raise RuleError("a position is not bound on both sides by one group of atoms")
-        body = _body(group, tables)
         steps.append(StepRelation(tuple(columns[k] for k in own), body.select(*(F.col(before[k]).alias(f"in_{columns[k]}") for k in own), *(F.col(after[k]).alias(f"out_{columns[k]}") for k in own)).distinct()))
         covered |= set(own)
     if not set(moving) <= covered:
         raise RuleError("a position changes without a stored relation")
-    if not steps:
-        raise RuleError("the rule has no stored atom")
-    return steps[0] if len(steps) == 1 else ColumnwiseOperator(tuple(steps))
+    permuted = order != tuple(range(len(columns)))
+    if not steps and not permuted:
+        raise RuleError("the rule has no stored atom that it steps along")
+    for met in conditions:  # one row or none
+        steps = [StepRelation(s.columns, s.steps.crossJoin(F.broadcast(met)).drop("met")) for s in steps]
+    step = None if not steps else steps[0] if len(steps) == 1 else ColumnwiseOperator(tuple(steps))
+    if not permuted:
+        return step
+    turned = Permuted(tuple(columns), tuple(columns[j] for j in order), tuple(conditions) if step is None else ())
+    return turned if step is None else Prod(step, turned)
+
+
+def _permutation(before: tuple[str, ...], after: tuple[str, ...], stored: set[str]) -> tuple[int, ...]:
+    """For each position of the head the one of the recursive atom that it takes: its own, unless its variable comes from another."""
+    order: list[int | None] = [None] * len(after)
+    for k, v in enumerate(after):
+        if v != before[k] and v not in stored and v in before:
+            order[k] = before.index(v)
+    left = [j for j in range(len(before)) if j not in order]
+    for k in range(len(after)):
+        if order[k] is None and k in left:
+            order[k] = k
+            left.remove(k)
+    return tuple(left.pop(0) if j is None else j for j in order)
 
 
 def exit_relation(rules: list[Rule], tables: dict[str, DataFrame], columns: tuple[str, ...] = ("src", "dst")) -> DataFrame:

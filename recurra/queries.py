@@ -9,19 +9,21 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from recurra.functions.keys import fingerprint
-from recurra.functions.udfs import RadixSchedule, TreeEdges, local_closure
+from recurra.functions.udfs import RadixSchedule, TreeEdges, local_closure, reach_gini, tree_parent_udf
 from recurra.operators import select
 from recurra.operators.algebra import ONE, ZERO, StepRelation, residual
 from recurra.operators.closure import chain_closure, closure, power, power_profile, recursive_cte
+from recurra.operators.ranges import interval_join
 from recurra.operators.swap import inner_sizes, swap_closure
-from recurra.plans import cost, optimizer
+from recurra.plans import cost, meter, optimizer
 from recurra.plans.factor import METHODS, best_radix, multiplications
-from recurra.plans.rules import solve
+from recurra.plans.rules import RuleError, compile_rule, parse_rule, solve
 from recurra.shipping import ship
 from recurra.sources import relations as rel
-from recurra.sources.layout import LayoutPolicy
+from recurra.sources.layout import LayoutPolicy, scratch
+from recurra.sources.readers import EdgeListSource, read_edges, write_edges
 from recurra.sources.relations import table
-from recurra.streaming.incremental import IncrementalClosure, chain_edges, edge_counts, reached_events
+from recurra.streaming.incremental import IncrementalClosure, chain_edges, distinct_edges, drained, edge_counts, reached_events, split_late
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -227,9 +229,11 @@ def rule_same_generation(s, d):
     return solve(program, {"up": e, "down": e}, "smart")
 
 
+NAMES = {1: "list", 2: "tree2", 3: "tree3"}
+
+
 def _families(depths: dict[int, list[int]], methods: tuple[str, ...]) -> list[tuple[str, int, int, str]]:
-    names = {1: "list", 2: "tree2", 3: "tree3"}
-    return [(names[f], f, n, m) for f, all_ in depths.items() for n in all_ for m in methods]
+    return [(NAMES[f], f, n, m) for f, all_ in depths.items() for n in all_ for m in methods]
 
 
 def cost_tup_profile(s, d):
@@ -237,6 +241,13 @@ def cost_tup_profile(s, d):
     return s.createDataFrame(rows, "family string, depth int, k int, tup long")
 
 
+#: Depths around which the published ratio drops, up to the largest that its figure shows.
+RATIO_SWEEP = {1: [8, 16, 64, 255, 256, 511, 512, 1023, 1024, 2047, 2048, 2049, 4095, 4096], 2: [8, 15, 16, 17, 30, 31, 32, 33, 63, 64], 3: [6, 7, 8, 9, 15, 16, 31, 32, 63, 64]}
+DROPS = {1: [256, 512, 1024, 2048, 4096], 2: [16, 32, 64], 3: [16, 32, 64]}
+BREAK_EVEN = {1: 4096, 2: 64, 3: 64}
+OTHERS = ("delayed", "minimal", "radix4", "radix5")
+OTHER_SWEEP = {1: [16, 64, 256, 512, 1024], 2: [8, 12, 16, 24, 30], 3: [6, 8, 12]}
+RADIX_SWEEP = {1: [64, 256], 2: [8, 12], 3: [6]}
 SWEEP = {1: [8, 16, 64, 255, 256, 257, 511, 512], 2: [8, 15, 16, 17, 30], 3: [6, 7, 8, 9]}
 
 
@@ -250,12 +261,30 @@ def cost_smart_io(s, d):
 
 def _ratio(fanout: int, name: str) -> Query:
     def query(s, d):
-        rows = [(name, n, round(cost.io_ratio(cost.TupProfile.tree(fanout, n)), 4)) for n in SWEEP[fanout]]
+        rows = [(name, n, round(cost.io_ratio(cost.TupProfile.tree(fanout, n)), 4)) for n in RATIO_SWEEP[fanout]]
         return s.createDataFrame(rows, "family string, depth int, ratio double")
 
     return query
 
 
+def cost_ratio_drops(s, d):
+    """The ratio just before each depth and at it: it falls wherever another square has to be made."""
+    ratio = lambda f, n: cost.io_ratio(cost.TupProfile.tree(f, n))
+    rows = [(NAMES[f], n, round(ratio(f, n - 1), 4), round(ratio(f, n), 4), ratio(f, n) < ratio(f, n - 1)) for f, all_ in DROPS.items() for n in all_]
+    return s.createDataFrame(rows, "family string, depth int, before double, at double, drops boolean")
+
+
+def cost_break_even(s, d):
+    """First depth at which step by step is cheaper, and the last at which it is not."""
+    return s.createDataFrame([(NAMES[f], *cost.break_even(f, most=most)) for f, most in BREAK_EVEN.items()], "family string, first_below int, last_not_below int")
+
+
+def cost_ratio_methods(s, d):
+    """Step by step over each other form, in expected pages."""
+    rows = [(name, n, m, round(cost.io_ratio(cost.TupProfile.tree(f, n), m), 4)) for name, f, n, m in _families(OTHER_SWEEP, OTHERS)]
+    return s.createDataFrame(rows, "family string, depth int, method string, ratio double")
+
+
 def cost_radix_table(s, d):
     best, no_worse = best_radix(10)
     rows = [(m, round(multiplications(f"radix{m}", 1024), 4), m == best, m in no_worse) for m in range(2, 11)]
@@ -273,14 +302,17 @@ def cost_overcompute(s, d):
 
 
 def cost_radix_io(s, d):
-    return cost.cost_table(s, _families({1: [64, 256], 2: [8, 12], 3: [6]}, ("delayed", "minimal", "radix4", "radix5")))
+    return cost.cost_table(s, _families(RADIX_SWEEP, OTHERS))
+
+
+#: (parameter, its values, fan-out, depth)
+VARIANTS = [("buffers", [10, 50, 200, 1000], 2, 15), ("create", [0, 7, 50, 500], 1, 64), ("destroy", [0, 10, 50, 500], 1, 64), ("buffers", [10, 200], 3, 9), ("create", [50], 2, 15)]
 
 
 def cost_buffer_sweep(s, d):
-    p = cost.TupProfile.tree(2, 15)
-    rows = [("buffers", float(v), round(r, 4)) for v, r in cost.sweep(p, "buffers", [10, 50, 200, 1000])]
-    rows += [("create", float(v), round(r, 4)) for v, r in cost.sweep(cost.TupProfile.list(64), "create", [0, 7, 50, 500])]
-    return s.createDataFrame(rows, "parameter string, value double, ratio double")
+    """The ratio by the number of buffers and by what temporaries cost, each with the other parameters as published."""
+    rows = [(name, NAMES[f], n, float(v), round(r, 4)) for name, values, f, n in VARIANTS for v, r in cost.sweep(cost.TupProfile.tree(f, n), name, values)]
+    return s.createDataFrame(rows, "parameter string, family string, depth int, value double, ratio double")
 
 
 def trace_levels(s, d):
@@ -307,15 +339,35 @@ def observed_rounds_by_method(s, d):
     return s.createDataFrame(rows, "method string, operator string, operand string, rounds int, products int, tuples long")
 
 
-def observed_sim_pages(s, d):
-    """Page cost from measured powers, beside that of the closed form."""
+#: Relations whose work is counted or timed: (fan-out, depth).
+OBSERVED = [(1, 8), (1, 24), (2, 5), (2, 8), (3, 4), (3, 6)]
+
+
+def _tree_of(s, d, fanout, depth):
+    """A list or complete tree of this depth, over the keys of ``orders``."""
+    return rel.tree_orders(s, d, fanout, cost.TupProfile.tree(fanout, depth).at(1) + 1)
+
+
+def observed_io(s, d):
+    """Pages of what each form really sorted, read and wrote, beside the model's, by family and depth; and both ratios."""
     rows = []
-    for name, edges, fanout, depth in (("tree2", rel.tree_customer(s, d, 2, 255), 2, 7), ("list", rel.list_part(s, d, 24), 1, 24)):
-        seen, exact = cost.TupProfile.measured(edges), cost.TupProfile.tree(fanout, depth)
+    for fanout, depth in OBSERVED:
+        edges, profile, seen, model = _tree_of(s, d, fanout, depth), cost.TupProfile.tree(fanout, depth), {}, {}
         for m in ("semi_naive", "smart", "minimal"):
-            a, b = (sum(cost.io(p, m).values()) for p in (seen, exact))
-            rows.append((name, m, *(round(float(v), 4) for v in (a, b, cost.deviation(a, b)))))
-    return s.createDataFrame(rows, "family string, method string, observed double, expected double, deviation double")
+            seen[m] = cost.observed_io(closure(edges, m, dedup="none").work)
+            model[m] = sum(cost.io(profile, m).values())
+        rows += [(NAMES[fanout], depth, m, *(round(float(v), 4) for v in (seen[m], model[m], cost.deviation(seen[m], model[m]), seen["semi_naive"] / seen[m], model["semi_naive"] / model[m]))) for m in seen]
+    return s.createDataFrame(rows, "family string, depth int, method string, observed double, expected double, deviation double, observed_ratio double, expected_ratio double")
+
+
+def observed_cpu(s, d):
+    """CPU seconds of each form by family and depth, and the ratio of step by step to it; these differ from run to run."""
+    rows = []
+    for fanout, depth in OBSERVED:
+        readings = meter.compare(_tree_of(s, d, fanout, depth), ["semi_naive", "smart", "minimal"], dedup="none")
+        base = max(1e-3, readings["semi_naive"].cpu_s)
+        rows += [(NAMES[fanout], depth, m, round(r.cpu_s, 3), round(base / max(1e-3, r.cpu_s), 3)) for m, r in readings.items()]
+    return s.createDataFrame(rows, "family string, depth int, method string, cpu_s double, ratio double")
 
 
 def _below(s, d):
@@ -330,8 +382,8 @@ def revenue_rollup_containment(s, d):
     """Revenue below every region, nation and customer."""
     tree = rel.containment(s, d).where(~F.startswith("dst", F.lit("L")))
     below = closure(tree, "minimal").df.where(F.startswith("dst", F.lit("O")))
-    value = table(s, d, "lineitem").groupBy(F.concat(F.lit("O"), F.col("l_orderkey").cast("string")).alias("dst")).agg(F.sum("l_extendedprice").alias("v"))
-    return below.join(value, "dst").groupBy("src").agg(F.round(F.sum("v"), 0).alias("revenue"), F.count(F.lit(1)).alias("orders"))
+    value = table(s, d, "lineitem").groupBy(F.concat(F.lit("O"), F.col("l_orderkey").cast("string")).alias("dst")).agg(F.sum(F.col("l_extendedprice").cast("decimal(18,2)")).alias("v"))
+    return below.join(value, "dst").groupBy("src").agg((F.sum("v") * 100).cast("long").alias("revenue_cents"), F.count(F.lit(1)).alias("orders"))
 
 
 def cube_reach_by_depth(s, d):
@@ -445,10 +497,11 @@ def running_tuples(s, d):
 
 
 def optimizer_choices(s, d):
-    """What the optimizer says: bound queries, and whether the swapped loop is smaller."""
+    """What the optimizer says: bound queries, whether a swapped loop is smaller, and what an unbound list and tree would cost."""
     stats = optimizer.estimate(rel.order_chain(s, d))
     direct, swapped = inner_sizes(rel.part_to_supplier(s, d), rel.supplier_to_part(s, d))
     rows = [("bound order chain", optimizer.choose(stats, bound=True)), ("part hop", "swapped" if swapped < direct else "direct")]
+    rows += [(f"{NAMES[f]} of {n}", min(("semi_naive", "smart"), key=lambda m: sum(cost.io(cost.TupProfile.tree(f, n), m).values()))) for f, n in ((1, 256), (1, 2048), (2, 15), (2, 16), (3, 6), (3, 8))]
     return s.createDataFrame(rows, "question string, choice string")
 
 
@@ -479,12 +532,34 @@ def session_edge_counts(s, d):
 def stream_event_chain(s, d):
     """The event chain as a stream with state: all files that are there, then the end."""
     ship(s)
+    return drained(chain_edges(_event_stream(s, d), "0 seconds"))
+
+
+def _event_stream(s, d):
     schema = s.read.parquet(f"{d}/events.parquet").schema
-    stream = s.readStream.schema(schema).parquet(f"{d}/events.parquet*").withColumn("ts", F.col("ts").cast("timestamp"))
-    name = f"chain_{uuid.uuid4().hex}"
-    run = chain_edges(stream).writeStream.format("memory").queryName(name).outputMode("append").trigger(availableNow=True).start()
-    run.awaitTermination()
-    return s.table(name)
+    return s.readStream.schema(schema).parquet(f"{d}/events.parquet*").withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def stream_distinct_edges(s, d):
+    """Users and kinds of events as edges of a stream, repeats gone."""
+    ship(s)
+    edges = _event_stream(s, d).select("ts", F.col("user_id").cast("string").alias("src"), F.col("event_type").alias("dst"))
+    return drained(distinct_edges(edges, "3650 days").select("src", "dst"))
+
+
+def stream_reached_events(s, d):
+    """Each event of a stream joined with what it reaches in the stored closure of the tree of all customers."""
+    ship(s)
+    closed = closure(rel.tree_customer(s, d, 2, None), "minimal", dedup="none").df
+    return drained(reached_events(_event_stream(s, d).select("event_id"), closed))
+
+
+def late_edges(s, d):
+    """How many events are later than a watermark in the middle of their time, and how many are kept."""
+    e = table(s, d, "events").select(F.col("ts").cast("timestamp").alias("ts"))
+    low, high = e.agg(F.min(F.unix_millis("ts")), F.max(F.unix_millis("ts"))).first()
+    kept, dropped = split_late(e, (low + high) // 2)
+    return kept.agg(F.count(F.lit(1)).alias("kept"), F.lit(dropped).cast("long").alias("dropped"))
 
 
 def reached_events_join(s, d):
@@ -493,7 +568,132 @@ def reached_events_join(s, d):
     return reached_events(table(s, d, "events").select("event_id"), closed)
 
 
+def seminaive_reduced_containment(s, d):
+    """Only pairs that some edge continues are multiplied: a selection before each join."""
+    return closure(rel.containment(s, d), "semi_naive", reduce=True).df
+
+
+def path_exists_two_sided(s, d):
+    e = rel.tree_orders(s, d)
+    pairs = [(0, 1000), (3, 1000), (5, 4)]
+    return s.createDataFrame([(a, b, select.path_length_two_sided(e, a, b)) for a, b in pairs], "source long, target long, hops int")
+
+
+def interval_join_parts(s, d):
+    """Suppliers' ranges of part numbers and the parts within."""
+    spans = table(s, d, "supplier").select("s_suppkey", (F.col("s_suppkey") * 7).alias("low"), (F.col("s_suppkey") * 7 + 20).alias("high"))
+    return interval_join(table(s, d, "part").select("p_partkey"), spans, "p_partkey", "low", "high", 32).select("s_suppkey", "p_partkey")
+
+
+def approx_reach(s, d):
+    """Approximate numbers of descendants, and whether they are within their promised error."""
+    reach = closure(rel.order_chain(s, d), "smart", dedup="none").df.groupBy("src").agg(F.approx_count_distinct("dst", 0.02).alias("about"), F.count(F.lit(1)).alias("n"))
+    return reach.groupBy((F.abs(F.col("about") - F.col("n")) <= 0.1 * F.col("n") + 1).alias("close")).agg(F.count(F.lit(1)).alias("sources"))
+
+
+def hop_maps(s, d):
+    """A map of hops to reached nations for each nation, and what map functions make of it."""
+    hops = closure(rel.nation_trade(s, d), "semi_naive", with_hops=True).df.groupBy("src", "hops").agg(F.count(F.lit(1)).alias("n"))
+    maps = hops.groupBy("src").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("hops", "n")))).alias("m"))  # a few hops for each nation
+    more = F.map_filter("m", lambda k, v: v > 1)
+    twice = F.transform_values("m", lambda k, v: v * k)
+    return maps.select("src", F.size(F.map_keys("m")).cast("long").alias("kinds"), F.element_at("m", 1).alias("direct"), F.size(more).cast("long").alias("several"), F.aggregate(F.map_values(twice), F.lit(0).cast("long"), lambda a, v: a + v).alias("total_hops"))
+
+
+def _leveled(s, d):
+    level = lambda c: F.floor(F.log2(F.col(c) + 1)).cast("int")
+    return closure(EDGES["tree2_customer_all"](s, d), "smart", dedup="none").df.select(level("src").alias("a"), level("dst").alias("b"))
+
+
+def rollup_reach_by_depth(s, d):
+    return _leveled(s, d).rollup("a", "b").agg(F.count(F.lit(1)).alias("n"))
+
+
+def grouping_sets_reach_by_depth(s, d):
+    return _leveled(s, d).groupingSets([[F.col("a")], [F.col("b")], []], F.col("a"), F.col("b")).agg(F.count(F.lit(1)).alias("n")).select("a", "b", "n")
+
+
+def orders_in_a_month(s, d):
+    """Orders of the same customer in the 30 days up to each: a frame by range."""
+    days = F.datediff(F.col("o_orderdate"), F.lit("1970-01-01").cast("date"))
+    frame = Window.partitionBy("o_custkey").orderBy("day").rangeBetween(-30, 0)
+    return table(s, d, "orders").select("o_orderkey", "o_custkey", days.alias("day")).select("o_orderkey", F.count(F.lit(1)).over(frame).alias("n"))
+
+
+def sorted_reach(s, d):
+    """A global order by range partitions, and one within partitions of a key."""
+    reach = closure(rel.order_chain(s, d), "minimal", dedup="none").df.groupBy("src").agg(F.count(F.lit(1)).alias("reach"))
+    within = reach.repartition("reach").sortWithinPartitions("reach", "src")
+    return within.orderBy(F.desc("reach"), F.asc("src"))
+
+
+def _round_trip(kind: str) -> Query:
+    def query(s, d):
+        where = f"{scratch(s)}/edges-{kind}-{uuid.uuid4().hex}"
+        write_edges(rel.nation_trade(s, d), where, kind)
+        return read_edges(s, where, kind)
+
+    return query
+
+
+def edge_list_source(s, d):
+    """The complete ternary tree of 121 nodes as a data source of its own."""
+    ship(s)
+    s.dataSource.register(EdgeListSource)
+    return s.read.format("edge_list").option("fanout", 3).option("nodes", 121).option("parts", 4).load()
+
+
+def gini_of_reach(s, d):
+    """Inequality of reach by a grouped aggregate function of one's own."""
+    ship(s)
+    return reach_gini(closure(rel.nation_trade(s, d), "minimal").df).select(F.round("gini", 6).alias("gini"))
+
+
+def arrow_tree_parents(s, d):
+    """Parents in the ternary tree of customers by an Arrow function."""
+    ship(s)
+    return table(s, d, "customer").where("c_custkey >= 1").select(F.col("c_custkey").alias("dst"), tree_parent_udf(F.col("c_custkey"), F.lit(3).cast("long")).alias("src"))
+
+
+PROGRAMS = [
+    ("right linear", RIGHT, True), ("left linear", LEFT, True),
+    ("two recursive atoms", "reach(x, y) :- reach(x, z), reach(z, y)\nreach(x, y) :- edge(x, y)", False),
+    ("unbound head", "reach(x, y) :- reach(x, z), edge(z, z)\nreach(x, y) :- edge(x, y)", False),
+    ("function", "reach(x, y) :- reach(x, f(z)), edge(z, y)\nreach(x, y) :- edge(x, y)", False),
+    ("condition", "reach(x, y) :- reach(x, z), edge(z, y), edge(u, v)\nreach(x, y) :- edge(x, y)", True),
+    ("permuted", "reach(x, y) :- reach(y, z), edge(z, x)\nreach(x, y) :- edge(x, y)", True),
+    ("repeated head", "reach(x, x) :- reach(x, z), edge(z, x)\nreach(x, y) :- edge(x, y)", False),
+]
+
+
+def rule_legality(s, d):
+    """Which programs are one linear, immediate rule without functions."""
+    rows, e = [], rel.nation_trade(s, d)
+    for name, program, _ in PROGRAMS:
+        try:
+            rules = [parse_rule(line) for line in program.splitlines()]
+            compile_rule(rules[0], {"edge": e})
+            rows.append((name, True))
+        except RuleError:
+            rows.append((name, False))
+    return s.createDataFrame(rows, "program string, legal boolean")
+
+
+def rule_permuted(s, d):
+    """Walks that are turned round at every step."""
+    return solve(PROGRAMS[6][1], {"edge": rel.nation_trade(s, d)}, "semi_naive")
+
+
+def rule_condition(s, d):
+    """A closure that goes on only where some part is hopped to from another: a condition without a position."""
+    program = "reach(x, y) :- reach(x, z), edge(z, y), hop(u, v)\nreach(x, y) :- edge(x, y)"
+    return solve(program, {"edge": rel.nation_trade(s, d), "hop": rel.part_hop(s, d)}, "smart")
+
+
 PLAIN = [
+    seminaive_reduced_containment, path_exists_two_sided, interval_join_parts, approx_reach, hop_maps, rollup_reach_by_depth,
+    grouping_sets_reach_by_depth, orders_in_a_month, sorted_reach, edge_list_source, gini_of_reach, arrow_tree_parents, rule_legality,
+    rule_permuted, rule_condition, stream_distinct_edges, stream_reached_events, late_edges, cost_ratio_drops, cost_break_even, cost_ratio_methods,
     paths_few, paths_skip_list, extensible_edges, ntile_reach, order_gaps, running_tuples, optimizer_choices, incremental_order_chain,
     tumbling_edge_counts, sliding_edge_counts, session_edge_counts, stream_event_chain, reached_events_join,
     seeded_star_orders, recursive_cte_tree2, chain_rank_event_chain, local_closure_conversations, struct_keys_conversations, power3_skip_list,
@@ -501,7 +701,7 @@ PLAIN = [
     descendants_of_region, ancestors_of_order, reachable_from_nation_bound, select_after_closure, select_first_orders, path_exists_pair,
     rule_right_linear, rule_left_linear, rule_three_atoms, rule_same_generation, cost_tup_profile, cost_seminaive_io, cost_smart_io,
     cost_radix_table, cost_multiplications, cost_overcompute, cost_radix_io, cost_buffer_sweep, trace_levels, observed_rounds_by_method,
-    observed_sim_pages, descendant_count_topk, revenue_rollup_containment, cube_reach_by_depth, rank_nodes_by_reach, roots_and_leaves,
+    observed_io, observed_cpu, descendant_count_topk, revenue_rollup_containment, cube_reach_by_depth, rank_nodes_by_reach, roots_and_leaves,
     common_descendants, unreachable_pairs, reach_asof_event, segment_pivot_by_hops, json_filtered_chain, tree_udtf, radix_schedule_udtf,
     relation_fingerprints,
 ]
@@ -511,6 +711,7 @@ def queries() -> dict[str, Query]:
     out = {f"edges_{name}": build for name, build in EDGES.items()}
     out |= {name: _closed(method, edges, how) for name, method, edges, how in CLOSURES}
     out |= {"cost_ratio_lists": _ratio(1, "list"), "cost_ratio_tree2": _ratio(2, "tree2"), "cost_ratio_tree3": _ratio(3, "tree3")}
+    out |= {f"round_trip_{kind}": _round_trip(kind) for kind in ("csv", "json", "orc", "parquet")}
     return out | {f.__name__: f for f in PLAIN}
 
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -10,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from recurra.operators.closure import closure
-from recurra.sources.layout import LayoutPolicy, Rel, Segments, materialise
+from recurra.sources.layout import LayoutPolicy, Rel, Segments, materialise, scratch
 from recurra.sources.relations import two_steps
 
 
@@ -48,22 +49,51 @@ class IncrementalClosure:
         return self.answer.df()
 
 
+_DAY_MS = 86_400_000
+
+
 def chain_edges(events: DataFrame, watermark: str = "1 hour") -> DataFrame:
-    """Edges from each user's event to the next, with the last event as state (``user_id, ts, event_id``; ends after a day)."""
+    """Edges from each user's event to the next, by ``ts`` and then id (``user_id, ts, event_id``), whatever batch they come in.
+
+    State holds the last event that went out and those that the watermark has not passed: an earlier one may still come. They go out in
+    order once it has. A user's state ends a day after its last event.
+    """
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        if state.hasTimedOut:
+        last, times, ids = state.get if state.exists else (None, [], [])
+        waiting = list(zip(times, ids, strict=True))
+        now = state.getCurrentWatermarkMs()
+        if not state.hasTimedOut:
+            for rows in batches:
+                waiting += zip((rows["ts"].astype("int64") // _unit(rows["ts"])).tolist(), rows["event_id"].tolist(), strict=True)
+        waiting.sort()
+        ready = [e for t, e in waiting if t // 1000 <= now]
+        waiting = waiting[len(ready) :]
+        if state.hasTimedOut and not ready and not waiting:
             state.remove()
             return
-        rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
-        ids = rows["event_id"].tolist()
-        before = [state.get[0]] if state.exists else []
-        chain = before + ids
-        state.update((ids[-1],))
-        state.setTimeoutTimestamp(max(state.getCurrentWatermarkMs(), int(rows["ts"].max().timestamp() * 1000)) + 86_400_000)
-        yield pd.DataFrame({"src": chain[:-1], "dst": chain[1:]}, dtype="int64")
-
-    return events.select("user_id", "ts", "event_id").withWatermark("ts", watermark).groupBy("user_id").applyInPandasWithState(step, "src long, dst long", "last long", "append", GroupStateTimeout.EventTimeTimeout)
+        chain = ([] if last is None else [last]) + ready
+        last = chain[-1] if chain else None
+        state.update((last, [t for t, _ in waiting], [e for _, e in waiting]))
+        state.setTimeoutTimestamp(max(now + 1, waiting[0][0] // 1000 if waiting else now + _DAY_MS))
+        if len(chain) > 1:
+            yield pd.DataFrame({"src": chain[:-1], "dst": chain[1:]}, dtype="int64")
+
+    timed = events.select("user_id", "ts", "event_id").withWatermark("ts", watermark)
+    return timed.groupBy("user_id").applyInPandasWithState(step, "src long, dst long", "last long, times array<long>, ids array<long>", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def _unit(ts: pd.Series) -> int:
+    """Ticks of a time column in a microsecond."""
+    return {"ns": 1000, "us": 1}[getattr(ts.dtype, "unit", "ns")]
+
+
+def drained(stream: DataFrame) -> DataFrame:
+    """What a stream gives until its sources are read to their end, by way of files in the shared folder."""
+    home = f"{scratch(stream.sparkSession)}/stream-{uuid.uuid4().hex}"
+    run = stream.writeStream.format("parquet").option("path", f"{home}/rows").option("checkpointLocation", f"{home}/state").outputMode("append").trigger(availableNow=True).start()
+    run.awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).parquet(f"{home}/rows")
 
 
 def edge_counts(edges: DataFrame, kind: str = "tumbling", size: str = "1 hour", slide: str = "15 minutes", watermark: str = "1 hour") -> DataFrame:

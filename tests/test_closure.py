@@ -228,3 +228,33 @@ def test_resumed_rounds(spark, tmp_path):
     alone = closure(frame(spark, edges), "semi_naive")
     assert part.rounds == 4 and whole.rounds == alone.rounds - 4
     assert sorted(map(tuple, whole.df.collect())) == sorted(search(edges)) == sorted(map(tuple, alone.df.collect()))
+
+
+def test_both_ends_bound(spark):
+    r = random.Random(21)
+    edges = [(r.randrange(25), r.randrange(25)) for _ in range(45)]
+    least = search(edges)
+    e = frame(spark, edges).cache()
+    for a, b in [(0, 5), (3, 3), (7, 21), (24, 1), (2, 99), (98, 2)]:
+        assert select.path_length_two_sided(e, a, b) == least.get((a, b)) == select.path_length(e, a, b)
+
+
+def test_reduced_steps(spark):
+    edges = [(0, k) for k in range(1, 30)] + [(1, 50), (50, 51), (51, 1)]
+    full, less = closure(frame(spark, edges), "semi_naive"), closure(frame(spark, edges), "semi_naive", reduce=True)
+    assert sorted(map(tuple, full.df.collect())) == sorted(map(tuple, less.df.collect())) == sorted(search(edges))
+    into = lambda x: sum(rows for kind, _, rows in x.work if kind == "read")
+    assert into(less) < into(full)
+
+
+def test_interval_join(spark):
+    from recurra.operators.ranges import interval_join
+
+    r = random.Random(2)
+    points = [(k, r.randint(-50, 50)) for k in range(60)] + [(99, None)]
+    spans = [(k, a, a + r.randint(-3, 30)) for k in range(30) for a in [r.randint(-60, 50)]] + [(77, None, 3), (78, 3, None)]
+    want = sorted((i, k) for i, p in points for k, a, b in spans if None not in (p, a, b) and a <= p <= b)
+    left, right = spark.createDataFrame(points, "i int, p long"), spark.createDataFrame(spans, "bucket int, a long, b long")
+    for width in (1, 7, 1000):
+        got = interval_join(left, right, "p", "a", "b", width).select("i", "bucket").collect()
+        assert sorted(map(tuple, got)) == want

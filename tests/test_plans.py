@@ -83,8 +83,19 @@ def test_rules(spark):
         with pytest.raises(RuleError):
             parse_rule(text).validate()
     edges = spark.createDataFrame([(1, 2), (2, 3), (3, 1), (3, 4)], EDGE)
-    with pytest.raises(RuleError):
-        compile_rule(parse_rule("p(y, x) :- p(x, y), e(x, y)"), {"e": edges}).apply(edges) and compile_rule(parse_rule("p(y, x) :- p(x, y)"), {})
+    turned = compile_rule(parse_rule("p(y, x) :- p(x, y)"), {})
+    assert sorted(map(tuple, turned.apply(edges).collect())) == [(1, 3), (2, 1), (3, 2), (4, 3)]
+    # Conditions need a match anywhere, and a step after a permutation is a step of the turned pair.
+    program = "r(x, y) :- r(y, z), e(z, x)\nr(x, y) :- e(x, y)"
+    found = want = {(1, 2), (2, 3), (3, 1), (3, 4)}
+    while found:
+        found = {(d, y) for y, z in found for s, d in [(1, 2), (2, 3), (3, 1), (3, 4)] if s == z} - want
+        want = want | found
+    assert {tuple(x) for x in solve(program, {"e": edges}, "semi_naive").collect()} == want == {tuple(x) for x in solve(program, {"e": edges}, "naive").collect()}
+    for some, far in ((edges, True), (edges.limit(0), False)):
+        program = "r(x, y) :- r(x, z), e(z, y), c(u, v)\nr(x, y) :- e(x, y)"
+        got = {tuple(x) for x in solve(program, {"e": edges, "c": some}, "smart").collect()}
+        assert got == ({tuple(x) for x in closure(edges).df.collect()} if far else {(1, 2), (2, 3), (3, 1), (3, 4)})
     want = sorted(map(tuple, closure(edges).df.collect()))
     for program in ("r(x,y) :- r(x,z), e(z,y)\nr(x,y) :- e(x,y)", "r(x,y) :- e(x,z), r(z,y)\nr(x,y) :- e(x,y)", "r(x,y) :- r(x,z), e(z,w), one(w,y)\nr(x,y) :- e(x,w), one(w,y)"):
         for method in ("semi_naive", "minimal"):

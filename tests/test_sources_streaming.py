@@ -118,7 +118,8 @@ def test_streams(spark, tmp_path):
         query.stop()
         return rows(spark.table(name))
 
-    assert drain(inc.chain_edges(stream)) == [(10, 11), (11, 12)]
+    assert drain(inc.chain_edges(stream)) == [(10, 11)]  # the watermark has not passed the last event
+    assert rows(inc.drained(inc.chain_edges(stream, "0 seconds"))) == [(10, 11), (11, 12)]
     edges = stream.select("ts", F.col("user_id").alias("src"), F.col("event_id").alias("dst"))
     assert drain(inc.edge_counts(edges), "complete")[1][2] == 2
     assert sum(r[2] for r in drain(inc.edge_counts(edges, "sliding", "1 hour", "30 minutes"), "complete")) == 8
@@ -135,10 +136,37 @@ def test_streams(spark, tmp_path):
     assert (good.count(), late) == (3, 1)
 
 
+def test_chains_across_batches(spark, tmp_path):
+    """Events that come late, but within the watermark, take their place in the chain."""
+    import os
+
+    t = lambda h, m=0: dt.datetime(2024, 1, 1, h, m)
+    kind = "user_id long, ts timestamp, event_id long"
+    batches = [[(1, t(0), 10), (1, t(0, 20), 12), (2, t(0, 5), 20)], [(1, t(0, 10), 11), (1, t(0, 30), 13)], [(3, t(9), 30)], [(1, t(9), 14), (2, t(9, 1), 21)], [(3, t(20), 31)]]
+    os.makedirs(f"{tmp_path}/in")
+    for k, batch in enumerate(batches):
+        spark.createDataFrame(batch, kind).coalesce(1).write.parquet(f"{tmp_path}/w{k}")
+        (one,) = [f for f in os.listdir(f"{tmp_path}/w{k}") if f.endswith(".parquet")]
+        os.rename(f"{tmp_path}/w{k}/{one}", f"{tmp_path}/in/{k}.parquet")
+        os.utime(f"{tmp_path}/in/{k}.parquet", (1_700_000_000 + 10 * k,) * 2)
+    stream = spark.readStream.schema(kind).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
+    assert rows(inc.drained(inc.chain_edges(stream, "1 hour"))) == [(10, 11), (11, 12), (12, 13), (13, 14), (20, 21)]
+
+
+def test_no_local_checkpoint_folder_on_a_cluster():
+    from types import SimpleNamespace
+
+    from recurra.sources.layout import scratch
+
+    context = SimpleNamespace(getCheckpointDir=lambda: None, master="spark://host:7077")
+    with pytest.raises(ValueError):
+        scratch(SimpleNamespace(sparkContext=context, conf=SimpleNamespace(get=lambda *_: None)))
+
+
 def test_registry():
     names, sql = q.queries(), oracles.oracle_sql()
     assert set(sql) <= set(names) and len(names) > 90
-    assert set(names) - set(sql) == {"cost_radix_io", "cost_buffer_sweep", "observed_rounds_by_method", "observed_sim_pages", "optimizer_choices"}
+    assert set(names) - set(sql) == {"observed_io", "observed_cpu"}
 
 
 @pytest.mark.parametrize("name", ["smart_tree2", "minimal_part_hop", "hops_nation_trade", "swap_part_hop_smart", "rule_same_generation", "cost_ratio_tree2"])
@@ -175,7 +203,10 @@ def test_deterministic_counters(spark):
     got = {r.method: r for r in q.observed_rounds_by_method(spark, "/root/testdata/sf0.001").collect()}
     assert len({r.tuples for r in got.values()}) == 1
     assert got["semi_naive"].products > got["minimal"].products
-    assert all(r.deviation == 0 for r in q.observed_sim_pages(spark, "/root/testdata/sf0.01").collect())
+    seen = {(r.family, r.depth, r.method): r for r in q.observed_io(spark, "/root/testdata/sf0.01").collect()}
+    # Counted from what rounds did, so near the model without being it; step by step costs most on lists.
+    assert all(r.observed > 0 and abs(r.deviation) < 1.5 for r in seen.values()) and any(r.deviation for r in seen.values())
+    assert seen["list", 24, "smart"].observed_ratio > 1.5 and seen["list", 24, "minimal"].observed_ratio > 1.5
 
 
 def test_trees_of_whole_tables(spark):
