@@ -1,7 +1,10 @@
 """The corpus pipeline: quality, line dedup, near duplicates, decontamination, tokens.
 
 Each stage takes ``(spark, docs, sf_dir)`` with the rows that its predecessor kept, and returns a DataFrame; all but the last return
-the columns of ``documents``. Stages read their ``docs`` from files.
+the columns of ``documents``, and further columns of ``docs`` are left out. Stages read their ``docs`` from files.
+
+In every stage ids may be null or repeated, also with other texts: rows are judged by their own text. Null text is taken as empty
+and stays null in what is kept. An empty table gives an empty table. Texts are looked at whole, however long.
 """
 
 from __future__ import annotations
@@ -20,13 +23,15 @@ COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents of score 0.3 or more, by trees learned from the labels that are not held out."""
+    """Documents of score 0.3 or more, by trees learned from the labels that are not held out. Repeated rows, as well as null
+    and empty texts, have one score each and fare alike; without any label the score is 0.5, and all stay."""
     model = quality_trees.train(docs, table(spark, sf_dir, "labels"))
     return quality_trees.accepted(docs.select(*COLUMNS), model)
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Recurring lines go; a document of which nothing but them was left goes, too. ``n_chars`` follows the text."""
+    """Recurring lines go; a document of which nothing but them was left goes, too. ``n_chars`` follows the text. Null and empty texts
+    stay as they are; rows that repeat id and text count once and fare alike."""
     ship(spark)
     kept = line_templates.drop_lines(docs, keep=("lang", "source", "n_chars"))
     some = kept.where((F.col("n_dropped") == 0) | F.rlike("text", F.lit(r"[^\x20\x09-\x0D]")))
@@ -35,18 +40,20 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of linked documents stays."""
+    """One document of each group of linked documents stays, the first by its place in the files. Wordless and null texts are linked
+    with nothing and stay, each of them."""
     ship(spark)
     return first_of_group(docs.select(*COLUMNS))
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold a verified test item go."""
+    """Documents that hold a verified test item go; null and empty texts hold none. Items that are null or wordless match nothing."""
     return decontaminate.without_leaks(docs.select(*COLUMNS), table(spark, sf_dir, "benchmark"))
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token ids of every document, packed as little-endian 32-bit integers, and whether they decode to its text."""
+    """Token ids of every row, packed as little-endian 32-bit integers, with their digest and that of what they decode to. Null text
+    has no ids."""
     ship(spark)
     # Workers serve other stages, too: they give the tokenizer's memory back after each task.
     coded = byte_bpe.round_trip(docs, kept=40_000, batch=1 << 20, hold=False)
