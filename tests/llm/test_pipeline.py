@@ -59,3 +59,34 @@ def test_edges(spark):
     assert p.tokens(spark, docs, SF).count() == len(rows)
     for _, stage in p.STAGES:
         assert stage(spark, docs.limit(0), SF).count() == 0
+
+
+def test_odd_rows(spark, tmp_path):
+    """Null in any column, repeated rows and ids, very long texts and clashing columns go through every stage."""
+    schema = "doc_id long, text string, lang string, source string, n_chars long"
+    some = [tuple(r[c] for c in p.COLUMNS) for r in table(spark, SF, "documents").limit(40).collect()]
+    odd = [(None, None, None, None, None), (None, None, None, None, None), (some[0][0], "another text of the same id, and not a short one", None, "s", 1), some[1], some[1], (9001, "", "en", "s", 0), (9002, " \n\t ", "en", "s", 4), (9003, "word " * 60_000, "en", "s", 300_000), (9004, "z" * 200_000, "en", None, 200_000)]
+    clash = ("doc", "drop", "line", "template", "score", "quality", "place", "cid", "n", "row", "item_id", "ids", "n_tokens", "decoded")
+    docs = spark.createDataFrame(some + odd, schema)
+    for c in clash:
+        docs = docs.selectExpr("*", f"'x' AS `{c}`")
+    docs.coalesce(1).write.parquet(str(tmp_path / "docs"))
+    docs = spark.read.parquet(str(tmp_path / "docs"))
+    for name, stage in p.STAGES:
+        got = stage(spark, docs, SF)
+        rows = got.collect()
+        if name != "tokens":
+            assert tuple(got.columns) == p.COLUMNS
+        kept = [(r.doc_id, r.text) for r in rows] if name != "tokens" else []
+        if name == "tokens":
+            assert len(rows) == len(some) + len(odd) and sum(r.n_tokens == 0 for r in rows) == 3
+        if name == "quality":
+            # Equal rows fare alike, and each text by itself.
+            assert kept.count((some[1][0], some[1][1])) in (0, 3) and kept.count((None, None)) in (0, 2)
+        if name == "line_dedup":
+            assert kept.count((None, None)) == 2 and (9001, "") in kept and (9004, "z" * 200_000) in kept
+        if name == "near_duplicates":
+            groups = {g[2] for g in brute([(k, r[1]) for k, r in enumerate(some + odd)])}
+            assert len(rows) == len(groups) and kept.count((None, None)) == 2
+        if name == "decontamination":
+            assert kept.count((None, None)) == 2 and kept.count((some[1][0], some[1][1])) in (0, 3)

@@ -59,3 +59,76 @@ def test_edges(spark):
     some = spark.createDataFrame([(1, 1, 0), (2, None, 0), (None, 1, 0), (4, 0, 0), (4, 1, 1)], "doc_id long, quality int, toxic int")
     assert q.score(docs, q.train(docs, some)).count() == len(rows)
     assert q.score(docs.limit(0), model).collect() == [] and q.accepted(docs, model).columns == docs.columns
+
+
+def plain_statistics(text):
+    """The statistics of one text without vectors."""
+    import collections
+    import math
+    import re
+
+    raw = text.encode()
+    if not raw:
+        return [0.0] * len(q.FEATURES)
+    words = [w for w in re.split(rb"[\x20\x09-\x0D]+", raw) if w]
+    fold = [bytes(b + 32 if 65 <= b <= 90 else b for b in w) for w in words]
+    lines, share = raw.split(b"\n"), {b: c / len(raw) for b, c in collections.Counter(raw).items()}
+    alike = lambda b: 48 <= b <= 57 or 65 <= b <= 90 or 97 <= b <= 122 or b >= 128
+    upper = lambda b: 65 <= b <= 90
+    mean = lambda values: sum(values) / len(values) if values else 0.0
+    out = [math.log1p(len(raw)), math.log1p(len(words)), len(raw) / max(1, len(words)), mean([len(w) > 20 for w in words]), math.log1p(len(lines)), math.log1p(len(raw) / len(lines)), mean([len(x) < 30 for x in lines])]
+    out += [sum(share.get(b, 0.0) for b in codes) for codes in q._KINDS.values()]
+    out.append(-sum(v * math.log2(v) for v in share.values()))
+    out += [len(set(fold)) / len(fold), max(collections.Counter(fold).values()) / len(fold), sum(a == b for a, b in zip(fold, fold[1:])) / len(fold)] if fold else [0.0] * 3
+    out.append(len(set(b"\n".join([b"", x]) if k else x for k, x in enumerate(lines))) / len(lines) if len(lines) > 1 else 1.0)
+    out += [mean([len(w) > 1 and not alike(w[-1]) and not alike(w[-2]) for w in words]), mean([len(w) > 1 and upper(w[0]) and upper(w[1]) for w in words])]
+    return out
+
+
+def test_statistics_as_plain():
+    import pyarrow as pa
+
+    from recurra.llm.common import text_buffer
+
+    texts = ["", "a", " ", "Hello, World!! 12 | x\n\nHello, HELLO hello", "é ß 漢字 " * 7, "the the The\nx\nx\n", "a" * 50 + " b*& c% $$", "\n"]
+    got = q.statistics(*text_buffer(pa.array(texts)))
+    for row, text in zip(got, texts, strict=True):
+        assert np.allclose(row, plain_statistics(text)), (text, dict(zip(q.FEATURES, zip(row, plain_statistics(text), strict=True), strict=True)))
+
+
+def plain_split(x, y, bins=64, ridge=1.0, least=2.0):
+    """The best first split of a logistic boost, by trying every cut of every column."""
+    p = min(1 - 1e-3, max(1e-3, y.mean()))
+    g, h, best = y - p, np.full(len(y), p * (1 - p)), (1e-9, None, None)
+    for f in range(x.shape[1]):
+        for cut in np.unique(np.quantile(x[:, f], np.linspace(0, 1, bins + 1)[1:-1])):
+            low = x[:, f] <= cut
+            if h[low].sum() < least or h[~low].sum() < least:
+                continue
+            gain = g[low].sum() ** 2 / (h[low].sum() + ridge) + g[~low].sum() ** 2 / (h[~low].sum() + ridge) - g.sum() ** 2 / (h.sum() + ridge)
+            if gain > best[0] + 1e-12:
+                best = (gain, f, cut)
+    return best[1:]
+
+
+def test_first_split_as_plain():
+    r = np.random.default_rng(3)
+    for _ in range(5):
+        x = np.round(r.normal(size=(300, 4)), 1)
+        y = (x[:, r.integers(4)] + r.normal(size=300) > 0.3).astype(float)
+        model = q.fit(x, y, trees=1, depth=1)
+        assert (model.feature[0, 0], model.cut[0, 0]) == plain_split(x, y)
+
+
+def test_sample_bounds_rows(spark):
+    """One labelled id on very many rows gives one row to the driver: the text of least hash."""
+    docs = spark.createDataFrame([(1, f"text {i % 7}") for i in range(500)] + [(2, "other words")], "doc_id long, text string")
+    labels = spark.createDataFrame([(1, 1), (2, 0)], "doc_id long, quality int")
+    seen = []
+    real = q.fit
+    try:
+        q.fit = lambda x, y, **how: seen.append(len(y)) or real(x, y, **how)
+        q.train(docs, labels)
+    finally:
+        q.fit = real
+    assert seen[0] <= 2
