@@ -24,6 +24,7 @@ Links are never emitted pair by pair: each task gives every set its number of li
 from __future__ import annotations
 
 import hashlib
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -80,7 +81,8 @@ def _describe(size: int):
             doc_id, place = (batch.column(batch.schema.get_field_index(k)) for k in ("doc_id", "place"))
             yield pa.RecordBatch.from_arrays([pa.array(np.zeros(batch.num_rows, np.int32)), doc_id, place, pa.array(n), pa.array(cid), pa.array(bitmap, pa.binary())], names)
         if cells.any():
-            parts = [np.minimum(x, 0xFFFFFFFF).astype(np.uint32).tobytes() for x in cells.reshape(_PARTS, -1)]
+            # Few cells of one task hold more than a handful: packed, they are a small part of what they count.
+            parts = [zlib.compress(np.minimum(x, 0xFFFFFFFF).astype(np.uint32).tobytes(), 1) for x in cells.reshape(_PARTS, -1)]
             own, none = pa.array(np.arange(_PARTS)), pa.nulls(_PARTS, pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array(np.ones(_PARTS, np.int32)), none, none, none, own, pa.array(parts, pa.binary())], names)
 
@@ -91,7 +93,7 @@ def _add_parts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     sums: dict[int, np.ndarray] = {}
     for batch in batches:
         for part, counts in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            sums[part] = sums.get(part, 0) + np.frombuffer(counts, np.uint32).astype(np.int64)
+            sums[part] = sums.get(part, 0) + np.frombuffer(zlib.decompress(counts), np.uint32).astype(np.int64)
     if sums:
         yield pa.RecordBatch.from_arrays([pa.array(list(sums)), pa.array([x.tobytes() for x in sums.values()], pa.binary())], ["cid", "bitmap"])
 
