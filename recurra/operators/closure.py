@@ -14,6 +14,7 @@ from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from recurra.plans.factor import RadixPlan, plan_of
 from recurra.sources.layout import LayoutPolicy, Rel, Segments, SegmentStore, keyed_copy, materialise
@@ -83,8 +84,8 @@ class _Run:
         return out
 
     def by_key(self, rel: Rel, key: str) -> DataFrame:
-        """The relation in buckets of a key: written when first asked for."""
-        if not self.policy.keyed:
+        """The relation in buckets of a key: written when first asked for. Keys of several fields are joined as they are."""
+        if not self.policy.keyed or isinstance(rel.df.schema[key].dataType, StructType):
             return rel.df
         if key not in rel.copies:
             spark = rel.df.sparkSession
@@ -393,6 +394,7 @@ def power(edges: DataFrame, k: int, policy: LayoutPolicy | None = None) -> DataF
         k >>= 1
         if k:
             square = run.keep(run.compose(square, square))
+    run.close(edges.sparkSession)
     return out.df
 
 
@@ -404,6 +406,7 @@ def power_profile(edges: DataFrame, most: int | None = None, policy: LayoutPolic
     while last.rows and (most is None or len(out) < most):
         out.append((len(out) + 1, last.rows))
         last = run.keep(run.compose(last, a))
+    run.close(edges.sparkSession)
     return out
 
 
