@@ -218,3 +218,11 @@ def test_trees_of_whole_tables(spark):
     assert q.flagship(spark, sf).select("dst").distinct().count() == keys
     prefix = {n for n, _, edges, _ in q.CLOSURES if edges in ("tree2_customer", "tree3_customer")}
     assert {f"{n}_all" for n in prefix} <= set(q.queries()) & set(oracles.oracle_sql())
+
+
+def test_small_reach_is_counted_exactly(spark, tmp_path):
+    # Keys of which two pairs share a register of 4096, each: 9 descendants would be taken for 7.
+    keys = [97174, 121357, 9214, 29223, 39944, 72709, 89160, 89260, 94791, 101668]
+    rows = [(k, 1, i) for i, k in enumerate(keys)]
+    spark.createDataFrame(rows, "o_orderkey long, o_custkey long, day int").selectExpr("o_orderkey", "o_custkey", "timestamp_seconds(86400 * day) AS o_orderdate").write.parquet(f"{tmp_path}/orders.parquet")
+    assert [tuple(r) for r in q.approx_reach(spark, str(tmp_path)).collect()] == [(True, len(keys) - 1)]
