@@ -12,9 +12,11 @@ words that stand in the passage in its order, with at most one word more or less
 
 from __future__ import annotations
 
+import math
 import re
 from bisect import bisect_left
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -45,23 +47,48 @@ def _shingle_set(text: str) -> np.ndarray:
     return np.unique(shingles(words, np.array([len(words)]))[0])
 
 
+@dataclass
+class Whole:
+    """What weights and windows need of all items together, so that they are the same however the items are dealt to shards."""
+
+    items: int
+    words: int
+    longest: int
+    terms: np.ndarray
+    held: np.ndarray  # items that hold each term
+
+    @staticmethod
+    def of(texts: Iterable[list[np.ndarray]]) -> Whole:
+        """From the word hashes of the items, list by list."""
+        out = Whole(0, 0, 0, np.zeros(0, np.uint64), np.zeros(0, np.int64))
+        for words in texts:
+            own = [np.unique(w) for w in words]
+            terms, which = np.unique(np.concatenate([out.terms, *own]), return_inverse=True)
+            weight = np.concatenate([out.held, np.ones(sum(map(len, own)), np.int64)])
+            size = [len(w) for w in words]
+            out = Whole(out.items + len(words), out.words + sum(size), max([out.longest, *size]), terms, np.bincount(which.ravel(), weight, len(terms)).astype(np.int64))
+        return out
+
+
 class Index:
-    """Posting lists in item order, cut into blocks with their largest weights."""
+    """Posting lists in item order, cut into blocks with their largest weights. ``whole`` tells of the other shards' items, too."""
 
-    def __init__(self, items: list[tuple[int, str]], block: int = 4):
+    def __init__(self, items: list[tuple[int, str]], block: int = 4, whole: Whole | None = None):
         self.ids = [i for i, _ in items]
         words = [_hashes(t) for _, t in items]
         self.parts = [tuple(_shingle_set(p) for p in split_item(t)) for _, t in items]
         self.answers = [_hashes(split_item(t)[1]) for _, t in items]
-        self.longest = max((len(w) for w in words), default=0)
+        whole = whole or Whole.of([words])
+        self.longest = whole.longest
         length = np.array([len(w) for w in words], float)
-        usual = max(1.0, length.mean()) if len(words) else 1.0
+        usual = max(1.0, whole.words / max(1, whole.items))
         rows = [np.unique(w, return_counts=True) for w in words]
         term = np.concatenate([r[0] for r in rows] or [np.zeros(0, np.uint64)])
         item = np.repeat(np.arange(len(rows)), [len(r[0]) for r in rows])
         often = np.concatenate([r[1] for r in rows] or [np.zeros(0)]).astype(float)
         self.terms, which, df = np.unique(term, return_inverse=True, return_counts=True)
-        idf = np.log(1 + (len(rows) - df + 0.5) / (df + 0.5))
+        held = whole.held[np.searchsorted(whole.terms, self.terms)]
+        idf = np.log(1 + (whole.items - held + 0.5) / (held + 0.5))
         weight = idf[which] * often * (_K1 + 1) / (often + _K1 * (1 - _B + _B * length[item] / usual))
         weight /= np.bincount(item, weight, len(rows))[item] if len(item) else 1.0
         order = np.lexsort((item, which))
@@ -113,7 +140,7 @@ class Index:
                 # Lists behind the pivot may begin within this block and would add to it: skip to the next of them at most.
                 goal = min([(block + 1) * self.block, *(x[1][x[0]] for x in lists if x[1][x[0]] > pivot)])
             elif lists[0][1][lists[0][0]] == pivot:
-                score = sum(x[2][x[0]] for x in lists if x[1][x[0]] == pivot)
+                score = math.fsum(x[2][x[0]] for x in lists if x[1][x[0]] == pivot)
                 if score >= slack:
                     out.append((pivot, score))
                 goal = pivot + 1
@@ -222,7 +249,8 @@ def leaks(docs: DataFrame, items: DataFrame, *, score: float = 0.5, overlap: flo
     weight that one passage must hold; ``overlap``: the least share of the question's and of the answer's five-word shingles (or of
     the answer's words in order). Rows that repeat an id give a row each.
     Null or wordless texts and items match nothing. The index is sent to all tasks in shards of at most about ``shard``
-    bytes of item texts (a longer item is a shard of its own); each shard is one narrow pass over the documents.
+    bytes of item texts (a longer item is a shard of its own); each shard is one narrow pass over the documents. Weights and windows come
+    from the items of all shards, so results do not depend on ``shard``.
     """
     spark = docs.sparkSession
     ship(spark)
@@ -258,8 +286,12 @@ def _indexes(items: DataFrame, shard: int) -> Iterator[Index]:
     tests = items.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).where("item_id IS NOT NULL AND text IS NOT NULL").distinct()
     total = tests.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     shards = -(-total // shard)
-    for k in range(shards):
+
+    def items_of(k: int) -> list[tuple[int, str]]:
         own = tests.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(shards)) == k) if shards > 1 else tests
-        held = [(r.item_id, r.text) for r in own.orderBy("item_id", "text").toLocalIterator() if len(_hashes(r.text))]
-        if held:
-            yield Index(held)
+        return [(r.item_id, r.text) for r in own.orderBy("item_id", "text").toLocalIterator() if len(_hashes(r.text))]
+
+    whole = Whole.of([_hashes(t) for _, t in items_of(k)] for k in range(shards)) if shards > 1 else None
+    for k in range(shards):
+        if held := items_of(k):
+            yield Index(held, whole=whole)

@@ -221,6 +221,20 @@ def test_leaks(spark):
     assert d.leaks(df, tests.limit(0)).collect() == [] and d.leaks(df.limit(0), tests).collect() == []
 
 
+def test_shards_of_the_index_change_nothing(spark):
+    r = random.Random(23)
+    items = [(i, f"{line(r, r.choice([8, 20, 60]))}. {line(r, 6)}.") for i in range(30)]
+    docs = []
+    for i in range(120):  # parts of items, so that scores lie on both sides of the threshold
+        words = items[i % 30][1].split()
+        keep = r.sample(range(len(words)), len(words) * r.choice([4, 5, 6, 9]) // 10)
+        docs.append((i, " ".join([line(r, 30), *(words[k] for k in sorted(keep)), line(r, 30)])))
+    df, tests = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    one, many = (sorted(map(tuple, d.leaks(df, tests, score=0.7, overlap=0.0, shard=n).collect())) for n in (1 << 20, 900))
+    assert one == many and len(one) > 10
+    assert d.without_leaks(df, tests, score=0.7, overlap=0.0, shard=900).count() == 120 - len({x[0] for x in one})
+
+
 def test_answers_with_an_edited_word(spark):
     r = random.Random(12)
     items = [(i, f"{line(r, 180)}. {line(r, 20)}.") for i in range(12)]
