@@ -40,14 +40,24 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def put(df: DataFrame) -> DataFrame:
-    """The same as a Parquet table in that folder: for wide rows, which a checkpoint would keep uncompressed."""
+def put(df: DataFrame, made: list[str] | None = None) -> DataFrame:
+    """The same as a Parquet table in that folder: for wide rows, which a checkpoint would keep uncompressed. ``made`` gets its path."""
     ensure_checkpoint_dir(df.sparkSession)
     where = f"{df.sparkSession.sparkContext.getCheckpointDir()}/table-{uuid.uuid4().hex}"
     df.write.parquet(where)
+    if made is not None:
+        made.append(where)
     return df.sparkSession.read.schema(df.schema).parquet(where)
 
 
+def forget(spark: SparkSession, made: list[str]) -> None:
+    """Remove tables that ``put`` made; nothing that is still to run may read them. Spark cleans up checkpoints only."""
+    for where in made:
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(where)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    made.clear()
+
+
 def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
@@ -56,10 +66,10 @@ def shuffle_partitions(spark: SparkSession) -> int:
 
 
 def text_buffer(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """UTF-8 bytes and row bounds of a string column without copying; null is empty."""
+    """Bytes (UTF-8) and row bounds of a string or binary column without copying; null is empty."""
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
-    wide = pa.types.is_large_string(column.type)
+    wide = pa.types.is_large_string(column.type) or pa.types.is_large_binary(column.type)
     _, offsets, data = column.buffers()
     bounds = np.frombuffer(offsets, np.int64 if wide else np.int32)[column.offset : column.offset + len(column) + 1].astype(np.int64)
     if data is None or len(column) == 0:

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recurra.llm.common import cut, mix, put, shingles, shuffle_partitions, slices, span_hashes, text_buffer, word_spans
+from recurra.llm.common import cut, forget, mix, put, shingles, shuffle_partitions, slices, span_hashes, text_buffer, word_spans
 from recurra.shipping import ship
 
 _VARIABLE = np.uint64(0x2545F4914F6CDD1D)
@@ -110,65 +110,97 @@ def parse(data: np.ndarray, bounds: np.ndarray, *, lead: int = 3, least: int = 4
     return line_doc, number, key, _opens(line_doc, key), leaves, opened, codes[kept], np.concatenate(([0], np.cumsum(size[keep]))), sigs
 
 
-def _runs(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[tuple[tuple, list[pa.RecordBatch]]]:
-    """Rows of a sorted partition by their first ``keys`` columns."""
-    at, held = None, []
-    for batch in batches:
-        columns = [batch.column(k).to_numpy() for k in range(keys)]
-        turn = np.zeros(batch.num_rows, bool)
-        for c in columns:
-            turn[1:] |= c[1:] != c[:-1]
-        cuts = [0, *np.flatnonzero(turn).tolist(), batch.num_rows] if batch.num_rows else [0]
-        for a, b in zip(cuts[:-1], cuts[1:], strict=True):
-            key = tuple(int(c[a]) for c in columns)
-            if key != at and held:
-                yield at, held
-                held = []
-            at = key
-            held.append(batch.slice(a, b - a))
-    if held:
-        yield at, held
-
-
-def _places(tokens: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """Place and code of every token in one number, and the ends of the lines."""
-    codes = np.frombuffer(b"".join(tokens), np.uint16).astype(np.uint64)
-    size = np.array([len(t) // 2 for t in tokens])
+def _groups_of(batches: Iterator[pa.RecordBatch], keys: int, column: str) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
+    """Slices of a sorted partition, bounded in rows and in bytes of ``column``, with the number of each row's group (rows that are
+    equal in the first ``keys`` columns) and the first row of each group."""
+    for big in slices(batches, column, 2 << 20):
+        for at in range(0, big.num_rows, 1 << 15):  # numbers of groups take 16 bits
+            batch = big.slice(at, 1 << 15)
+            turn = np.zeros(batch.num_rows, bool)
+            for k in range(keys):
+                c = batch.column(k).to_numpy()
+                turn[1:] |= c[1:] != c[:-1]
+            turn[0] = True
+            yield batch, np.cumsum(turn) - 1, np.flatnonzero(turn)
+
+
+_PLACE = np.uint64((1 << 48) - 1)
+
+
+def _of_group(group: np.ndarray, places: np.ndarray) -> np.ndarray:
+    return (group.astype(np.uint64) << np.uint64(48)) | places
+
+
+def _places(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Place and code of every token in one number, and the number of tokens of each line."""
+    data, bounds = text_buffer(column)
+    codes, size = np.frombuffer(data.tobytes(), np.uint16).astype(np.uint64), np.diff(bounds) // 2
     at = np.arange(len(codes)) - np.repeat(np.cumsum(size) - size, size)
-    return (at.astype(np.uint64) << np.uint64(16)) | codes, np.concatenate(([0], np.cumsum(size)))
+    return (at.astype(np.uint64) << np.uint64(16)) | codes, size
+
+
+def _numbers(column: pa.Array, kind: type) -> tuple[np.ndarray, np.ndarray]:
+    """Packed numbers of all rows, and how many each row has."""
+    data, bounds = text_buffer(column)
+    return np.frombuffer(data.tobytes(), kind), np.diff(bounds) // 8
 
 
-def _summed(places: np.ndarray, held: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    own, which = np.unique(places, return_inverse=True)
-    return own, np.bincount(which.ravel(), held, len(own)).astype(np.int64)
+def _packed(numbers: np.ndarray, ends: np.ndarray) -> pa.Array:
+    return pa.Array.from_buffers(pa.binary(), len(ends) - 1, [None, pa.py_buffer((8 * ends).astype(np.int32)), pa.py_buffer(numbers.tobytes())])
 
 
-def _table(leaf: int, parts: int, places: np.ndarray, held: np.ndarray) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array([leaf]), pa.array([parts], pa.int32()), pa.array([places.tobytes()], pa.binary()), pa.array([held.tobytes()], pa.binary())], ["leaf", "parts", "places", "held"])
+def _tables(slices_: Iterator[tuple[np.ndarray, ...]], least: int = 0) -> Iterator[pa.RecordBatch]:
+    """Sums by place of each group in a sorted partition: of the tokens that ``least`` documents hold there, if it is given.
+
+    Each slice: key columns of its groups (the leaf first, the parts last), the group of each number, places and what they hold."""
+    keys, places, held = None, np.zeros(0, np.uint64), np.zeros(0, np.int64)
+
+    def table(keys: np.ndarray, own: np.ndarray, sums: np.ndarray) -> pa.RecordBatch:
+        if least:
+            enough = (sums >= least) & (own & np.uint64(0xFFFF) > 0)
+            own, sums = own[enough], sums[enough]
+        ends = np.searchsorted(own, np.arange(len(keys) + 1).astype(np.uint64) << np.uint64(48))
+        return pa.RecordBatch.from_arrays([pa.array(keys[:, 0]), pa.array(keys[:, -1].astype(np.int32)), _packed(own & _PLACE, ends), _packed(sums, ends)], ["leaf", "parts", "places", "held"])
+
+    for new, group, more, weight in slices_:
+        if keys is not None and (new[0] != keys[0]).any():
+            new, group = np.concatenate((keys, new)), group + 1
+        # The last group so far comes first: it may go on here.
+        own, which = np.unique(np.concatenate((places, _of_group(group, more))), return_inverse=True)
+        sums = np.bincount(which.ravel(), np.concatenate((held, weight)), len(own)).astype(np.int64)
+        last = int(np.searchsorted(own, np.uint64(len(new) - 1) << np.uint64(48)))
+        if len(new) > 1:
+            yield table(new[:-1], own[:last], sums[:last])
+        keys, places, held = new[-1:], own[last:] & _PLACE, sums[last:]
+    if keys is not None:
+        yield table(keys, places, held)
+
+
+def _keys(batch: pa.RecordBatch, heads: np.ndarray, columns: int) -> np.ndarray:
+    return np.stack([batch.column(k).to_numpy()[heads].astype(np.int64) for k in range(columns)], axis=1)
 
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """By leaf and part: how many documents hold a token at a place."""
-    for (leaf, _, parts), rows in _runs(batches, 3):
-        sums = np.zeros(0, np.uint64), np.zeros(0, np.int64)
-        for batch in rows:
-            places, ends = _places(batch.column(5).to_pylist())
-            n = np.repeat(batch.column(4).to_numpy(), np.diff(ends))
-            sums = _summed(np.concatenate((sums[0], places)), np.concatenate((sums[1], n)))
-        yield _table(leaf, parts, *sums)
+
+    def held() -> Iterator[tuple[np.ndarray, ...]]:
+        for batch, group, heads in _groups_of(batches, 3, "tokens"):
+            places, size = _places(batch.column(5))
+            yield _keys(batch, heads, 3), np.repeat(group, size), places, np.repeat(batch.column(4).to_numpy(), size)
+
+    return _tables(held())
 
 
 def _add(documents: int):
     """The tables of a leaf's parts as one, of the tokens that enough documents hold at their place."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for (leaf, parts), rows in _runs(batches, 2):
-            sums = np.zeros(0, np.uint64), np.zeros(0, np.int64)
-            for batch in rows:
-                for p, h in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                    sums = _summed(np.concatenate((sums[0], np.frombuffer(p, np.uint64))), np.concatenate((sums[1], np.frombuffer(h, np.int64))))
-            enough = (sums[1] >= documents) & (sums[0] & np.uint64(0xFFFF) > 0)
-            yield _table(leaf, parts, sums[0][enough], sums[1][enough])
+        def held() -> Iterator[tuple[np.ndarray, ...]]:
+            for batch, group, heads in _groups_of(batches, 2, "places"):
+                places, size = _numbers(batch.column(2), np.uint64)
+                yield _keys(batch, heads, 2), np.repeat(group, size), places, _numbers(batch.column(3), np.int64)[0]
+
+        return _tables(held(), documents)
 
     return run
 
@@ -178,38 +210,46 @@ def _generalise(share: float, most: int):
     enough of them stay."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = np.zeros(0, np.uint64), np.zeros(0, np.int64)
-        for (leaf, _, kind), rows in _runs(batches, 3):
-            if not kind:
-                table = np.frombuffer(rows[0].column(5)[0].as_py(), np.uint64), np.frombuffer(rows[0].column(6)[0].as_py(), np.int64)
-                continue
-            for batch in rows:
-                places, ends = _places(batch.column(5).to_pylist())
-                found = np.minimum(np.searchsorted(table[0], places), max(0, len(table[0]) - 1))
-                held = np.where(table[0][found] == places, table[1][found], 0) if len(table[0]) else np.zeros(len(places), np.int64)
-                part = mix(places ^ mix(np.full(len(places), leaf, np.int64).view(np.uint64)))
-                out: list[tuple[int, int, int, int]] = []
-                for row, (key, n) in enumerate(zip(batch.column(3).to_pylist(), batch.column(4).to_pylist(), strict=True)):
-                    own = slice(ends[row], ends[row + 1])
-                    size, count = ends[row + 1] - ends[row], held[own]
-                    order = np.flatnonzero(count)
-                    if len(order) < max(most, share * size):
-                        continue
-                    order = order[np.argsort(count[order], kind="stable")]
-                    # The sums of what stays, with ever more of the rarest gone.
-                    left = np.cumsum(part[own][order][::-1])[::-1]
-                    stay = len(order) - np.arange(len(order))
-                    good = left[stay >= max(most, share * size)]
-                    out += [(key, n, step, x) for step, x in enumerate(mix(good ^ np.uint64(size)).view(np.int64).tolist())]
-                yield pa.RecordBatch.from_arrays([pa.array([o[k] for o in out], pa.int64() if k != 2 else pa.int32()) for k in range(4)], ["key", "n", "step", "template"])
+        table = np.zeros(0, np.uint64), np.zeros(0, np.int64)  # of the group that may go on
+        for batch, group, heads in _groups_of(batches, 2, "tokens"):
+            is_line = batch.column(2).to_numpy() != 0
+            lines, tables = batch.filter(pa.array(is_line)), batch.filter(pa.array(~is_line))
+            more, size = _numbers(tables.column(5), np.uint64)
+            owner = np.repeat(group[~is_line], size)
+            counts = _numbers(tables.column(6), np.int64)[0]
+            places_of, held_of = _of_group(owner, more), counts
+            if is_line[heads[0]]:  # its table came before
+                places_of, held_of = np.concatenate((table[0], places_of)), np.concatenate((table[1], held_of))
+            if tables.num_rows:
+                last = len(more) - int(size[-1])
+                table = more[last:], counts[last:]
+            places, size = _places(lines.column(5))
+            row = np.repeat(np.arange(len(size)), size)
+            wanted = _of_group(group[is_line][row], places)
+            found = np.minimum(np.searchsorted(places_of, wanted), max(0, len(places_of) - 1))
+            held = np.where(places_of[found] == wanted, held_of[found], 0) if len(places_of) else np.zeros(len(wanted), np.int64)
+            # Of each line the tokens that have a count, rarest first, and the sums of what stays with ever more of them gone.
+            some = np.flatnonzero(held)
+            some = some[np.lexsort((held[some], row[some]))]
+            row = row[some]
+            part = mix(places[some] ^ mix(lines.column(0).to_numpy().view(np.uint64))[row])
+            n = np.bincount(row, minlength=len(size))
+            ends = np.cumsum(n)
+            sums = np.concatenate((np.zeros(1, np.uint64), np.cumsum(part)))
+            step = np.arange(len(row)) - (ends - n)[row]
+            good = n[row] - step >= np.maximum(most, share * size[row])
+            left = (sums[ends[row]] - sums[:-1])[good]
+            row, step = row[good], step[good]
+            template = mix(left ^ size[row].astype(np.uint64)).view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(lines.column(3).to_numpy()[row]), pa.array(lines.column(4).to_numpy()[row]), pa.array(step.astype(np.int32)), pa.array(template)], ["key", "n", "step", "template"])
 
     return run
 
 
-def templates(lines: DataFrame, *, documents: int, share: float, constants: int, part: int = 50_000) -> DataFrame:
+def templates(lines: DataFrame, *, documents: int, share: float, constants: int, part: int = 50_000, made: list[str] | None = None) -> DataFrame:
     """``key, template``: the templates of each distinct line that ``documents`` documents or more may hold, from the rows of ``parse``.
 
-    The lines of a leaf are counted and generalised in parts of about ``part`` lines.
+    The lines of a leaf are counted and generalised in parts of about ``part`` lines. ``made`` gets the path of the table that the result reads.
     """
     n_of = F.count(F.lit(1)).alias("n")
     tasks = shuffle_partitions(lines.sparkSession)
@@ -223,7 +263,8 @@ def templates(lines: DataFrame, *, documents: int, share: float, constants: int,
     # A path with an open place adds nothing where it leads to no more documents than the path without.
     paths = by_key.select("key", "n", "own", F.explode("at").alias("x")).where("x.k = 0 OR x.met > own").select("key", "n", "x.leaf")
     coded = lines.where("first").join(by_key.select("key"), "key", "left_semi").groupBy("key").agg(F.first("tokens").alias("tokens"))
-    placed = put(paths.join(coded.where(F.length("tokens") > 2 * constants), "key").select("leaf", "key", "n", "tokens"))
+    early: list[str] = []
+    placed = put(paths.join(coded.where(F.length("tokens") > 2 * constants), "key").select("leaf", "key", "n", "tokens"), early)
     sizes = placed.groupBy("leaf").agg(F.ceil(F.count(F.lit(1)) / part).cast("int").alias("parts"))
     dealt = placed.join(sizes, "leaf").select("leaf", F.pmod("key", F.col("parts")).cast("int").alias("part"), "parts", "key", "n", "tokens")
     table = "leaf long, parts int, places binary, held binary"
@@ -233,7 +274,8 @@ def templates(lines: DataFrame, *, documents: int, share: float, constants: int,
     tables = summed.select("leaf", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(0).alias("kind"), none("long"), none("long"), "places", "held")
     both = dealt.select("leaf", "part", F.lit(1).alias("kind"), "key", "n", "tokens", none("binary").alias("held")).union(tables)
     steps = both.repartition(tasks, "leaf", "part").sortWithinPartitions("leaf", "part", "kind").mapInArrow(_generalise(share, constants), "key long, n long, step int, template long")
-    steps = put(steps.union(by_key.where("own > 0").select("key", "n", F.lit(-1), "key")))
+    steps = put(steps.union(by_key.where("own > 0").select("key", "n", F.lit(-1), "key")), made)
+    forget(lines.sparkSession, early)
     support = cut(steps.groupBy("template").agg(F.sum("n").alias("support")).where(F.col("support") >= documents))
     # Of the templates of a line those that more lines meet in than in the one before.
     best = steps.join(support, "template").groupBy("key", "support").agg(F.min(F.struct("step", "template")).alias("x"))
@@ -244,8 +286,11 @@ def recurring_lines(docs: DataFrame, *, lead: int = 3, least: int = 4, documents
     """Lines that belong to recurring templates: ``doc`` (hash of id and text), ``line`` (from 0), ``template``."""
     ship(docs.sparkSession)
     rows = docs.select(_doc().alias("doc"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    lines = put(rows.mapInArrow(_lines(lead, least), _LINES))
-    met = cut(lines.select("doc", "line", "key", "sigs").join(templates(lines, documents=documents, share=share, constants=constants), "key").select("doc", "line", "sigs", "template"))
+    made: list[str] = []
+    lines = put(rows.mapInArrow(_lines(lead, least), _LINES), made)
+    found = templates(lines, documents=documents, share=share, constants=constants, made=made)
+    met = cut(lines.select("doc", "line", "key", "sigs").join(found, "key").select("doc", "line", "sigs", "template"))
+    forget(docs.sparkSession, made)
     once = met.groupBy("template", "doc").agg(F.min("sigs").alias("sigs"))
 
     size = once.groupBy("template").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= documents)

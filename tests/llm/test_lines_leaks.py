@@ -253,3 +253,45 @@ def test_aligned():
     a = lambda x, y: d.aligned(np.array(x, np.uint64), np.array(y, np.uint64))
     assert a([9, 1, 2, 3, 4, 9], [1, 2, 3, 4]) == 1 and a([1, 2, 9, 4], [1, 2, 3, 4]) == 0.75 and a([1, 2, 4], [1, 2, 3, 4]) == 0.75
     assert a([1, 2, 9, 3, 4], [1, 2, 3, 4]) == 1 and a([], [1]) == 0 and a([1], []) == 1 and a([4, 3, 2, 1], [1, 2, 3, 4]) <= 0.5
+
+
+def test_tables_of_leaves_do_not_depend_on_batches():
+    import pyarrow as pa
+
+    r = random.Random(31)
+    rows = sorted((r.choice([-5, 3, 7, 11]), r.randrange(2), k) for k in range(60))
+    tokens = [np.array([r.randrange(6) for _ in range(r.randint(1, 9))], np.uint16).tobytes() for _ in rows]
+    batch = pa.RecordBatch.from_arrays([pa.array([x[0] for x in rows]), pa.array([x[1] for x in rows], pa.int32()), pa.array([2] * 60, pa.int32()), pa.array([x[2] for x in rows]), pa.array([x[2] % 3 + 1 for x in rows]), pa.array(tokens, pa.binary())], ["leaf", "part", "parts", "key", "n", "tokens"])
+    want: dict = {}
+    for (leaf, part, k), t in zip(rows, tokens, strict=True):
+        own = want.setdefault((leaf, part), {})
+        for at, code in enumerate(np.frombuffer(t, np.uint16).tolist()):
+            own[at << 16 | code] = own.get(at << 16 | code, 0) + k % 3 + 1
+    plain = [(leaf, sorted(own.items())) for (leaf, _), own in sorted(want.items())]
+    for size in (1, 7, 60):
+        parts = [batch.slice(k, size) for k in range(0, 60, size)]
+        made = pa.Table.from_batches(list(lt._count(iter(parts)))).to_pylist()
+        numbers = lambda x, kind: np.frombuffer(x, kind).tolist()
+        assert [(m["leaf"], list(zip(numbers(m["places"], np.uint64), numbers(m["held"], np.int64), strict=True))) for m in made] == plain
+        tables = pa.Table.from_pylist(made).select(["leaf", "parts", "places", "held"]).to_batches()
+        added = pa.Table.from_batches(list(lt._add(5)(iter([t.slice(k, size) for t in tables for k in range(0, t.num_rows, size)])))).to_pylist()
+        assert [m["leaf"] for m in added] == sorted({x[0] for x in rows})
+        for m in added:
+            both = {}
+            for leaf, own in plain:
+                for place, n in own if leaf == m["leaf"] else []:
+                    both[place] = both.get(place, 0) + n
+            assert dict(zip(numbers(m["places"], np.uint64), numbers(m["held"], np.int64), strict=True)) == {p: n for p, n in both.items() if n >= 5 and p & 0xFFFF}
+
+
+def test_no_tables_are_left_behind(spark):
+    from pathlib import Path
+
+    from recurra.llm.common import ensure_checkpoint_dir
+
+    ensure_checkpoint_dir(spark)
+    home = Path(spark.sparkContext.getCheckpointDir().removeprefix("file:"))
+    before = set(home.glob("table-*"))
+    docs, _, _ = corpus()
+    assert lt.drop_lines(spark.createDataFrame(docs, "doc_id long, text string")).count() == len(docs)
+    assert set(home.glob("table-*")) == before
