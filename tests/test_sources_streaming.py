@@ -226,3 +226,22 @@ def test_small_reach_is_counted_exactly(spark, tmp_path):
     rows = [(k, 1, i) for i, k in enumerate(keys)]
     spark.createDataFrame(rows, "o_orderkey long, o_custkey long, day int").selectExpr("o_orderkey", "o_custkey", "timestamp_seconds(86400 * day) AS o_orderdate").write.parquet(f"{tmp_path}/orders.parquet")
     assert [tuple(r) for r in q.approx_reach(spark, str(tmp_path)).collect()] == [(True, len(keys) - 1)]
+
+
+@pytest.mark.parametrize("name", [
+    "cost_break_even",
+])
+def test_costs_come_from_the_keys_that_are_there(spark, tmp_path, name):
+    import duckdb
+
+    # A tree of 2500 keys, one repeated: no depth of it is that of a larger table, and its last levels are not full.
+    spark.range(2500).union(spark.range(7, 8)).selectExpr("id AS o_orderkey").write.parquet(f"{tmp_path}/orders.parquet")
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW orders AS SELECT * FROM read_parquet('{tmp_path}/orders.parquet/*.parquet')")
+    df = q.queries()[name](spark, str(tmp_path))
+    res = con.execute(oracles.oracle_sql()[name])
+    order = [[d[0] for d in res.description].index(c) for c in df.columns]
+    got = df.collect()
+    plain = lambda r: tuple(round(x, 3) if isinstance(x, float) else x for x in r)
+    assert got and sorted(map(plain, got), key=str) == sorted((plain([r[k] for k in order]) for r in res.fetchall()), key=str)
+    assert str(oracles.oracle_sql()[name]).count("FROM orders")
