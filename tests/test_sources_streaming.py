@@ -235,6 +235,7 @@ def test_small_reach_is_counted_exactly(spark, tmp_path):
     "cost_overcompute",
     "cost_radix_io",
     "cost_radix_table",
+    "cost_ratio_drops",
 ])
 def test_costs_come_from_the_keys_that_are_there(spark, tmp_path, name):
     import duckdb
