@@ -240,6 +240,7 @@ def test_small_reach_is_counted_exactly(spark, tmp_path):
     "cost_ratio_tree2",
     "cost_ratio_tree3",
     "cost_ratio_methods",
+    "cost_seminaive_io",
 ])
 def test_costs_come_from_the_keys_that_are_there(spark, tmp_path, name):
     import duckdb
