@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from recurra.llm import byte_bpe, decontaminate, line_templates, quality_trees
-from recurra.llm.common import ensure_checkpoint_dir, table
+from recurra.llm.common import ensure_checkpoint_dir, table, write
 from recurra.llm.jaccard_join import first_of_group
 from recurra.shipping import ship
 
@@ -72,6 +72,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     home = f"{spark.sparkContext.getCheckpointDir()}/pipeline-{uuid.uuid4().hex}"
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES:
-        stage(spark, docs, sf_dir).write.parquet(f"{home}/{name}")
+        write(stage(spark, docs, sf_dir), f"{home}/{name}")
         docs = spark.read.parquet(f"{home}/{name}")
     return docs

@@ -10,7 +10,7 @@ from contextlib import suppress
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 
 from recurra.shipping import ship
@@ -34,17 +34,46 @@ def ensure_checkpoint_dir(spark: SparkSession) -> None:
         context.setCheckpointDir(configured or tempfile.mkdtemp(prefix="recurra-checkpoint-"))
 
 
+def release(df: DataFrame) -> None:
+    """Remove the shuffle files of an action on ``df`` that is over; should they be wanted again, they are computed again. Spark
+    does so by itself only when the driver happens to collect its garbage, which it may not do within a whole stage."""
+    plan, cleaner = df._jdf.queryExecution().executedPlan(), df.sparkSession.sparkContext._jsc.sc().cleaner()
+    if cleaner.isDefined() and plan.getClass().getSimpleName() == "AdaptiveSparkPlanExec":
+        for shuffle in list(plan.context().shuffleIds().keySet()):
+            cleaner.get().doCleanupShuffle(shuffle, False)
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Materialise in the shared checkpoint folder; survives lost executors, unlike a local checkpoint."""
     ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    out = df.checkpoint(eager=True)
+    release(df)
+    return out
+
+
+def rows_of(df: DataFrame) -> list[Row]:
+    """Collect a few rows."""
+    rows = df.collect()
+    release(df)
+    return rows
+
+
+def write(df: DataFrame, where: str) -> None:
+    """Write a Parquet table and remove the shuffle files that it took."""
+    conf, name = df.sparkSession.conf, "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = conf.get(name, "false")
+    conf.set(name, "true")
+    try:
+        df.write.parquet(where)
+    finally:
+        conf.set(name, before)
 
 
 def put(df: DataFrame, made: list[str] | None = None) -> DataFrame:
     """The same as a Parquet table in that folder: for wide rows, which a checkpoint would keep uncompressed. ``made`` gets its path."""
     ensure_checkpoint_dir(df.sparkSession)
     where = f"{df.sparkSession.sparkContext.getCheckpointDir()}/table-{uuid.uuid4().hex}"
-    df.write.parquet(where)
+    write(df, where)
     if made is not None:
         made.append(where)
     return df.sparkSession.read.schema(df.schema).parquet(where)
@@ -58,6 +87,14 @@ def forget(spark: SparkSession, made: list[str]) -> None:
     made.clear()
 
 
+def drop(*cuts: DataFrame) -> None:
+    """Remove checkpoints that ``cut`` made, as ``forget`` does tables."""
+    for df in cuts:
+        where = df._jdf.queryExecution().analyzed().rdd().getCheckpointFile()
+        if where.isDefined():
+            forget(df.sparkSession, [where.get()])
+
+
 def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
@@ -237,13 +274,15 @@ def components(edges: DataFrame, reduced: bool = False) -> DataFrame:
         hung = both.join(low, "a").where("b <> low").select(F.col("b").alias("a"), F.col("low").alias("b"))
         mine = low.where("a <> low").select("a", F.col("low").alias("b"))
         after = cut(hung.union(mine).where("a > b").distinct())
+        drop(now, low)
         # Done when every node points to one root, and no root points on.
         stars = after.groupBy("a").agg(F.count(F.lit(1)).alias("n"), F.min("b").alias("b"))
         roots = after.select(F.col("b").alias("a")).distinct()
-        bad = stars.join(roots.withColumn("is_root", F.lit(True)), "a", "left").where("n > 1 OR is_root").limit(1).count()
+        bad = stars.join(roots.withColumn("is_root", F.lit(True)), "a", "left").where("n > 1 OR is_root").limit(1)
         now = after
-        if not bad:
+        if not rows_of(bad):
             break
-        now = cut(now.mapInArrow(_forest, forest))
+        now = cut(after.mapInArrow(_forest, forest))
+        drop(after)
     named = now.select(F.col("a").alias("node"), F.col("b").alias("root"))
     return named.union(now.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())

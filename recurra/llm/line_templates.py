@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recurra.llm.common import cut, forget, mix, put, shingles, shuffle_partitions, slices, span_hashes, text_buffer, word_spans
+from recurra.llm.common import cut, drop, forget, mix, put, shingles, shuffle_partitions, slices, span_hashes, text_buffer, word_spans
 from recurra.shipping import ship
 
 _VARIABLE = np.uint64(0x2545F4914F6CDD1D)
@@ -276,6 +276,7 @@ def templates(lines: DataFrame, *, documents: int, share: float, constants: int,
     steps = both.repartition(tasks, "leaf", "part").sortWithinPartitions("leaf", "part", "kind").mapInArrow(_generalise(share, constants), "key long, n long, step int, template long")
     steps = put(steps.union(by_key.where("own > 0").select("key", "n", F.lit(-1), "key")), made)
     forget(lines.sparkSession, early)
+    drop(leaves, by_key)
     support = cut(steps.groupBy("template").agg(F.sum("n").alias("support")).where(F.col("support") >= documents))
     # Of the templates of a line those that more lines meet in than in the one before.
     best = steps.join(support, "template").groupBy("key", "support").agg(F.min(F.struct("step", "template")).alias("x"))

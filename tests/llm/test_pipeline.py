@@ -90,3 +90,43 @@ def test_odd_rows(spark, tmp_path):
             assert len(rows) == len(groups) and kept.count((None, None)) == 2
         if name == "decontamination":
             assert kept.count((None, None)) == 2 and kept.count((some[1][0], some[1][1])) in (0, 3)
+
+
+def test_no_files_stay(spark):
+    """Shuffles go as soon as what they led to is written, whether or not the driver collects its garbage, and so do the rounds of
+    components."""
+    import os
+    import time
+    from urllib.parse import urlparse
+
+    from pyspark.sql import functions as F
+
+    from recurra.llm.common import components, cut, ensure_checkpoint_dir, put, rows_of
+
+    ensure_checkpoint_dir(spark)
+    home = urlparse(spark.sparkContext.getCheckpointDir()).path
+
+    def shuffles():
+        files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles().mkString("\n")
+        return {x for x in map(os.path.basename, files.split("\n")) if x.startswith("shuffle_")}
+
+    def rounds():
+        return {x for x in os.listdir(home) if x.startswith("rdd-")}
+
+    def counted():
+        return spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count()
+
+    files, held = shuffles(), []
+    for act in (cut, put, rows_of):
+        df = counted()
+        held.append((df, act(df)))  # referenced, so garbage collection frees none of it
+    end = time.time() + 20
+    while shuffles() - files and time.time() < end:
+        time.sleep(0.1)
+    assert not shuffles() - files
+    assert sorted(tuple(r) for r in held[0][1].collect()) == sorted(tuple(r) for r in held[1][1].collect()) == sorted(tuple(r) for r in held[2][1])
+    assert held[0][0].count() == 7  # what is wanted again is computed again
+    folders = rounds()
+    found = components(spark.range(300).select(F.col("id").alias("a"), (F.col("id") + 1).alias("b")))
+    assert len(rounds() - folders) == 1
+    assert {(r.node, r.root) for r in found.collect()} == {(i, 0) for i in range(301)}
